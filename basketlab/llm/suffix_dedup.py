@@ -34,18 +34,19 @@ from basketlab.llm.textkit import U64, byte_windows, smear, window_ok, winnowed
 from basketlab.runtime import Stage, release, ship
 
 OUT = "id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string"
-RANGE_BYTES = 600_000
-PIECE = 1 << 19
+RANGE_BYTES = 400_000
+PIECE = 1 << 18
 
 
 def _dense(keys: np.ndarray) -> tuple[np.ndarray, int]:
-    """Ranks of equal keys from 1 on."""
-    order = np.argsort(keys, kind="stable")
-    new = np.empty(len(keys), np.int64)
+    """Ranks of equal keys from 1 on, in 32 bits: a range holds far fewer suffixes."""
+    order = np.argsort(keys, kind="stable").astype(np.int32)
     srt = keys[order]
-    step = np.ones(len(keys), np.int64)
+    step = np.ones(len(keys), bool)
     step[1:] = srt[1:] != srt[:-1]
-    rank = np.cumsum(step)
+    del srt
+    rank = np.cumsum(step, dtype=np.int32)
+    new = np.empty(len(keys), np.int32)
     new[order] = rank
     return new, int(rank[-1]) if len(rank) else 0
 
@@ -57,50 +58,54 @@ def _tuple_names(s: np.ndarray, at: np.ndarray, k: int, top: int) -> tuple[np.nd
         if (most + 1) * (top + 1) >= 1 << 63:
             names, most = _dense(names)
             names = names.astype(np.uint64)
-        names = names * np.uint64(top + 1) + s[at + j].astype(np.uint64)
+        names *= np.uint64(top + 1)
+        names += s[at + j].astype(np.uint64)
         most = most * (top + 1) + top
     return _dense(names)
 
 
+def _places_before(known: np.ndarray, asked: np.ndarray) -> np.ndarray:
+    """How many of the known keys, in suffix order, are below each asked key; ties among equal suffixes may be out of order."""
+    return np.searchsorted(np.maximum.accumulate(known), asked)
+
+
 def suffix_ranks(s: np.ndarray, top: int, depth: int) -> np.ndarray:
-    """Rank of each suffix of s (symbols 1..top) by at least its first `depth` symbols; equal ranks are ties so far.
+    """Rank of each suffix of s (symbols 1..top) by at least its first `depth` symbols.
 
-    Difference cover {1, 2} modulo 3.
+    Difference cover {1, 2} modulo 3. Suffixes that agree on `depth` symbols stand together, in any order.
     """
     n = len(s)
-    padded = np.zeros(n + 4, np.int64)
+    padded = np.zeros(n + 4, np.int32)
     padded[:n] = s
     if n < 4 or depth <= 3:
-        return _tuple_names(padded, np.arange(n), min(3, depth), top)[0]
-    one, two = np.arange(1, n + (n % 3 == 1), 3), np.arange(2, n, 3)
+        return _tuple_names(padded, np.arange(n, dtype=np.int32), min(3, depth), top)[0]
+    one, two = np.arange(1, n + (n % 3 == 1), 3, dtype=np.int32), np.arange(2, n, 3, dtype=np.int32)
     sampled = np.concatenate([one, two])
     names, most = _tuple_names(padded, sampled, 3, top)
     if most < len(names):
         names = suffix_ranks(names, most, -(-depth // 3) + 1)
-    rank = np.zeros(n + 4, np.int64)
+    rank = np.zeros(n + 4, np.int32)
     rank[sampled] = names
     big = np.int64(len(sampled) + 2)
 
-    zero = np.arange(0, n, 3)
-    by_one = padded[zero] * big + rank[zero + 1]
-    own, _ = _dense(by_one)
-    # merge: against residue 1 by (symbol, rank), against residue 2 by (symbol, symbol, rank)
-    order1 = one[np.argsort(rank[one], kind="stable")]
-    by_rank1 = np.maximum.accumulate(padded[order1] * big + rank[order1 + 1])
-    below1 = np.searchsorted(by_rank1, by_one)
+    # the rest: by (symbol, rank of the next suffix); merged with residue 1 on that key and with residue 2 on one symbol more
+    zero = np.arange(0, n, 3, dtype=np.int32)
+    key = padded[zero] * big + rank[zero + 1]
+    own, _ = _dense(key)
+    first = one[np.argsort(rank[one], kind="stable")]
+    below = _places_before(padded[first] * big + rank[first + 1], key)
+    del first, key
     pairs, _ = _tuple_names(padded, np.concatenate([zero, two]), 2, top)
-    by_two = pairs[: len(zero)] * big + rank[zero + 2]
-    order2 = two[np.argsort(rank[two], kind="stable")]
-    by_rank = pairs[len(zero) :][np.argsort(rank[two], kind="stable")] * big + rank[order2 + 2]
-    by_rank2 = np.maximum.accumulate(by_rank)
-    below2 = np.searchsorted(by_rank2, by_two)
-    # a merged rank: how many sampled suffixes come before, then the order among the rest
-    out = np.zeros(n, np.int64)
+    order = np.argsort(rank[two], kind="stable")
+    below += _places_before(pairs[len(zero) :][order] * big + rank[two[order] + 2], pairs[: len(zero)] * big + rank[zero + 2])
+    del pairs, order, rank, padded
     width = np.int64(n + 2)
+    out = np.zeros(n, np.int64)
     before = np.searchsorted(np.sort(names), names)
     inside = sampled < n
     out[sampled[inside]] = before[inside] * 2 * width
-    out[zero] = (below1 + below2) * 2 * width - width + own
+    del before, inside, sampled, names
+    out[zero] = below * 2 * width - width + own
     return _dense(out)[0]
 
 
@@ -109,7 +114,7 @@ def repeated_starts(text: np.ndarray, starts: np.ndarray, size: int) -> np.ndarr
     flag = np.zeros(len(starts), bool)
     if len(starts) < 2:
         return flag
-    rank = suffix_ranks(text.astype(np.int64) + 1, 256, size)[starts]
+    rank = suffix_ranks(text.astype(np.int32) + 1, 256, size)[starts]
     order = np.argsort(rank, kind="stable")
     at = starts[order]
     rows = np.lib.stride_tricks.sliding_window_view(text, size)
