@@ -6,9 +6,11 @@ Nothing here changes a setting that is fixed when a session starts.
 from __future__ import annotations
 
 import atexit
+import gc
 import os
 import shutil
 import tempfile
+import time
 import uuid
 import zipfile
 from collections.abc import Iterator
@@ -85,8 +87,11 @@ class Stage:
 
 
 def release(spark: SparkSession) -> None:
-    """Let Spark's cleaner delete the shuffle files of plans that nothing refers to any more."""
-    import gc
+    """Let Spark's cleaner delete the shuffle files of plans that nothing refers to any more.
 
+    The event queue keeps the last finished query alive until another one ends, hence the empty one.
+    """
     gc.collect()
+    spark.range(1).count()
     spark.sparkContext._jvm.System.gc()
+    time.sleep(0.3)
