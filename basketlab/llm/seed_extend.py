@@ -87,9 +87,8 @@ class Piece:
         n = len(self.words)
         self.at = np.flatnonzero(window_ok(self.words.at, n, size))
         g = windows(self.words.hash, seed)
-        low, chosen = winnowed(g, size - seed + 1)
+        low, self.chosen = winnowed(g, size - seed + 1)
         self.anchor = low[self.at]
-        self.chosen = g[chosen]
         self.size = size
 
     def keys(self) -> tuple[np.ndarray, np.ndarray]:

@@ -5,9 +5,12 @@ Every byte covered by a `size`-byte string that starts at two or more places of
 
 Distribution: of the `seed`-byte grams of a `size`-byte string the one with the smallest hash is its
 anchor, so equal strings have equal anchors. A first exchange tells which anchors occur again; suffixes
-with other anchors repeat nowhere. The remaining suffixes go to ranges of the anchor hash, as regions:
-the bytes from the first to the end of the last string that an anchor occurrence stands for. Suffixes that
-share `size` bytes always meet in one range, and no range depends on another, so each is sorted by itself:
+with other anchors repeat nowhere. An anchor that occurs HOT times or more (a short line that fills the
+corpus, say) says little: its strings are counted themselves in a second exchange, those that occur once
+leave, and the others are dealt by the anchor and a second one over longer grams. The remaining suffixes go
+to ranges of that hash, as regions: the bytes from the first to the end of the last string that an anchor
+occurrence stands for. Suffixes that share `size` bytes always meet in one range, and no range depends on
+another, so each is sorted by itself:
 the difference-cover algorithm sorts the suffixes at two of three residues by their first three symbols,
 recurses on the names, sorts the rest by one symbol and a rank, and merges. Names past `size` bytes cannot
 change the verdict, so the recursion ends there. Neighbours in suffix order are then compared over `size`
@@ -28,19 +31,20 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from basketlab.llm.exchange import ASK_SCHEMA, Block, ask, expand, make_blocks, pack40, reduce_ranges, rejoin, split_ranges, squeeze
+from basketlab.llm.exchange import ASK_SCHEMA, Block, ask, expand, make_blocks, pack40, reduce_ranges, rejoin, split_ranges, squeeze, unpack40
 from basketlab.llm.seed_extend import answer_repeated, bits, unbits
-from basketlab.llm.textkit import U64, byte_windows, smear, window_ok, winnowed
+from basketlab.llm.textkit import U64, byte_windows, mix, smear, window_ok, winnowed
 from basketlab.runtime import Stage, release, ship
 
 OUT = "id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string"
 RANGE_BYTES = 400_000
 PIECE = 1 << 18
+HOT = 8
 
 
 def _dense(keys: np.ndarray) -> tuple[np.ndarray, int]:
     """Ranks of equal keys from 1 on, in 32 bits: a range holds far fewer suffixes."""
-    order = np.argsort(keys, kind="stable").astype(np.int32)
+    order = np.argsort(keys).astype(np.int32)
     srt = keys[order]
     step = np.ones(len(keys), bool)
     step[1:] = srt[1:] != srt[:-1]
@@ -66,7 +70,12 @@ def _tuple_names(s: np.ndarray, at: np.ndarray, k: int, top: int) -> tuple[np.nd
 
 def _places_before(known: np.ndarray, asked: np.ndarray) -> np.ndarray:
     """How many of the known keys, in suffix order, are below each asked key; ties among equal suffixes may be out of order."""
-    return np.searchsorted(np.maximum.accumulate(known), asked)
+    order = np.argsort(np.concatenate([asked * 2, np.maximum.accumulate(known) * 2 + 1])).astype(np.int32)
+    is_known = order >= len(asked)
+    count = np.cumsum(is_known)
+    out = np.empty(len(asked), np.int64)
+    out[order[~is_known]] = count[~is_known]
+    return out
 
 
 def suffix_ranks(s: np.ndarray, top: int, depth: int) -> np.ndarray:
@@ -92,16 +101,16 @@ def suffix_ranks(s: np.ndarray, top: int, depth: int) -> np.ndarray:
     zero = np.arange(0, n, 3, dtype=np.int32)
     key = padded[zero] * big + rank[zero + 1]
     own, _ = _dense(key)
-    first = one[np.argsort(rank[one], kind="stable")]
+    first = one[np.argsort(rank[one])]
     below = _places_before(padded[first] * big + rank[first + 1], key)
     del first, key
     pairs, _ = _tuple_names(padded, np.concatenate([zero, two]), 2, top)
-    order = np.argsort(rank[two], kind="stable")
+    order = np.argsort(rank[two])
     below += _places_before(pairs[len(zero) :][order] * big + rank[two[order] + 2], pairs[: len(zero)] * big + rank[zero + 2])
     del pairs, order, rank, padded
     width = np.int64(n + 2)
     out = np.zeros(n, np.int64)
-    before = np.searchsorted(np.sort(names), names)
+    before = np.concatenate(([0], np.cumsum(np.bincount(names))))[names]
     inside = sampled < n
     out[sampled[inside]] = before[inside] * 2 * width
     del before, inside, sampled, names
@@ -115,7 +124,7 @@ def repeated_starts(text: np.ndarray, starts: np.ndarray, size: int) -> np.ndarr
     if len(starts) < 2:
         return flag
     rank = suffix_ranks(text.astype(np.int32) + 1, 256, size)[starts]
-    order = np.argsort(rank, kind="stable")
+    order = np.argsort(rank)
     at = starts[order]
     rows = np.lib.stride_tricks.sliding_window_view(text, size)
     same = np.empty(len(at) - 1, bool)
@@ -131,27 +140,49 @@ class Regions:
     """Anchors of a slice, and the runs of strings each anchor occurrence stands for."""
 
     def __init__(self, buf: np.ndarray, offs: np.ndarray, size: int, seed: int) -> None:
-        self.buf = buf
+        self.buf, self.size, self.seed = buf, size, seed
         ok = window_ok(offs, len(buf), size)
         g = byte_windows(buf, seed)
-        low, chosen = winnowed(g, size - seed + 1)
-        self.chosen = g[chosen]
-        self.low = low[: len(ok)]
-        self.ok = ok
-        self.size = size
-
-    def hot(self, keys: np.ndarray, shared: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """Runs of starts with one repeated anchor: anchor, first start, end."""
-        at = np.flatnonzero(self.ok)
+        low, self.chosen = winnowed(g, size - seed + 1)
+        self.at = np.flatnonzero(ok).astype(np.int32)
+        self.anchor = low[self.at]
+
+    def settle(self, keys: np.ndarray, grade: np.ndarray) -> None:
+        """Keep the starts whose anchor occurs again."""
+        level = grade[np.searchsorted(keys, self.anchor)] if len(self.at) else np.zeros(0, np.uint8)
+        keep = level > 0
+        self.at, self.anchor, self.hot = self.at[keep], self.anchor[keep], level[keep] > 1
+
+    def hot_strings(self) -> np.ndarray:
+        """Hashes of the strings at hot starts."""
+        return byte_windows(self.buf, self.size, 5)[self.at[self.hot]] if self.hot.any() else np.zeros(0, U64)
+
+    def runs(self, keys: np.ndarray, again: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Runs of starts that go the same way: where to, first start, end. again: of the hot strings `keys`, those that occur twice."""
+        at, to = self.at, self.anchor
+        if self.hot.any():
+            keep = ~self.hot
+            keep[self.hot] = again[np.searchsorted(keys, self.hot_strings())]
+            longer = 3 * self.size // 4
+            second = winnowed(byte_windows(self.buf, longer), self.size - longer + 1)[0][at]
+            to = np.where(self.hot, mix(to ^ mix(second)), to)[keep]
+            at = at[keep]
         if not len(at):
             return np.zeros(0, U64), at, at
         new = np.ones(len(at), bool)
-        new[1:] = (np.diff(at) > 1) | (self.low[at[1:]] != self.low[at[:-1]])
+        new[1:] = (np.diff(at) > 1) | (to[1:] != to[:-1])
         head = np.flatnonzero(new)
-        first, end = at[head], at[np.concatenate((head[1:] - 1, [len(at) - 1]))] + 1
-        anchor = self.low[first]
-        keep = shared[np.searchsorted(keys, anchor)]
-        return anchor[keep], first[keep], end[keep]
+        return to[head], at[head], at[np.concatenate((head[1:] - 1, [len(at) - 1]))] + 1
+
+
+def grade_anchors(rows: list[dict]) -> list[bytes]:
+    """0: occurs once, 1: again, 2: HOT times or more."""
+    keys = [unpack40(r["keys"]) for r in rows]
+    n = np.concatenate([expand(r["extra"], np.uint32) for r in rows])
+    _, inverse = np.unique(np.concatenate(keys), return_inverse=True)
+    total = np.bincount(inverse, n)[inverse]
+    grade = (total > 1).astype(np.uint8) + (total >= HOT).astype(np.uint8)
+    return [squeeze(x) for x in np.split(grade, np.cumsum([len(k) for k in keys])[:-1])]
 
 
 def remove_repeats(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 200, seed: int = 32) -> DataFrame:
@@ -167,26 +198,47 @@ def remove_repeats(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id",
     def pieces(block: Block) -> list[tuple[int, int, Regions]]:
         return [(i, j, Regions(buf, offs, size, seed)) for i, j, buf, offs in block.pieces(PIECE)]
 
+    def joined(parts: list[np.ndarray], kind: type = U64) -> np.ndarray:
+        return np.concatenate(parts) if parts else np.zeros(0, kind)
+
     def anchors(block: Block) -> Iterator[tuple]:
-        keys, n = np.unique(np.concatenate([r.chosen for _, _, r in pieces(block)] or [np.zeros(0, U64)]), return_counts=True)
+        keys, n = np.unique(joined([r.chosen for _, _, r in pieces(block)]), return_counts=True)
         for r, a, b in split_ranges(keys, narrow):
-            yield r, pack40(keys[a:b]), bits(n[a:b] > 1)
+            yield r, pack40(keys[a:b]), squeeze(n[a:b].astype(np.uint32))
 
-    again = Stage(spark, reduce_ranges(ask(blocks.df, anchors), answer_repeated), "sfx-anchors", arrow_rows=16)
+    graded = Stage(spark, reduce_ranges(ask(blocks.df, anchors), grade_anchors), "sfx-anchors", arrow_rows=16)
     release(spark)
 
-    def regions(block: Block, got: dict[str, list[bytes]]) -> tuple[list, list, np.ndarray]:
-        """Pieces; per piece its runs; distinct regions of the block by (anchor, bytes), ascending by anchor."""
+    def settled(block: Block, got: dict[str, list[bytes]]) -> list[tuple[int, int, Regions]]:
         ps = pieces(block)
-        keys = np.unique(np.concatenate([r.chosen for _, _, r in ps] or [np.zeros(0, U64)]))
-        shared = unbits(got["again"], len(keys))
-        return ps, [r.hot(keys, shared) for _, _, r in ps]
+        keys = np.unique(joined([r.chosen for _, _, r in ps]))
+        grade = joined([expand(b) for b in got["graded"]], np.uint8)
+        for _, _, r in ps:
+            r.settle(keys, grade)
+        return ps
+
+    def strings(block: Block, got: dict[str, list[bytes]]) -> Iterator[tuple]:
+        keys, n = np.unique(joined([r.hot_strings() for _, _, r in settled(block, got)]), return_counts=True)
+        for r, a, b in split_ranges(keys, narrow):
+            yield r, block.number, pack40(keys[a:b]), bits(n[a:b] > 1)
+
+    asked = rejoin(blocks.df, {"graded": graded.df}, strings, ASK_SCHEMA)
+    hot = Stage(spark, reduce_ranges(asked, answer_repeated), "sfx-hot", arrow_rows=16)
+    del asked
+    release(spark)
+
+    def regions(block: Block, got: dict[str, list[bytes]]) -> tuple[list, list]:
+        ps = settled(block, got)
+        keys = np.unique(joined([r.hot_strings() for _, _, r in ps]))
+        again = unbits(got["hot"], len(keys))
+        return ps, [r.runs(keys, again) for _, _, r in ps]
 
     def distinct(ps: list, runs: list) -> dict[tuple[int, bytes], int]:
+        """Regions of the block by (where to, bytes), ascending, with how often each occurs."""
         seen: dict[tuple[int, bytes], int] = {}
-        for (_, _, r), (anchor, first, end) in zip(ps, runs, strict=True):
+        for (_, _, r), (to, first, end) in zip(ps, runs, strict=True):
             raw = r.buf.tobytes()
-            for x, a, b in zip(anchor.tolist(), first.tolist(), end.tolist(), strict=True):
+            for x, a, b in zip(to.tolist(), first.tolist(), end.tolist(), strict=True):
                 key = (x, raw[a : b + size - 1])
                 seen[key] = seen.get(key, 0) + 1
         return dict(sorted(seen.items()))
@@ -230,7 +282,7 @@ def remove_repeats(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id",
         cut = np.concatenate(([0], np.cumsum(n_starts)))
         return [squeeze(np.concatenate([flag[cut[k] : cut[k + 1]] for k in own]).tobytes()) for own in asked]
 
-    asked = rejoin(blocks.df, {"again": again.df}, dealt, ASK_SCHEMA)
+    asked = rejoin(blocks.df, {"graded": graded.df, "hot": hot.df}, dealt, ASK_SCHEMA)
     verdict = Stage(spark, reduce_ranges(asked, judge), "sfx-verdict", arrow_rows=16)
     del asked
     release(spark)
@@ -259,11 +311,11 @@ def remove_repeats(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id",
                 kept = r.buf[a:b][~g] if n else r.buf[a:b]
                 yield int(block.ids[i + d]), int(b - a), n, spans, hashlib.sha256(kept.tobytes()).hexdigest()
 
-    final = rejoin(blocks.df, {"again": again.df, "verdict": verdict.df}, removed, OUT)
+    final = rejoin(blocks.df, {"graded": graded.df, "hot": hot.df, "verdict": verdict.df}, removed, OUT)
     out = final.select(F.when(F.col("id") != low_id, F.col("id")).cast(kind).alias(id_col), "n_bytes", "n_removed", "n_spans", "kept_sha256")
     result = Stage(spark, out, "sfx-result", arrow_rows=16)
     del final, out
-    for s in (blocks, again, verdict):
+    for s in (blocks, graded, hot, verdict):
         s.drop()
     release(spark)
     return result.df

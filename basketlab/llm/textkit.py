@@ -175,13 +175,16 @@ def sliding(h: np.ndarray, w: int, low: bool = True) -> np.ndarray:
 
 
 def winnowed(g: np.ndarray, w: int) -> tuple[np.ndarray, np.ndarray]:
-    """The smallest value of each w consecutive ones, and the places that hold the smallest of some run (all of equal ones)."""
+    """A name for the smallest value of each w consecutive ones, and names of the places that hold the smallest of some run (all of equal ones).
+
+    Names are mixed again: smallest values alone would crowd the low end of the hash space.
+    """
     low = sliding(g, w)
     if not len(low):
-        return low, np.zeros(0, np.int64)
+        return low, low
     # a place is chosen if its value is as small as the largest minimum of the runs around it
     wide = np.concatenate([np.zeros(w - 1, U64), low, np.zeros(w - 1, U64)])
-    return low, np.flatnonzero(sliding(wide, w, low=False) == g)
+    return mix(low), mix(g[sliding(wide, w, low=False) == g])
 
 
 def byte_windows(buf: np.ndarray, k: int, seed: int = 1) -> np.ndarray:
