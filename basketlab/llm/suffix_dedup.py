@@ -33,13 +33,13 @@ from pyspark.sql import functions as F
 
 from basketlab.llm.exchange import ASK_SCHEMA, Block, ask, expand, make_blocks, pack40, reduce_ranges, rejoin, split_ranges, squeeze, unpack40
 from basketlab.llm.seed_extend import answer_repeated, bits, unbits
-from basketlab.llm.textkit import U64, byte_windows, mix, smear, window_ok, winnowed
+from basketlab.llm.textkit import U64, byte_windows, chosen_places, expand_runs, mix, sliding, smear, window_ok
 from basketlab.runtime import Stage, release, ship
 
 OUT = "id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string"
 RANGE_BYTES = 400_000
 PIECE = 1 << 18
-HOT = 8
+HOT = 64
 
 
 def _dense(keys: np.ndarray) -> tuple[np.ndarray, int]:
@@ -137,42 +137,53 @@ def repeated_starts(text: np.ndarray, starts: np.ndarray, size: int) -> np.ndarr
 
 
 class Regions:
-    """Anchors of a slice, and the runs of strings each anchor occurrence stands for."""
+    """Anchors of a slice, and the runs of strings each anchor occurrence stands for: anchor, first start, end."""
 
     def __init__(self, buf: np.ndarray, offs: np.ndarray, size: int, seed: int) -> None:
-        self.buf, self.size, self.seed = buf, size, seed
-        ok = window_ok(offs, len(buf), size)
+        self.buf, self.size = buf, size
+        w = size - seed + 1
         g = byte_windows(buf, seed)
-        low, self.chosen = winnowed(g, size - seed + 1)
-        self.at = np.flatnonzero(ok).astype(np.int32)
-        self.anchor = low[self.at]
+        low = sliding(g, w)
+        self.chosen = mix(g[chosen_places(g, low, w)]) if len(low) else low
+        at = np.flatnonzero(window_ok(offs, len(buf), size))
+        low = low[at]
+        new = np.ones(len(at), bool)
+        new[1:] = (low[1:] != low[:-1]) | (np.diff(at) > 1)
+        head = np.flatnonzero(new)
+        self.first, self.end = at[head], at[np.concatenate((head[1:], [len(at)])) - 1] + 1 if len(at) else at
+        self.anchor = mix(low[head])
 
     def settle(self, keys: np.ndarray, grade: np.ndarray) -> None:
-        """Keep the starts whose anchor occurs again."""
-        level = grade[np.searchsorted(keys, self.anchor)] if len(self.at) else np.zeros(0, np.uint8)
+        """Keep the runs whose anchor occurs again."""
+        level = grade[np.searchsorted(keys, self.anchor)] if len(self.anchor) else np.zeros(0, np.uint8)
         keep = level > 0
-        self.at, self.anchor, self.hot = self.at[keep], self.anchor[keep], level[keep] > 1
+        self.anchor, self.first, self.end, self.hot = self.anchor[keep], self.first[keep], self.end[keep], level[keep] > 1
+
+    def hot_starts(self) -> np.ndarray:
+        return expand_runs(self.first[self.hot], self.end[self.hot])
 
     def hot_strings(self) -> np.ndarray:
         """Hashes of the strings at hot starts."""
-        return byte_windows(self.buf, self.size, 5)[self.at[self.hot]] if self.hot.any() else np.zeros(0, U64)
+        return byte_windows(self.buf, self.size, 5, self.hot_starts()) if self.hot.any() else np.zeros(0, U64)
 
     def runs(self, keys: np.ndarray, again: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """Runs of starts that go the same way: where to, first start, end. again: of the hot strings `keys`, those that occur twice."""
-        at, to = self.at, self.anchor
+        cold = ~self.hot
+        parts = [(self.anchor[cold], self.first[cold], self.end[cold])]
         if self.hot.any():
-            keep = ~self.hot
-            keep[self.hot] = again[np.searchsorted(keys, self.hot_strings())]
+            at = self.hot_starts()
+            keep = again[np.searchsorted(keys, self.hot_strings())]
             longer = 3 * self.size // 4
-            second = winnowed(byte_windows(self.buf, longer), self.size - longer + 1)[0][at]
-            to = np.where(self.hot, mix(to ^ mix(second)), to)[keep]
+            second = sliding(byte_windows(self.buf, longer), self.size - longer + 1)
+            own = np.repeat(self.anchor[self.hot], self.end[self.hot] - self.first[self.hot])[keep]
             at = at[keep]
-        if not len(at):
-            return np.zeros(0, U64), at, at
-        new = np.ones(len(at), bool)
-        new[1:] = (np.diff(at) > 1) | (to[1:] != to[:-1])
-        head = np.flatnonzero(new)
-        return to[head], at[head], at[np.concatenate((head[1:] - 1, [len(at) - 1]))] + 1
+            second = second[at]
+            new = np.ones(len(at), bool)
+            new[1:] = (np.diff(at) > 1) | (own[1:] != own[:-1]) | (second[1:] != second[:-1])
+            head = np.flatnonzero(new)
+            if len(at):
+                parts.append((mix(own[head] ^ mix(second[head])), at[head], at[np.concatenate((head[1:], [len(at)])) - 1] + 1))
+        return tuple(np.concatenate(x) for x in zip(*parts, strict=True))
 
 
 def grade_anchors(rows: list[dict]) -> list[bytes]:
@@ -234,14 +245,16 @@ def remove_repeats(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id",
         return ps, [r.runs(keys, again) for _, _, r in ps]
 
     def distinct(ps: list, runs: list) -> dict[tuple[int, bytes], int]:
-        """Regions of the block by (where to, bytes), ascending, with how often each occurs."""
+        """Regions of the block by (where to, bytes), ascending by where to, with how often each occurs."""
         seen: dict[tuple[int, bytes], int] = {}
         for (_, _, r), (to, first, end) in zip(ps, runs, strict=True):
             raw = r.buf.tobytes()
             for x, a, b in zip(to.tolist(), first.tolist(), end.tolist(), strict=True):
                 key = (x, raw[a : b + size - 1])
                 seen[key] = seen.get(key, 0) + 1
-        return dict(sorted(seen.items()))
+        order = np.argsort(np.array([k for k, _ in seen], U64), kind="stable").tolist()
+        items = list(seen.items())
+        return dict([items[k] for k in order])
 
     def dealt(block: Block, got: dict[str, list[bytes]]) -> Iterator[tuple]:
         seen = distinct(*regions(block, got))

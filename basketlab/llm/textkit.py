@@ -174,6 +174,18 @@ def sliding(h: np.ndarray, w: int, low: bool = True) -> np.ndarray:
     return over(suf[:n], pre[w - 1 : w - 1 + n])
 
 
+def chosen_places(g: np.ndarray, low: np.ndarray, w: int) -> np.ndarray:
+    """Which places of g hold the smallest value of some run of w (all of equal ones); low: the smallest of each run."""
+    # a place is chosen if its value is as small as the largest minimum of the runs around it
+    return sliding(np.concatenate([np.zeros(w - 1, U64), low, np.zeros(w - 1, U64)]), w, low=False) == g
+
+
+def expand_runs(first: np.ndarray, end: np.ndarray) -> np.ndarray:
+    """All places of the runs first:end, one after the other."""
+    n = end - first
+    return np.repeat(first - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
+
+
 def winnowed(g: np.ndarray, w: int) -> tuple[np.ndarray, np.ndarray]:
     """A name for the smallest value of each w consecutive ones, and names of the places that hold the smallest of some run (all of equal ones).
 
@@ -182,13 +194,11 @@ def winnowed(g: np.ndarray, w: int) -> tuple[np.ndarray, np.ndarray]:
     low = sliding(g, w)
     if not len(low):
         return low, low
-    # a place is chosen if its value is as small as the largest minimum of the runs around it
-    wide = np.concatenate([np.zeros(w - 1, U64), low, np.zeros(w - 1, U64)])
-    return mix(low), mix(g[sliding(wide, w, low=False) == g])
+    return mix(low), mix(g[chosen_places(g, low, w)])
 
 
-def byte_windows(buf: np.ndarray, k: int, seed: int = 1) -> np.ndarray:
-    """Hashes of the k bytes from each place (k at most LONG_RUN)."""
+def byte_windows(buf: np.ndarray, k: int, seed: int = 1, at: np.ndarray | None = None) -> np.ndarray:
+    """Hashes of the k bytes from each place, or from the places `at` (k at most LONG_RUN)."""
     n = len(buf) - k + 1
     out = np.empty(max(n, 0), U64)
     for lo in range(0, n, CHUNK):
@@ -197,5 +207,7 @@ def byte_windows(buf: np.ndarray, k: int, seed: int = 1) -> np.ndarray:
         total = np.zeros(hi - lo + 1, U64)
         np.cumsum(_VALUES[buf[lo:hi]] * _UP[: hi - lo], out=total[1:])
         out[lo : lo + m] = (total[k:] - total[:m]) * _DOWN[:m]
+    if at is not None:
+        out = out[at]
     out += U64((0x2545F4914F6CDD1D * seed + k) & (1 << 64) - 1)
     return mix(out)
