@@ -1,0 +1,215 @@
+"""Registered queries: methods on views, measures, experiments and operators, with the SQL that answers them elsewhere."""
+
+from __future__ import annotations
+
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from basketlab import audit, baselines, lattice, mining, oracles, rules, streaming, trials
+from basketlab.baskets import LONG_N, LONG_SQL, VIEWS, view
+from basketlab.counting import PassLedger, count_pass, frequency
+from basketlab.functions import register
+from basketlab.operators import BOTH, approx_distinct
+from basketlab.params import MiningSpec, SampleSpec
+from basketlab.sampling import FULL, block_dispersion, bucket_sql, draw
+
+Query = Callable[[SparkSession, str], DataFrame]
+
+#: view, threshold, largest size the SQL unrolls to, share of rows sampled
+CASES = [("order_type", "0.05", 7, 0.3), ("order_brand", "0.01", 5, 0.4), ("order_name", "0.005", 4, 0.4), ("line_attr", "0.05", 5, 0.3), ("turn_token", "0.2", 8, 0.8), ("user_day_event", "0.02", 6, 0.5), ("cust_brand", "0.6", 5, 0.6)]
+METHODS = {"levelwise": baselines.levelwise, "two_scan": baselines.two_scan, "sample_verify": mining.sample_verify, "greedy_verify": mining.greedy_verify, "adaptive_verify": mining.adaptive_verify}
+
+
+def baskets_of(s: SparkSession, d: str, name: str) -> DataFrame:
+    """A view kept for the passes of one run (spills to disk; on a large cluster, stage it as a table instead)."""
+    return view(s, d, name).persist()
+
+
+def _mine(method: str, name: str, spec: MiningSpec) -> Query:
+    return lambda s, d: METHODS[method](baskets_of(s, d, name), spec).itemsets()
+
+
+def _sampled_where(seed: int, share: float) -> str:
+    return f"{bucket_sql(seed, 'b')} < {int(share * FULL)}"
+
+
+def _examples(s: SparkSession, tops: list[str], universe: str = "ABCDEF") -> DataFrame:
+    closed = s.createDataFrame([(list(x),) for x in sorted(lattice.close_down([tuple(t) for t in tops]))], "items array<string>")
+    items = s.createDataFrame([(c,) for c in universe], "item string")
+    return lattice.negative_border_df(closed, items, max(map(len, tops))).select(F.array_join("items", "|").alias("itemset"))
+
+
+def _values(rows: list[str]) -> str:
+    return "SELECT * FROM (VALUES " + ", ".join(f"('{r}')" for r in rows) + ") t(itemset)"
+
+
+def _itemset_items(df: DataFrame) -> DataFrame:
+    return df.select(F.split("itemset", r"\|").alias("items"))
+
+
+def _border_of_view(s: SparkSession, d: str) -> DataFrame:
+    b = baskets_of(s, d, "order_brand")
+    found = baselines.levelwise(b, MiningSpec("0.02")).itemsets()
+    universe = b.select(F.explode("items").alias("item")).distinct()
+    return lattice.negative_border_df(_itemset_items(found), universe, 3).select(F.array_join("items", "|").alias("itemset"))
+
+
+def _report(name: str, spec: MiningSpec) -> Query:
+    return lambda s, d: mining.sample_verify(baskets_of(s, d, name), spec).report().select((F.col("misses") > 0).alias("any_miss"), "passes", (F.col("second_pass_sets") > 0).alias("second_pass"))
+
+
+def _exact(s: SparkSession, b: DataFrame, t: str) -> mining.MiningResult:
+    return baselines.two_scan(b, MiningSpec(t))
+
+
+def _trial_table(name: str, t: str, delta: float, guard: bool = False) -> Query:
+    def run(s: SparkSession, d: str) -> DataFrame:
+        b = baskets_of(s, d, name)
+        r = _exact(s, b, t)
+        sizes = [20_000, 40_000, 60_000, 80_000] if r.n >= 100_000 else [max(50, int(r.n * x)) for x in (0.2, 0.4, 0.6, 0.8)]
+        g = MiningSpec(t, max_miss=0.1, gamma=0.01) if guard else None
+        res = trials.run(b, r.frequent, t, sizes, 10, delta, g)
+        return trials.guard_coverage(res, 0.1) if guard else trials.miss_trials(res)
+
+    return run
+
+
+def _critical(s: SparkSession, d: str) -> DataFrame:
+    b = baskets_of(s, d, "order_brand")
+    r = _exact(s, b, "0.01")
+    return trials.critical_low_fr(trials.run(b, r.frequent, "0.01", [r.n // 4, r.n // 2], 20))
+
+
+def _binom(s: SparkSession, _: str) -> DataFrame:
+    register(s)
+    return s.range(0, 60).select(F.col("id").alias("c"), F.lit(20000).alias("w"), F.lit(0.0025).alias("p")).selectExpr("c", "round(binom_tail(c, w, p), 6) AS cdf")
+
+
+BINOM_SQL = "SELECT c, round(sum(exp(lgamma(20001) - lgamma(c + 1) - lgamma(20001 - c) + c * ln(0.0025) + (20000 - c) * ln(0.9975))) OVER (ORDER BY c), 6) AS cdf FROM range(0, 60) t(c)"
+
+
+def _monitor(s: SparkSession, d: str) -> DataFrame:
+    """Stream supports of fixed candidates over user-day baskets equal the batch supports."""
+    from basketlab.runtime import shared_dir
+
+    b = view(s, d, "user_day_event")
+    spec = MiningSpec("0.02", sample=SampleSpec(size=0.5))
+    ledger = PassLedger()
+    sample = mining.take_sample(b, spec, ledger)
+    m = streaming.CandidateMonitor(mining.mine_sample(sample, mining.low_count(sample, spec)), spec)
+    path = f"{shared_dir(s)}/monitor-{b.sparkSession.sparkContext.applicationId}-{id(m)}"
+    b.write.parquet(f"{path}/in")
+    m.run(s.readStream.schema(b.schema).parquet(f"{path}/in"), f"{path}/state")
+    return mining.itemsets_df(s, {x: c for x, c in m.support.items() if c * 50 >= m.rows}, m.rows)
+
+
+def _udtf(s: SparkSession, d: str) -> DataFrame:
+    register(s)
+    return s.sql("SELECT itemset, count(*) AS n_support FROM {b}, LATERAL subsets_of(items, 2) GROUP BY itemset", b=view(s, d, "order_type"))
+
+
+def _udtf_rules(s: SparkSession, d: str) -> DataFrame:
+    register(s)
+    return s.sql("SELECT antecedent, consequent FROM rules_of(array('A', 'B', 'C'))")
+
+
+def _udaf(s: SparkSession, d: str) -> DataFrame:
+    register(s)
+    return s.sql("SELECT support_of_pair(items, 'MEDIUM', 'STANDARD') AS n_support FROM {b}", b=view(s, d, "order_type"))
+
+
+def _strategy(name: str) -> Query:
+    def run(s: SparkSession, d: str) -> DataFrame:
+        b = baskets_of(s, d, "order_type")
+        items = ["ECONOMY", "LARGE", "MEDIUM", "PROMO", "SMALL", "STANDARD"]
+        pairs = {(a, c) for i, a in enumerate(items) for c in items[i + 1 :]}
+        n, got, table = count_pass(b, pairs, PassLedger(), name)
+        table.unpersist()
+        return mining.itemsets_df(s, got, n)
+
+    return run
+
+
+PAIRS_SQL = f"SELECT x.i || '|' || y.i AS itemset, 2 AS k, count(*) AS n_support, (SELECT count(DISTINCT b) FROM ({LONG_SQL['order_type']})) AS n_total, round(count(*) / (SELECT count(DISTINCT b) FROM ({LONG_SQL['order_type']})), 9) AS fr FROM ({LONG_SQL['order_type']}) x JOIN ({LONG_SQL['order_type']}) y ON x.b = y.b AND x.i < y.i GROUP BY 1"
+
+
+def registry() -> dict[str, tuple[Query, str | None]]:
+    out: dict[str, tuple[Query, str | None]] = {}
+    for name, t, max_k, share in CASES:
+        spec = MiningSpec(t, sample=SampleSpec(size=share))
+        sql = oracles.sql_frequent(name, t, max_k)
+        for m in METHODS:
+            out[f"{m}_{name}"] = (_mine(m, name, spec), sql)
+        out[f"sample_only_{name}"] = (lambda s, d, name=name, spec=spec: mining.sample_only(baskets_of(s, d, name), spec).itemsets(), oracles.sql_frequent(name, t, max_k, _sampled_where(7, share)) if name in ("order_type", "order_brand", "order_name", "cust_brand") else None)
+    brand = ("order_brand", "0.01", 5)
+    rest = MiningSpec("0.01", scope="rest", sample=SampleSpec(size=0.4))
+    out["sample_verify_rest_order_brand"] = (_mine("sample_verify", "order_brand", rest), oracles.sql_frequent(*brand))
+    for kind in ("replacement", "poisson", "bottom_k", "block"):
+        out[f"sample_verify_{kind}"] = (_mine("sample_verify", "order_brand", MiningSpec("0.01", sample=SampleSpec(kind, 0.4))), oracles.sql_frequent(*brand))
+    for rule in ("normal", "chernoff"):
+        out[f"sample_verify_low_{rule}"] = (_mine("sample_verify", "order_type", MiningSpec("0.05", low_rule=rule, sample=SampleSpec(size=0.5))), oracles.sql_frequent("order_type", "0.05", 7))
+    out["adaptive_verify_warm_start"] = (_mine("adaptive_verify", "order_brand", MiningSpec("0.01", warm_start=True, sample=SampleSpec(size=0.4))), oracles.sql_frequent(*brand))
+    forced = MiningSpec("0.005", low_fr="0.005", sample=SampleSpec(size=2000))
+    out["complete_after_miss_order_brand"] = (_mine("sample_verify", "order_brand", forced), oracles.sql_frequent("order_brand", "0.005", 5))
+    lost = MiningSpec("0.2", low_fr="0.2", sample=SampleSpec(size=200, seed=11))
+    out["complete_after_miss_turn_token"] = (_mine("sample_verify", "turn_token", lost), oracles.sql_frequent("turn_token", "0.2", 8))
+    out["misses_forced"] = (_report("order_brand", forced), None)
+    out["report_sample_verify"] = (_report("order_type", MiningSpec("0.05", sample=SampleSpec(size=0.4))), None)
+    for v in VIEWS:
+        n = f"({LONG_N[v]})" if v in LONG_N else f"(SELECT count(DISTINCT b) FROM ({LONG_SQL[v]}))"
+        out[f"profile_{v}"] = (lambda s, d, v=v: trials.profile(view(s, d, v)), f"SELECT {n}::BIGINT AS n_rows, round(count(*) / {n}, 6) AS mean_size, count(DISTINCT i) AS n_items FROM ({LONG_SQL[v]})")
+    out["support_fr"] = (lambda s, d: frequency(view(s, d, "order_type"), ("MEDIUM", "STANDARD")), f"WITH x AS (SELECT count(*) AS c FROM ({LONG_SQL['order_type']}) p JOIN ({LONG_SQL['order_type']}) q ON p.b = q.b AND p.i = 'MEDIUM' AND q.i = 'STANDARD'), t AS (SELECT count(DISTINCT b) AS n FROM ({LONG_SQL['order_type']})) SELECT c AS n_support, n AS n_total, round(c / n, 9) AS fr FROM x, t")
+    for st in ("trie", "join", "loop", "conditional"):
+        out[f"count_{st}"] = (_strategy(st), PAIRS_SQL)
+    where = _sampled_where(7, 0.2)
+    ids = f"SELECT DISTINCT b AS order_key FROM ({LONG_SQL['order_brand']}) WHERE {where}"
+    out["sample_bernoulli"] = (lambda s, d: draw(view(s, d, "order_brand"), SampleSpec("bernoulli", 0.2)).select(F.col("basket_id").cast("long").alias("order_key")), ids)
+    out["sample_replacement"] = (
+        lambda s, d: draw(view(s, d, "order_brand"), SampleSpec("replacement", 3000)).select(F.col("basket_id").cast("long").alias("order_key"), F.col("mult").cast("long").alias("mult")),
+        f"WITH p AS (SELECT b, row_number() OVER (ORDER BY {bucket_sql(7, 'b')}, b::VARCHAR) - 1 AS place, count(*) OVER () AS n FROM (SELECT DISTINCT b FROM ({LONG_SQL['order_brand']}))), x AS (SELECT {bucket_sql(7, 'j')} % (SELECT max(n) FROM p) AS place, count(*) AS mult FROM range(0, 3000) t(j) GROUP BY 1) SELECT b AS order_key, mult FROM p JOIN x USING (place)",
+    )
+    out["sample_block"] = (lambda s, d: draw(view(s, d, "order_brand"), SampleSpec("block", 0.2)).agg(F.count("*").alias("n")), None)
+    out["block_dispersion"] = (lambda s, d: block_dispersion(view(s, d, "order_brand"), F.floor(F.col("basket_id").cast("long") / 100)), None)
+    out["border_example1"] = (lambda s, d: _examples(s, ["ACF", "AB"]), _values(["B|C", "B|F", "D", "E"]))
+    out["border_example2"] = (lambda s, d: _examples(s, ["ABC", "ACF", "AD", "BD"]), _values(["A|B|D", "B|F", "C|D", "D|F", "E"]))
+    border = f"""{oracles.itemsets_cte('order_brand', '0.02', 3)}, c AS (SELECT x.i || '|' || y.i AS itemset FROM (SELECT itemset AS i FROM itemsets WHERE k = 1) x JOIN (SELECT itemset AS i FROM itemsets WHERE k = 1) y ON x.i < y.i),
+tr AS (SELECT p.itemset || '|' || q.l AS itemset FROM (SELECT itemset, string_split(itemset, '|')[1] AS h, string_split(itemset, '|')[2] AS m FROM itemsets WHERE k = 2) p JOIN (SELECT string_split(itemset, '|')[1] AS h, string_split(itemset, '|')[2] AS l FROM itemsets WHERE k = 2) q ON p.h = q.h AND p.m < q.l WHERE p.m || '|' || q.l IN (SELECT itemset FROM itemsets WHERE k = 2))
+SELECT itemset FROM (SELECT DISTINCT i AS itemset FROM v UNION ALL SELECT itemset FROM c UNION ALL SELECT itemset FROM tr) WHERE itemset NOT IN (SELECT itemset FROM itemsets)"""
+    out["border_order_brand"] = (_border_of_view, border)
+    out["maximal_order_type"] = (lambda s, d: lattice.maximal_df(_itemset_items(baselines.levelwise(baskets_of(s, d, "order_type"), MiningSpec("0.05")).itemsets())).select(F.array_join("items", "|").alias("itemset")), f"{oracles.itemsets_cte('order_type', '0.05', 7)} SELECT itemset FROM itemsets a WHERE NOT EXISTS (SELECT 1 FROM itemsets b WHERE b.k > a.k AND list_has_all(string_split(b.itemset, '|'), string_split(a.itemset, '|')))")
+    out["closure_order_type"] = (lambda s, d: lattice.close_down_df(lattice.maximal_df(_itemset_items(baselines.levelwise(baskets_of(s, d, "order_type"), MiningSpec("0.05")).itemsets()))).select(F.array_join("items", "|").alias("itemset")), f"{oracles.itemsets_cte('order_type', '0.05', 7)} SELECT itemset FROM itemsets")
+    out["rules_order_type"] = (lambda s, d: rules.generate(mining.sample_verify(baskets_of(s, d, "order_type"), MiningSpec("0.05")).itemsets(), "0.5"), oracles.sql_rules("order_type", "0.05", "0.5", 7))
+    out["rules_cust_brand"] = (lambda s, d: rules.generate(baselines.two_scan(baskets_of(s, d, "cust_brand"), MiningSpec("0.6")).itemsets(), "0.75"), oracles.sql_rules("cust_brand", "0.6", "0.75", 4))
+    out["rules_topk"] = (lambda s, d: rules.top_consequents(rules.generate(baselines.two_scan(baskets_of(s, d, "order_type"), MiningSpec("0.05")).itemsets(), "0.5")), f"SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY antecedent ORDER BY confidence DESC, n_both DESC, consequent)::INTEGER AS place FROM ({oracles.sql_rules('order_type', '0.05', '0.5', 7)})) WHERE place <= 3")
+    out["rules_approximate"] = (lambda s, d: rules.generate(mining.sample_only(baskets_of(s, d, "order_type"), MiningSpec("0.05")).itemsets(), "0.5", 0.01, 0.01), None)
+    out["sample_size_table"] = (lambda s, d: trials.size_table(s), "SELECT eps, delta, ceil(ln(2 / delta) / (2 * eps * eps))::BIGINT AS sample_rows FROM (SELECT unnest([0.01::DOUBLE, 0.001::DOUBLE]) AS eps), (SELECT unnest([0.01::DOUBLE, 0.001::DOUBLE, 0.0001::DOUBLE]) AS delta)")
+    out["low_table"] = (lambda s, d: trials.low_table(s), None)
+    out["binom_cdf"] = (_binom, BINOM_SQL)
+    out["block_layout"] = (lambda s, d: trials.block_layout(s), "SELECT 10000000::BIGINT AS n_rows, 100::BIGINT AS block_rows, 20000::BIGINT AS w, 0.2::DOUBLE AS most_share, round(1 - pow(1 - 1 / 100000, 20000), 6) AS expected_share")
+    out["passes_by_method"] = (lambda s, d: trials.passes_by_method(baskets_of(s, d, "order_type"), ["0.2", "0.05"], SampleSpec(size=0.5), "order_type"), None)
+    out["sets_considered"] = (lambda s, d: trials.compare_guards(baskets_of(s, d, "line_attr"), MiningSpec("0.1", sample=SampleSpec(size=0.4))), None)
+    out["miss_trials_order_brand"] = (_trial_table("order_brand", "0.02", 0.001), None)
+    out["miss_trials_delta_01"] = (_trial_table("order_brand", "0.02", 0.01), None)
+    out["guard_trials_order_brand"] = (_trial_table("order_brand", "0.02", 0.001, True), None)
+    out["critical_thresholds"] = (_critical, None)
+    out["error_quantiles"] = (lambda s, d: (lambda b: (lambda r: trials.sample_accuracy(b, r.frequent, r.n, 4000, 10))(_exact(s, b, "0.02")))(baskets_of(s, d, "order_brand")), None)
+    out["precision_recall"] = (lambda s, d: (lambda b: audit.precision_recall(_exact(s, b, "0.05").itemsets(), mining.sample_only(b, MiningSpec("0.05", sample=SampleSpec(size=0.2))).itemsets()))(baskets_of(s, d, "line_attr")), None)
+    out["preview"] = (lambda s, d: mining.preview(view(s, d, "order_brand"), ["0.01", "0.02", "0.05"], MiningSpec("0.01")), None)
+    out["dependent_bundles"] = (lambda s, d: audit.dependent_bundles(_exact(s, baskets_of(s, d, "line_attr"), "0.05").itemsets()), None)
+    out["mllib_check"] = (lambda s, d: oracles.mllib_check(view(s, d, "order_brand"), 0.01), f"{oracles.itemsets_cte(*brand)} SELECT itemset, n_support FROM itemsets")
+    out["udtf_subsets"] = (_udtf, f"WITH v AS ({LONG_SQL['order_type']}) SELECT i AS itemset, count(*) AS n_support FROM v GROUP BY 1 UNION ALL SELECT x.i || '|' || y.i, count(*) FROM v x JOIN v y ON x.b = y.b AND x.i < y.i GROUP BY 1")
+    out["udtf_rules"] = (_udtf_rules, "SELECT * FROM (VALUES ('A', 'B|C'), ('B', 'A|C'), ('C', 'A|B'), ('A|B', 'C'), ('A|C', 'B'), ('B|C', 'A')) t(antecedent, consequent)")
+    out["udaf_support"] = (_udaf, f"WITH v AS ({LONG_SQL['order_type']}) SELECT count(*) AS n_support FROM v x JOIN v y ON x.b = y.b AND x.i = 'MEDIUM' AND y.i = 'STANDARD'")
+    out["agg_approx_distinct"] = (approx_distinct, None)
+    out["stream_tumbling"] = (lambda s, d: streaming.drain(streaming.windowed_support(streaming.read_events(s, d)), "complete"), "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*) AS n FROM events GROUP BY 1, 2")
+    out["stream_sliding"] = (lambda s, d: streaming.drain(streaming.windowed_support(streaming.read_events(s, d), "6 hours", "1 hour"), "complete"), "SELECT strftime(date_trunc('hour', ts) - h * INTERVAL 1 HOUR, '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*) AS n FROM events, range(0, 6) t(h) GROUP BY 1, 2")
+    out["stream_session"] = (lambda s, d: streaming.drain(streaming.sessions(streaming.read_events(s, d)), "complete"), "WITH e AS (SELECT user_id, ts, CASE WHEN ts < lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS f FROM events), g AS (SELECT user_id, ts, sum(f) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS g FROM e) SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS start, count(*) AS n FROM g GROUP BY user_id, g")
+    out["stream_dedup"] = (lambda s, d: streaming.drain(streaming.deduplicated(streaming.read_events(s, d)).select("event_id", "event_type")), "SELECT DISTINCT event_id, event_type FROM events")
+    out["stream_join"] = (lambda s, d: streaming.drain(streaming.click_then_purchase(streaming.read_events(s, d))), "SELECT a.event_id AS click_id, b.event_id AS purchase_id FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'click' AND b.event_type = 'purchase' AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR")
+    out["stream_window_baskets"] = (lambda s, d: streaming.drain(streaming.window_baskets(streaming.read_events(s, d)).select("basket_id", F.array_join("items", "|").alias("basket"))), None)
+    out["stream_candidate_monitor"] = (_monitor, oracles.sql_frequent("user_day_event", "0.02", 6))
+    return out | BOTH
+
+

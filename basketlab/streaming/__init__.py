@@ -1,0 +1,88 @@
+"""Streams of events: windowed baskets, late data, and a monitor of fixed candidates."""
+
+from __future__ import annotations
+
+import uuid
+from collections.abc import Collection
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from basketlab.counting import PassLedger, count_pass
+from basketlab.lattice import Itemset
+from basketlab.local_miner import SampleLattice
+from basketlab.params import MiningSpec, need
+from basketlab.runtime import shared_dir
+
+EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
+
+
+def read_events(spark: SparkSession, d: str) -> DataFrame:
+    """The events table as a stream; watermarks need a timestamp with a zone."""
+    return spark.readStream.schema(EVENTS).option("pathGlobFilter", "events.parquet").parquet(d).withColumn("ts", F.col("ts").cast("timestamp"))
+
+
+def drain(df: DataFrame, mode: str = "append") -> DataFrame:
+    """Run a stream over what is there and return its result as a table in the shared folder or, for complete output, from memory."""
+    spark = df.sparkSession
+    base = f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
+    if mode == "append":
+        df.writeStream.format("parquet").option("checkpointLocation", f"{base}/state").option("path", f"{base}/out").outputMode("append").trigger(availableNow=True).start().awaitTermination()
+        return spark.read.schema(df.schema).parquet(f"{base}/out")
+    name = f"drained_{uuid.uuid4().hex}"
+    df.writeStream.format("memory").queryName(name).option("checkpointLocation", f"{base}/state").outputMode(mode).trigger(availableNow=True).start().awaitTermination()
+    return spark.table(name)
+
+
+def windowed_support(events: DataFrame, window: str = "1 day", slide: str | None = None) -> DataFrame:
+    """Rows and distinct-user sketches of each event type per window."""
+    w = F.window("ts", window, slide) if slide else F.window("ts", window)
+    return events.groupBy(w.alias("w"), "event_type").agg(F.count("*").alias("n")).select(F.date_format("w.start", "yyyy-MM-dd HH:mm:ss").alias("start"), "event_type", "n")
+
+
+def sessions(events: DataFrame, gap: str = "30 minutes") -> DataFrame:
+    return events.groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.count("*").alias("n")).select("user_id", F.date_format("w.start", "yyyy-MM-dd HH:mm:ss").alias("start"), "n")
+
+
+def window_baskets(events: DataFrame, window: str = "1 day", watermark: str = "1 hour") -> DataFrame:
+    """User baskets of event types per window, emitted when the watermark passes."""
+    g = events.withWatermark("ts", watermark).groupBy(F.window("ts", window).alias("w"), "user_id").agg(F.collect_set("event_type").alias("x"))
+    return g.select(F.concat_ws(":", F.col("user_id").cast("string"), F.date_format("w.start", "yyyy-MM-dd")).alias("basket_id"), F.array_sort("x").alias("items"))
+
+
+def deduplicated(events: DataFrame, watermark: str = "1 hour") -> DataFrame:
+    return events.withWatermark("ts", watermark).dropDuplicatesWithinWatermark(["event_id"])
+
+
+def click_then_purchase(events: DataFrame, within: str = "1 hour", watermark: str = "2 hours") -> DataFrame:
+    """Stream-stream interval join of clicks and later purchases of the same user."""
+    a = events.where("event_type = 'click'").select(F.col("user_id").alias("cu"), F.col("ts").alias("cts"), F.col("event_id").alias("click_id")).withWatermark("cts", watermark)
+    b = events.where("event_type = 'purchase'").select(F.col("user_id").alias("pu"), F.col("ts").alias("pts"), F.col("event_id").alias("purchase_id")).withWatermark("pts", watermark)
+    return a.join(b, F.expr(f"cu = pu AND pts > cts AND pts <= cts + INTERVAL {within}")).select("click_id", "purchase_id")
+
+
+class CandidateMonitor:
+    """Supports of fixed candidates, summed batch by batch; a border set that becomes frequent raises an alert to mine again."""
+
+    def __init__(self, lattice: SampleLattice, spec: MiningSpec) -> None:
+        self.inside, self.candidates, self.spec = lattice.inside, set(lattice.counts), spec
+        self.rows, self.support, self.alerts = 0, dict.fromkeys(self.candidates, 0), []
+        self.done: set[int] = set()
+
+    def update(self, batch: DataFrame, batch_id: int) -> None:
+        if batch_id in self.done:  # a batch may be given again after a failure
+            return
+        n, got, table = count_pass(batch, self.candidates, PassLedger())
+        table.unpersist()
+        self.rows += n
+        for s, c in got.items():
+            self.support[s] += c
+        self.done.add(batch_id)
+        self.alerts = self.missed()
+
+    def missed(self) -> Collection[Itemset]:
+        enough = need(self.rows, self.spec.min_fr) if self.rows else 1
+        return sorted(s for s, c in self.support.items() if c >= enough and s not in self.inside)
+
+    def run(self, baskets: DataFrame, checkpoint: str) -> None:
+        baskets.writeStream.foreachBatch(self.update).option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()
