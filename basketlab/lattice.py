@@ -61,7 +61,7 @@ def grow_possible(frequent: Collection[Itemset], infrequent: Collection[Itemset]
         levels[len(s)].add(s)
     new: set[Itemset] = set()
     k = 1
-    while k <= max(levels, default=0):
+    while any(n >= k and x for n, x in levels.items()):
         fresh = next_candidates(levels[k], counted_out) - levels[k + 1]
         if cap is not None and new and len(new) + len(fresh) > cap:
             return new, False
@@ -75,7 +75,7 @@ def grow_possible(frequent: Collection[Itemset], infrequent: Collection[Itemset]
 
 
 def close_down_df(sets: DataFrame) -> DataFrame:
-    masks = F.sequence(F.lit(1), F.shiftleft(F.lit(1), F.size("items")) - 1)
+    masks = F.sequence(F.lit(1), F.call_function("shiftleft", F.lit(1), F.size("items")) - 1)
     pick = F.transform(masks, lambda m: F.filter("items", lambda x, i: F.expr("1") == F.call_function("getbit", m, i)))
     return sets.select(F.explode(pick).alias("items")).distinct()
 

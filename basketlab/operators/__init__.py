@@ -29,7 +29,7 @@ def shared(text: str) -> tuple[Query, str]:
     used = [t for t in TABLES if re.search(rf"\b{t}\b", text)]
 
     def run(spark: SparkSession, d: str) -> DataFrame:
-        body = re.sub(r"\b(" + "|".join(used) + r")\b(?!\.)", r"{\1}", text)
+        body = text if not used else re.sub(r"\b(" + "|".join(used) + r")\b(?!\.)", r"{\1}", text)
         return spark.sql(body, **{t: table(spark, d, t) for t in used})
 
     return run, text
@@ -87,7 +87,7 @@ BOTH: dict[str, tuple[Query, str]] = {
     "agg_cube": shared("SELECT lang, source, count(*) AS n FROM documents GROUP BY CUBE (lang, source)"),
     "agg_rollup": shared("SELECT lang, source, count(*) AS n, max(n_chars) AS longest FROM documents GROUP BY ROLLUP (lang, source)"),
     "agg_pivot": (
-        lambda s, d: table(s, d, "orders").join(table(s, d, "customer"), F.col("o_custkey") == F.col("c_custkey")).groupBy("o_orderpriority").pivot("o_orderstatus", ["F", "O", "P"]).agg(F.count("*")).select("o_orderpriority", *[F.coalesce(c, F.lit(0)).alias(c.lower()) for c in "FOP"]),
+        lambda s, d: table(s, d, "orders").join(table(s, d, "customer"), F.col("o_custkey") == F.col("c_custkey")).groupBy("o_orderpriority").pivot("o_orderstatus", ["F", "O", "P"]).agg(F.count(F.lit(1))).select("o_orderpriority", *[F.coalesce(c, F.lit(0)).alias(c.lower()) for c in "FOP"]),
         "SELECT o_orderpriority, count(*) FILTER (o_orderstatus = 'F') AS f, count(*) FILTER (o_orderstatus = 'O') AS o, count(*) FILTER (o_orderstatus = 'P') AS p FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY 1",
     ),
     "agg_filtered": shared("SELECT count(*) AS n, count(*) FILTER (WHERE l_returnflag = 'R') AS n_r, count(*) FILTER (WHERE l_returnflag = 'R' AND l_quantity >= 25) AS n_rq, count(*) FILTER (WHERE l_discount >= 0.05) AS n_d FROM lineitem"),
@@ -148,7 +148,7 @@ BOTH: dict[str, tuple[Query, str]] = {
     ),
     "fn_math_bounds": shared("SELECT eps, delta, CAST(ceil(ln(2.0 / delta) / (2.0 * eps * eps)) AS BIGINT) AS one_set, CAST(ceil(ln(2000.0 / delta) / (2.0 * eps * eps)) AS BIGINT) AS thousand_sets FROM (SELECT CAST(0.01 AS DOUBLE) AS eps, CAST(0.01 AS DOUBLE) AS delta UNION ALL SELECT CAST(0.01 AS DOUBLE), CAST(0.001 AS DOUBLE) UNION ALL SELECT CAST(0.001 AS DOUBLE), CAST(0.0001 AS DOUBLE)) x"),
     "fn_array_algebra": (
-        lambda s, d: view(s, d, "order_type").select(F.explode(F.transform(F.sequence(F.lit(1), F.shiftleft(F.lit(1), F.size("items")) - 1), lambda m: F.array_join(F.filter("items", lambda x, i: F.call_function("getbit", m, i) == 1), "|"))).alias("itemset")).groupBy("itemset").agg(F.count("*").alias("n_support")),
+        lambda s, d: view(s, d, "order_type").select(F.explode(F.transform(F.sequence(F.lit(1), F.call_function("shiftleft", F.lit(1), F.size("items")) - 1), lambda m: F.array_join(F.filter("items", lambda x, i: F.call_function("getbit", m, i) == 1), "|"))).alias("itemset")).groupBy("itemset").agg(F.count("*").alias("n_support")),
         f"SELECT itemset, count(*) AS n_support FROM (SELECT array_to_string(list_filter(x, lambda e, j: (m >> (j - 1)::INTEGER) & 1 = 1), '|') AS itemset FROM (SELECT x, unnest(range(1, 1 << len(x))) AS m FROM (SELECT list(i ORDER BY i) AS x FROM ({LONG_SQL['order_type']}) GROUP BY b))) GROUP BY 1",
     ),
     "fn_array_embedding": (

@@ -27,7 +27,7 @@ def generate(itemsets: DataFrame, min_conf: float | str = "0.5", eps: float | No
     With eps and delta (a sample's itemsets) the rows carry them and whether the sample is large enough.
     """
     sets = itemsets.where("k > 1").select("n_support", "n_total", "fr", F.split("itemset", r"\|").alias("x"))
-    masks = F.sequence(F.lit(1), F.shiftleft(F.lit(1), F.size("x")) - 2)
+    masks = F.sequence(F.lit(1), F.call_function("shiftleft", F.lit(1), F.size("x")) - 2)
     parts = sets.select("n_support", "n_total", "fr", "x", F.explode(masks).alias("m"))
 
     def side(bit: int) -> Column:
