@@ -263,35 +263,48 @@ def remove_repeats(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id",
         many = np.array(list(seen.values())) > 1
         for r, a, b in split_ranges(keys, wide):
             lens = np.array([len(t) for t in texts[a:b]], np.uint32)
-            yield r, block.number, squeeze(b"".join(texts[a:b])), squeeze(lens.tobytes() + np.packbits(many[a:b]).tobytes())
+            yield r, block.number, squeeze(b"".join(texts[a:b])), squeeze(keys[a:b].tobytes() + lens.tobytes() + np.packbits(many[a:b]).tobytes())
 
     def judge(rows: list[dict]) -> list[bytes]:
-        where: dict[bytes, int] = {}
+        where: dict[tuple[int, bytes], int] = {}
         count: list[int] = []
         asked: list[list[int]] = []
         for row in rows:
             extra = expand(row["extra"])
             raw = expand(row["keys"]).tobytes()
-            # lens are 4 bytes each and one bit follows for each
-            n = int(len(extra) * 8 // 33)
-            lens = extra[: 4 * n].view(np.uint32)
-            many = np.unpackbits(extra[4 * n :], count=n).tolist()
+            # for each region: 8 bytes of where it goes, 4 of its length, and one bit
+            n = int(len(extra) * 8 // 97)
+            to = extra[: 8 * n].view(np.uint64).tolist()
+            lens = extra[8 * n : 12 * n].view(np.uint32).tolist()
+            many = np.unpackbits(extra[12 * n :], count=n).tolist()
             own, at = [], 0
-            for length, m in zip(lens.tolist(), many, strict=True):
-                k = where.setdefault(raw[at : at + length], len(count))
+            for key, length, m in zip(to, lens, many, strict=True):
+                k = where.setdefault((key, raw[at : at + length]), len(count))
                 if k == len(count):
                     count.append(0)
                 count[k] += 1 + m
                 own.append(k)
                 at += length
             asked.append(own)
-        texts = list(where)
-        lens = np.array([len(t) for t in texts])
+        lens = np.array([len(t) for _, t in where])
+        text = np.frombuffer(b"".join([t for _, t in where]), np.uint8)
         begin = np.concatenate(([0], np.cumsum(lens)))
         n_starts = lens - size + 1
-        starts = np.repeat(begin[:-1], n_starts) + np.arange(n_starts.sum()) - np.repeat(np.cumsum(n_starts) - n_starts, n_starts)
-        flag = repeated_starts(np.frombuffer(b"".join(texts), np.uint8), starts, size)
-        flag |= np.repeat(np.array(count) > 1, n_starts)
+        starts = expand_runs(begin[:-1], begin[:-1] + n_starts)
+        of = np.repeat(np.arange(len(lens)), n_starts)
+        # a region whose way no other region takes can only match itself: it is sorted only if it repeats inside
+        _, way, ways = np.unique(np.array([t for t, _ in where], U64), return_inverse=True, return_counts=True)
+        to_sort = ways[way] > 1
+        names = byte_windows(text, size, 9, starts) ^ mix(of.astype(U64))
+        order = np.argsort(names)
+        to_sort[of[order[1:][names[order[1:]] == names[order[:-1]]]]] = True
+        flag = np.repeat(np.array(count) > 1, n_starts)
+        rows_in = np.flatnonzero(to_sort)
+        if len(rows_in):
+            inside = expand_runs(begin[rows_in], begin[rows_in + 1])
+            shift = np.concatenate(([0], np.cumsum(lens[rows_in])))
+            sub = expand_runs(shift[:-1], shift[:-1] + n_starts[rows_in])
+            flag[to_sort[of]] |= repeated_starts(text[inside], sub, size)
         cut = np.concatenate(([0], np.cumsum(n_starts)))
         return [squeeze(np.concatenate([flag[cut[k] : cut[k + 1]] for k in own]).tobytes()) for own in asked]
 
