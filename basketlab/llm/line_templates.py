@@ -35,11 +35,9 @@ LEAF_BITS = 1 << 25  # 4 MB of bitmap, broadcast
 
 def _form(line: Column) -> Column:
     """The line with tokens that hold a digit generalised, white space made single. Plain lines skip the patterns."""
-    odd = F.lit(False)
-    for c in ("  ", "\t", "\r", "\f", "\x0b"):
-        odd = odd | F.contains(line, F.lit(c))
-    single = F.trim(F.when(odd, F.regexp_replace(line, r"[\s\x0B]+", " ")).otherwise(line))
-    return F.when(single.rlike("[0-9]"), F.regexp_replace(single, r"[^ ]*[0-9][^ ]*", HOLE)).otherwise(single)
+    odd = line.rlike(r"[0-9\t\r\f\x0B]|  ")
+    single = F.trim(F.regexp_replace(line, r"[\s\x0B]+", " "))
+    return F.when(odd, F.regexp_replace(single, r"[^ ]*[0-9][^ ]*", HOLE)).otherwise(F.trim(line))
 
 
 def _key(*parts: Column) -> Column:
@@ -50,7 +48,7 @@ def _lines(docs: DataFrame, id_col: str, text_col: str, depth: int) -> DataFrame
     """id, copy, at, form, leaf, own key of every line that has a token."""
     d = docs.where(F.col(text_col).isNotNull()).select(F.col(id_col).cast("long").alias("id"), F.xxhash64(text_col).alias("copy"), F.posexplode(F.split(text_col, "\n", -1)).alias("at", "line"))
     # the test is on the line, not on its form: a filter on the form would be pushed down and compute it twice
-    d = d.where(F.col("line").rlike(r"\S")).select("id", "copy", "at", _form(F.col("line")).alias("form"))
+    d = d.where(F.btrim("line", F.lit(" \t\r\f\x0b")) != "").select("id", "copy", "at", _form(F.col("line")).alias("form"))
     size = F.length("form") - F.length(F.replace("form", F.lit(" "), F.lit(""))) + 1
     lead = F.substring_index("form", " ", depth)
     return d.select("id", "copy", "at", "form", _key(size.cast("string"), lead).alias("leaf"), _key(F.col("form")).alias("own"))
@@ -70,8 +68,8 @@ def recurring_lines(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id"
     marks = wanted.df.select(F.pmod(F.xxhash64("leaf"), F.lit(LEAF_BITS)).alias("b")).groupBy(F.bitmap_bucket_number("b").alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("b")).alias("map"))
     b = F.pmod(F.xxhash64("leaf"), F.lit(LEAF_BITS))
     byte = F.conv(F.hex(F.substring("map", (F.bitmap_bit_position(b) / 8).cast("int") + 1, F.lit(1))), 16, 10).cast("int")
-    near = lines.join(F.broadcast(marks), F.bitmap_bucket_number(b) == F.col("bucket")).where(F.call_function("getbit", byte, F.pmod(F.bitmap_bit_position(b), F.lit(8)).cast("int")) == 1)
-    seen = near.select("id", "own", "form").join(wanted.df.select("own", F.col("first").alias("w")).distinct(), ["own"]).where(F.col("id").eqNullSafe(F.col("w"))).groupBy("own").agg(F.first("form").alias("form"))
+    near = lines.drop("own").join(F.broadcast(marks), F.bitmap_bucket_number(b) == F.col("bucket")).where(F.call_function("getbit", byte, F.pmod(F.bitmap_bit_position(b), F.lit(8)).cast("int")) == 1)
+    seen = near.select("id", _key(F.col("form")).alias("own"), "form").join(wanted.df.select("own", F.col("first").alias("w")).distinct(), ["own"]).where(F.col("id").eqNullSafe(F.col("w"))).groupBy("own").agg(F.first("form").alias("form"))
     tokens = seen.select("own", F.posexplode(F.split("form", " ")).alias("place", "token")).join(wanted.df.select("leaf", "own", "docs"), "own")
     tokens = Stage(spark, tokens.select("leaf", "own", "place", "docs", F.xxhash64("token").alias("token")), "line-tokens")
     release(spark)
