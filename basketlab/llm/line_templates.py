@@ -11,7 +11,7 @@ A template that occurs in at least `min_docs` documents is recurring: its lines
 document but the one with the smallest id (`keep_first=False` drops them there too). Other lines, and
 blank lines, stay as they are.
 
-Only 16-byte keys are shuffled for all lines; tokens are exploded only for the distinct forms of leaves
+Only hashes are shuffled for all lines: 128 bits name a form and 64 bits its leaf; tokens are exploded only for the distinct forms of leaves
 that hold several forms and enough documents. Counts are partial sums before any shuffle, so a line that
 fills the corpus is one entry per task.
 
@@ -31,35 +31,37 @@ HOLE = "<*>"
 DEPTH = 3
 MIN_DOCS = 3
 LEAF_BITS = 1 << 25  # 4 MB of bitmap, broadcast
+OWN = ["own", "twin"]  # two hashes that name a form
+TEMPLATE = ["template", "mate"]
 
 
 def _form(line: Column) -> Column:
     """The line with tokens that hold a digit generalised, white space made single. Plain lines skip the patterns."""
     odd = line.rlike(r"[0-9\t\r\f\x0B]|  ")
     single = F.trim(F.regexp_replace(line, r"[\s\x0B]+", " "))
-    return F.when(odd, F.regexp_replace(single, r"[^ ]*[0-9][^ ]*", HOLE)).otherwise(F.trim(line))
+    return F.when(odd, F.regexp_replace(single, r"(?<![^ ])[^ 0-9]*+[0-9][^ ]*+", HOLE)).otherwise(F.trim(line))
 
 
-def _key(*parts: Column) -> Column:
-    return F.unhex(F.md5(F.concat_ws("\x1f", *parts)))
+def _names(form: Column) -> list[Column]:
+    return [F.xxhash64(form).alias("own"), F.xxhash64(F.lit(1), form).alias("twin")]
 
 
 def _lines(docs: DataFrame, id_col: str, text_col: str, depth: int) -> DataFrame:
-    """id, copy, at, form, leaf, own key of every line that has a token."""
+    """id, copy, at, form, leaf and names of every line that has a token."""
     d = docs.where(F.col(text_col).isNotNull()).select(F.col(id_col).cast("long").alias("id"), F.xxhash64(text_col).alias("copy"), F.posexplode(F.split(text_col, "\n", -1)).alias("at", "line"))
     # the test is on the line, not on its form: a filter on the form would be pushed down and compute it twice
     d = d.where(F.btrim("line", F.lit(" \t\r\f\x0b")) != "").select("id", "copy", "at", _form(F.col("line")).alias("form"))
     size = F.length("form") - F.length(F.replace("form", F.lit(" "), F.lit(""))) + 1
     lead = F.substring_index("form", " ", depth)
-    return d.select("id", "copy", "at", "form", _key(size.cast("string"), lead).alias("leaf"), _key(F.col("form")).alias("own"))
+    return d.select("id", "copy", "at", "form", F.xxhash64(size, lead).alias("leaf"), *_names(F.col("form")))
 
 
 def recurring_lines(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", depth: int = DEPTH, min_docs: int = MIN_DOCS, keep_first: bool = True) -> Stage:
     """Staged (id, copy, dropped): the line numbers to drop from each document that loses any."""
     lines = _lines(docs, id_col, text_col, depth)
-    keys = Stage(spark, lines.select("id", "copy", "at", "leaf", "own"), "line-keys")
-    pairs = keys.df.groupBy("leaf", "own", "id").agg(F.lit(1).alias("one"))
-    forms = Stage(spark, pairs.groupBy("leaf", "own").agg(F.count("*").alias("docs"), F.min("id").alias("first")), "line-forms")
+    keys = Stage(spark, lines.select("id", "copy", "at", "leaf", *OWN), "line-keys")
+    pairs = keys.df.groupBy("leaf", *OWN, "id").agg(F.lit(1).alias("one"))
+    forms = Stage(spark, pairs.groupBy("leaf", *OWN).agg(F.count("*").alias("docs"), F.min("id").alias("first")), "line-forms")
     release(spark)
 
     mixed = forms.df.groupBy("leaf").agg(F.count("*").alias("forms"), F.sum("docs").alias("total")).where(F.expr(f"forms > 1 and total >= {min_docs}")).select("leaf")
@@ -68,25 +70,27 @@ def recurring_lines(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id"
     marks = wanted.df.select(F.pmod(F.xxhash64("leaf"), F.lit(LEAF_BITS)).alias("b")).groupBy(F.bitmap_bucket_number("b").alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("b")).alias("map"))
     b = F.pmod(F.xxhash64("leaf"), F.lit(LEAF_BITS))
     byte = F.conv(F.hex(F.substring("map", (F.bitmap_bit_position(b) / 8).cast("int") + 1, F.lit(1))), 16, 10).cast("int")
-    near = lines.drop("own").join(F.broadcast(marks), F.bitmap_bucket_number(b) == F.col("bucket")).where(F.call_function("getbit", byte, F.pmod(F.bitmap_bit_position(b), F.lit(8)).cast("int")) == 1)
-    seen = near.select("id", _key(F.col("form")).alias("own"), "form").join(wanted.df.select("own", F.col("first").alias("w")).distinct(), ["own"]).where(F.col("id").eqNullSafe(F.col("w"))).groupBy("own").agg(F.first("form").alias("form"))
-    tokens = seen.select("own", F.posexplode(F.split("form", " ")).alias("place", "token")).join(wanted.df.select("leaf", "own", "docs"), "own")
-    tokens = Stage(spark, tokens.select("leaf", "own", "place", "docs", F.xxhash64("token").alias("token")), "line-tokens")
+    near = lines.drop(*OWN).join(F.broadcast(marks), F.bitmap_bucket_number(b) == F.col("bucket")).where(F.call_function("getbit", byte, F.pmod(F.bitmap_bit_position(b), F.lit(8)).cast("int")) == 1)
+    seen = near.select("id", *_names(F.col("form")), "form").join(wanted.df.select(*OWN, F.col("first").alias("w")).distinct(), OWN).where(F.col("id").eqNullSafe(F.col("w"))).groupBy(*OWN).agg(F.first("form").alias("form"))
+    tokens = seen.select(*OWN, F.posexplode(F.split("form", " ")).alias("place", "token")).join(wanted.df.select("leaf", *OWN, "docs"), OWN)
+    tokens = Stage(spark, tokens.select("leaf", *OWN, "place", "docs", F.xxhash64("token").alias("token")), "line-tokens")
     release(spark)
     steady = tokens.df.groupBy("leaf", "place", "token").agg(F.sum("docs").alias("n")).where(F.col("n") >= min_docs).drop("n")
     placed = tokens.df.join(steady.withColumn("stays", F.lit(True)), ["leaf", "place", "token"], "left").withColumn("stays", F.coalesce("stays", F.lit(False)) | (F.col("place") < depth))
     sign = F.xxhash64("place", F.when(F.col("stays"), F.col("token")))
-    templates = placed.groupBy("leaf", "own").agg(F.sum(F.col("stays").cast("int")).alias("kept"), F.count("*").alias("size"), F.sum(F.shiftright(sign, 32)).alias("a"), F.bit_xor(sign).alias("b"))
-    templates = Stage(spark, templates.select("own", F.when(F.col("kept") * 2 >= F.col("size"), _key(F.hex("leaf"), F.col("a").cast("string"), F.col("b").cast("string"))).otherwise(F.col("own")).alias("template")), "line-templates")
+    templates = placed.groupBy("leaf", *OWN).agg(F.sum(F.col("stays").cast("int")).alias("kept"), F.count("*").alias("size"), F.sum(F.shiftright(sign, 32)).alias("a"), F.bit_xor(sign).alias("b"))
+    general = F.col("kept") * 2 >= F.col("size")
+    names = [F.when(general, h).otherwise(F.col(o)).alias(t) for h, o, t in zip((F.xxhash64("leaf", "a", "b"), F.xxhash64(F.lit(1), F.col("b"), F.col("a"), F.col("leaf"))), OWN, TEMPLATE, strict=True)]
+    templates = Stage(spark, templates.select(*OWN, *names), "line-templates")
     tokens.drop()
 
     # documents of each template: of a form alone in its template the counts are known already
-    of = pairs.join(templates.df, "own")
-    joint = of.groupBy("template", "id").agg(F.lit(1).alias("one")).groupBy("template").agg(F.count("*").alias("docs"), F.min("id").alias("first")).where(F.col("docs") >= min_docs)
-    grouped = templates.df.join(joint, "template").select("own", "first")
-    single = forms.df.join(wanted.df.select("own"), "own", "left_anti").where(F.col("docs") >= min_docs).select("own", "first")
+    of = pairs.join(templates.df, OWN)
+    joint = of.groupBy(*TEMPLATE, "id").agg(F.lit(1).alias("one")).groupBy(*TEMPLATE).agg(F.count("*").alias("docs"), F.min("id").alias("first")).where(F.col("docs") >= min_docs)
+    grouped = templates.df.join(joint, TEMPLATE).select(*OWN, "first")
+    single = forms.df.join(wanted.df.select(*OWN), OWN, "left_anti").where(F.col("docs") >= min_docs).select(*OWN, "first")
     bad = Stage(spark, grouped.unionByName(single), "line-recurring")
-    lost = keys.df.select("id", "copy", "at", "own").join(bad.df, "own")
+    lost = keys.df.select("id", "copy", "at", *OWN).join(bad.df, OWN)
     if keep_first:
         lost = lost.where(~F.col("id").eqNullSafe(F.col("first")))
     out = Stage(spark, lost.groupBy("id", "copy").agg(F.collect_set("at").alias("dropped")), "line-dropped")
