@@ -40,6 +40,7 @@ OUT = "id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string"
 RANGE_BYTES = 400_000
 PIECE = 1 << 18
 HOT = 64
+RUNS = -1  # stands for a range where a block writes its kept runs
 
 
 def _dense(keys: np.ndarray) -> tuple[np.ndarray, int]:
@@ -159,6 +160,13 @@ class Regions:
         keep = level > 0
         self.anchor, self.first, self.end, self.hot = self.anchor[keep], self.first[keep], self.end[keep], level[keep] > 1
 
+    @classmethod
+    def settled(cls, buf: np.ndarray, size: int, anchor: np.ndarray, first: np.ndarray, end: np.ndarray, hot: np.ndarray) -> Regions:
+        """Regions whose kept runs are known."""
+        out = cls.__new__(cls)
+        out.buf, out.size, out.anchor, out.first, out.end, out.hot = buf, size, anchor, first.astype(np.int64), end.astype(np.int64), hot.astype(bool)
+        return out
+
     def hot_starts(self) -> np.ndarray:
         return expand_runs(self.first[self.hot], self.end[self.hot])
 
@@ -186,6 +194,25 @@ class Regions:
         return tuple(np.concatenate(x) for x in zip(*parts, strict=True))
 
 
+def pack_runs(regions: list[Regions]) -> bytes:
+    """Kept runs of the pieces of a block: their numbers, then anchors, starts, ends and hot marks."""
+    n = np.array([len(regions), *(len(r.anchor) for r in regions)], np.uint32)
+    columns = [np.concatenate([getattr(r, name) for r in regions] or [np.zeros(0)]).astype(kind).tobytes() for name, kind in (("anchor", U64), ("first", np.uint32), ("end", np.uint32), ("hot", np.uint8))]
+    return squeeze(n.tobytes() + b"".join(columns))
+
+
+def unpack_runs(told: bytes) -> list[tuple[np.ndarray, ...]]:
+    """(anchor, first, end, hot) of each piece."""
+    raw = expand(told).tobytes()
+    n_pieces = int.from_bytes(raw[:4], "little")
+    n = np.frombuffer(raw, np.uint32, n_pieces, 4)
+    total, at, columns = int(n.sum()), 4 + 4 * n_pieces, []
+    for kind in (np.dtype(U64), np.dtype(np.uint32), np.dtype(np.uint32), np.dtype(np.uint8)):
+        columns.append(np.split(np.frombuffer(raw, kind, total, at), np.cumsum(n)[:-1]))
+        at += total * kind.itemsize
+    return list(zip(*columns, strict=True)) if n_pieces else []
+
+
 def grade_anchors(rows: list[dict]) -> list[bytes]:
     """0: occurs once, 1: again, 2: HOT times or more."""
     keys = [unpack40(r["keys"]) for r in rows]
@@ -229,17 +256,23 @@ def remove_repeats(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id",
         return ps
 
     def strings(block: Block, got: dict[str, list[bytes]]) -> Iterator[tuple]:
-        keys, n = np.unique(joined([r.hot_strings() for _, _, r in settled(block, got)]), return_counts=True)
+        ps = settled(block, got)
+        yield RUNS, block.number, pack_runs([r for _, _, r in ps]), b""
+        keys, n = np.unique(joined([r.hot_strings() for _, _, r in ps]), return_counts=True)
         for r, a, b in split_ranges(keys, narrow):
             yield r, block.number, pack40(keys[a:b]), bits(n[a:b] > 1)
 
-    asked = rejoin(blocks.df, {"graded": graded.df}, strings, ASK_SCHEMA)
-    hot = Stage(spark, reduce_ranges(asked, answer_repeated), "sfx-hot", arrow_rows=16)
-    del asked
+    # what a block keeps is written here, so that the next passes need not hash its bytes again
+    asked = Stage(spark, rejoin(blocks.df, {"graded": graded.df}, strings, ASK_SCHEMA), "sfx-strings", arrow_rows=16)
+    graded.drop()
+    release(spark)
+    kept = asked.df.where(F.col("rng") == RUNS).select("block", "rng", F.col("keys").alias("told"))
+    hot = Stage(spark, reduce_ranges(asked.df.where(F.col("rng") != RUNS), answer_repeated), "sfx-hot", arrow_rows=16)
     release(spark)
 
     def regions(block: Block, got: dict[str, list[bytes]]) -> tuple[list, list]:
-        ps = settled(block, got)
+        runs = unpack_runs(got["kept"][0])
+        ps = [(i, j, Regions.settled(buf, size, *x)) for (i, j, buf, _), x in zip(block.pieces(PIECE), runs, strict=True)]
         keys = np.unique(joined([r.hot_strings() for _, _, r in ps]))
         again = unbits(got["hot"], len(keys))
         return ps, [r.runs(keys, again) for _, _, r in ps]
@@ -308,9 +341,9 @@ def remove_repeats(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id",
         cut = np.concatenate(([0], np.cumsum(n_starts)))
         return [squeeze(np.concatenate([flag[cut[k] : cut[k + 1]] for k in own]).tobytes()) for own in asked]
 
-    asked = rejoin(blocks.df, {"graded": graded.df, "hot": hot.df}, dealt, ASK_SCHEMA)
-    verdict = Stage(spark, reduce_ranges(asked, judge), "sfx-verdict", arrow_rows=16)
-    del asked
+    regional = rejoin(blocks.df, {"kept": kept, "hot": hot.df}, dealt, ASK_SCHEMA)
+    verdict = Stage(spark, reduce_ranges(regional, judge), "sfx-verdict", arrow_rows=16)
+    del regional
     release(spark)
 
     def removed(block: Block, got: dict[str, list[bytes]]) -> Iterator[tuple]:
@@ -337,11 +370,11 @@ def remove_repeats(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id",
                 kept = r.buf[a:b][~g] if n else r.buf[a:b]
                 yield int(block.ids[i + d]), int(b - a), n, spans, hashlib.sha256(kept.tobytes()).hexdigest()
 
-    final = rejoin(blocks.df, {"graded": graded.df, "hot": hot.df, "verdict": verdict.df}, removed, OUT)
+    final = rejoin(blocks.df, {"kept": kept, "hot": hot.df, "verdict": verdict.df}, removed, OUT)
     out = final.select(F.when(F.col("id") != low_id, F.col("id")).cast(kind).alias(id_col), "n_bytes", "n_removed", "n_spans", "kept_sha256")
     result = Stage(spark, out, "sfx-result", arrow_rows=16)
     del final, out
-    for s in (blocks, graded, hot, verdict):
+    for s in (blocks, asked, hot, verdict):
         s.drop()
     release(spark)
     return result.df
