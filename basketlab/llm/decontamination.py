@@ -97,20 +97,23 @@ def _shards(spark: SparkSession, benchmark: DataFrame, shard_bytes: int) -> list
 
 
 def find_hits(raw: list[bytes], shards: list, only: ahocorasick.Automaton | None, size: int) -> list[tuple[int, np.ndarray | None, set[str]]]:
-    """Words, hit words and occurring items of each text."""
-    words = [normal(x) for x in raw]
+    """Words, hit words and occurring items of each text.
+
+    A text is held as one line with a space on either side of each word, not as a list of its words.
+    """
+    lines = [b" ".join([b"", *normal(x), b""]).decode("latin-1") for x in raw]
     hits: dict[int, tuple[np.ndarray, set[str]]] = {}
     for s in range(len(shards)):
         a = only if len(shards) == 1 else automaton(shards[s].value, size)
         if a is None:
             continue
-        for d, ws in enumerate(words):
-            if ws:
-                hit, items = hits.get(d) or (np.zeros(len(ws), bool), set())
-                scan(a, " " + b" ".join(ws).decode("latin-1") + " ", hit, items, [])
+        for d, line in enumerate(lines):
+            if len(line) > 1:
+                hit, items = hits.get(d) or (np.zeros(line.count(" ") - 1, bool), set())
+                scan(a, line, hit, items, [])
                 if items:
                     hits[d] = (hit, items)
-    return [(len(ws), *hits.get(d, (None, set()))) for d, ws in enumerate(words)]
+    return [(line.count(" ") - 1, *hits.get(d, (None, set()))) for d, line in enumerate(lines)]
 
 
 def tainted(n_words: int, n_hit: int) -> bool:
@@ -126,7 +129,8 @@ def keep_clean(spark: SparkSession, docs: DataFrame, benchmark: DataFrame, id_co
         only = automaton(shards[0].value, size) if len(shards) == 1 else None
 
         def holds(_: pa.Array, texts: pa.Array) -> np.ndarray:
-            raw = [(t or "").encode() for t in texts.to_pylist()]
+            buf, offs = binary_parts(texts.cast(pa.string()))
+            raw = [buf[a:b].tobytes() for a, b in zip(offs[:-1], offs[1:], strict=True)]
             return np.array([not tainted(n, 0 if hit is None else int(hit.sum())) for n, hit, _ in find_hits(raw, shards, only, size)], bool)
 
         return holds
