@@ -6,7 +6,8 @@ occur at least `least` times; each step to a shorter n-gram multiplies by `ALPHA
 is the token's own share of all tokens. A document's score is the sum of the natural logarithms.
 
 The count tables live in ranges of the n-gram hash. Blocks of documents explode their n-grams, add them up
-within the block, and join the tables range by range; the counts that come back are summed per document.
+within the block, and join the tables range by range; the counts that come back are summed per document. An n-gram is
+named by its whole 64-bit hash, so two n-grams share a count only where all 64 bits agree.
 
 Defined cases: null and empty texts have no words and a score of 0; a null id is counted and scored;
 repeated rows each count and each give a row; an empty table gives no rows; columns beyond id and text are
@@ -21,7 +22,7 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from basketlab.llm.exchange import Block, ask, expand, make_blocks, n_ranges, pack40, reduce_ranges, rejoin, split_ranges, squeeze, unpack40
+from basketlab.llm.exchange import Block, ask, make_blocks, n_ranges, pack64, planes, reduce_ranges, rejoin, split_ranges, unpack64, unplanes
 from basketlab.llm.textkit import U64, Words, mix, window_ok, windows
 from basketlab.runtime import Stage, release, ship
 
@@ -63,14 +64,14 @@ def backoff_scores(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id",
         parts, keys, n = block_grams(block, order)
         words = sum(p[3] for p in parts)
         for r, a, b in split_ranges(keys, ranges):
-            yield r, pack40(keys[a:b]), squeeze(n[a:b].astype(np.uint32))
+            yield r, pack64(keys[a:b]), planes(n[a:b].astype(np.uint32))
 
     def tell(rows: list[dict]) -> list[bytes]:
-        keys = [unpack40(r["keys"]) for r in rows]
-        n = np.concatenate([expand(r["extra"], np.uint32) for r in rows])
+        keys = [unpack64(r["keys"]) for r in rows]
+        n = np.concatenate([unplanes(r["extra"], np.uint32) for r in rows])
         _, inverse = np.unique(np.concatenate(keys), return_inverse=True)
         total = np.bincount(inverse, n)[inverse].astype(np.uint64)
-        return [squeeze(x) for x in np.split(total, np.cumsum([len(k) for k in keys])[:-1])]
+        return [planes(x) for x in np.split(total, np.cumsum([len(k) for k in keys])[:-1])]
 
     counts = Stage(spark, reduce_ranges(ask(blocks.df, asks), tell), "lm-counts", arrow_rows=16)
     release(spark)
@@ -78,7 +79,7 @@ def backoff_scores(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id",
 
     def score(block: Block, got: dict[str, list[bytes]]) -> Iterator[tuple]:
         parts, keys, _ = block_grams(block, order)
-        count = np.concatenate([expand(b, np.uint64) for b in got["counts"]] or [np.zeros(0, np.uint64)]).astype(np.float64)
+        count = np.concatenate([unplanes(b, np.uint64) for b in got["counts"]] or [np.zeros(0, np.uint64)]).astype(np.float64)
         for i, j, at, n, gram in parts:
             found = [(count[np.searchsorted(keys, h)], end) for h, end in gram]
             one = found[0][0]

@@ -3,8 +3,8 @@
 Many corpus operators ask, for each hashed string of a document, something about its occurrences in all
 documents. Rows of one string each are slow and large, so documents travel as blocks: a row holds the ids
 and the compressed texts of some megabytes. For each range of the hash space a block sends one row with
-the distinct hashes it holds there (5 bytes each: the range supplies the leading bits); a reducer sees a
-whole range and answers each block in the order it asked; the answers meet their block again by its number.
+the distinct hashes it holds there (5 bytes each, the range supplies the leading bits, where a clash only
+adds work or candidates; whole hashes where counts are summed); a reducer sees a whole range and answers each block in the order it asked; the answers meet their block again by its number.
 
 Skew: a string that fills a third of the corpus is one entry per block. A range holds about RANGE_KEYS
 entries however large the corpus is, since the number of ranges follows the number of bytes.
@@ -50,6 +50,30 @@ def unpack40(b: bytes) -> np.ndarray:
     return out.view("<u8").ravel()
 
 
+def planes(a: np.ndarray) -> bytes:
+    """Byte planes: first bytes together, then second ones, so that the zeros of small numbers cost nothing."""
+    return squeeze(np.ascontiguousarray(a.view(np.uint8).reshape(len(a), a.itemsize).T))
+
+
+def unplanes(b: bytes, dtype: type) -> np.ndarray:
+    size = np.dtype(dtype).itemsize
+    return np.ascontiguousarray(expand(b).reshape(size, -1).T).view(dtype).ravel()
+
+
+def pack64(ascending: np.ndarray) -> bytes:
+    """Whole hashes as steps from one to the next: five bytes of a step as they are, the nearly empty rest as planes."""
+    raw = np.diff(ascending, prepend=U64(0)).astype("<u8").view(np.uint8).reshape(-1, 8)
+    return len(raw).to_bytes(4, "little") + raw[:, :5].tobytes() + squeeze(np.ascontiguousarray(raw[:, 5:].T))
+
+
+def unpack64(b: bytes) -> np.ndarray:
+    n = int.from_bytes(b[:4], "little")
+    raw = np.zeros((n, 8), np.uint8)
+    raw[:, :5] = np.frombuffer(b, np.uint8, 5 * n, 4).reshape(n, 5)
+    raw[:, 5:] = expand(b[4 + 5 * n :]).reshape(3, n).T
+    return np.cumsum(raw.view("<u8").ravel(), dtype=U64)
+
+
 def _make_blocks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     from pyspark import TaskContext
 

@@ -8,7 +8,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from basketlab.llm import backoff_lm, bpe, chat, decontamination, jaccard_join, line_templates, quality, seed_extend, suffix_dedup, warc
+from basketlab.llm import backoff_lm, bpe, chat, decontamination, exchange, jaccard_join, line_templates, quality, seed_extend, suffix_dedup, warc
 
 R = random.Random(3)
 VOCAB = ["alpha", "beta", "gamma", "delta", "Épsilon", "zeta", "eta", "x1"]
@@ -218,6 +218,22 @@ def test_backoff_scores(spark, docs):
     assert [g[:2] for g in got] == [w[:2] for w in want] and all(abs(g[2] - w[2]) < 1e-3 for g, w in zip(got, want, strict=True))
 
 
+def test_words_that_share_40_bits_keep_their_counts(spark):
+    # the hashes of each pair agree in the low 40 bits and in the range of the smallest tables
+    for a, b in (("dysyka", "irnxhc"), ("kelytb", "jvhqmc")):
+        d = spark.createDataFrame([(1, f"{a} same same"), (2, b)], "doc_id long, text string")
+        got = {r.doc_id: r.log_score for r in backoff_lm.backoff_scores(spark, d).collect()}
+        assert got[2] == round(np.log(1 / 4), 6)
+
+
+def test_whole_hashes_travel(spark):
+    r = np.random.default_rng(1)
+    for h in (np.zeros(0, np.uint64), np.array([0, 1, 2**64 - 1], np.uint64), np.sort(r.integers(0, 2**64, 5000, np.uint64))):
+        assert exchange.unpack64(exchange.pack64(h)).tolist() == h.tolist()
+    n = np.array([1, 2, 300, 2**31], np.uint32)
+    assert exchange.unplanes(exchange.planes(n), np.uint32).tolist() == n.tolist()
+
+
 def test_empty_tables(spark, docs):
     none = docs.where("doc_id = -1")
     labels = spark.createDataFrame([], "doc_id long, quality int, toxic int")
