@@ -11,8 +11,8 @@ from pyspark.sql import functions as F
 from basketlab.counting import PassLedger, count_pass, key
 from basketlab.lattice import Itemset, next_candidates
 from basketlab.local_miner import Sample, mine_sample
-from basketlab.mining import MiningResult
-from basketlab.params import CandidateCap, MiningSpec, need
+from basketlab.mining import MiningResult, complete_after_miss
+from basketlab.params import MiningSpec, need
 from basketlab.runtime import ship
 
 PART_ROWS = 50_000
@@ -28,8 +28,6 @@ def levelwise(baskets: DataFrame, spec: MiningSpec) -> MiningResult:
     table.unpersist()
     level = set(found)
     while level and (fresh := next_candidates(level)):
-        if len(fresh) > spec.candidate_cap:
-            raise CandidateCap(f"{len(fresh)} candidates exceed the cap of {spec.candidate_cap}")
         _, got, table = count_pass(baskets, fresh, ledger)
         table.unpersist()
         considered += len(fresh)
@@ -39,7 +37,10 @@ def levelwise(baskets: DataFrame, spec: MiningSpec) -> MiningResult:
 
 
 def local_candidates(baskets: DataFrame, spec: MiningSpec, parts: int | None = None) -> DataFrame:
-    """Sets of two or more items frequent in at least one part of at most PART_ROWS baskets: whatever is frequent at all is frequent in some part."""
+    """Sets of two or more items frequent in at least one part of at most PART_ROWS baskets: whatever is frequent at all is frequent in some part.
+
+    A row with the empty name says that a part stopped at the cap, so that larger sets may be lacking.
+    """
     ship(baskets.sparkSession)
     rows = baskets.select("items") if parts is None else baskets.repartition(parts, "basket_id").select("items")
     min_fr, cap = spec.min_fr, spec.candidate_cap
@@ -49,8 +50,8 @@ def local_candidates(baskets: DataFrame, spec: MiningSpec, parts: int | None = N
         held: list[tuple[list[str], int]] = []
 
         def mined() -> pa.RecordBatch:
-            found = mine_sample(Sample(held), need(len(held), min_fr), cap).inside
-            return pa.RecordBatch.from_arrays([pa.array([key(s) for s in found if len(s) > 1], pa.string())], schema=schema)
+            found = mine_sample(Sample(held), need(len(held), min_fr), cap, stop=True)
+            return pa.RecordBatch.from_arrays([pa.array([key(s) for s in found.inside if len(s) > 1] + [""] * found.cut, pa.string())], schema=schema)
 
         for b in batches:
             for items in b.column(0).to_pylist():
@@ -65,17 +66,22 @@ def local_candidates(baskets: DataFrame, spec: MiningSpec, parts: int | None = N
 
 
 def two_scan(baskets: DataFrame, spec: MiningSpec, parts: int | None = None) -> MiningResult:
-    """Scan 1: sets frequent in some part; scan 2: their exact counts. One scan when nothing is frequent anywhere."""
+    """Scan 1: sets frequent in some part; scan 2: their exact counts; further scans for what the cap kept out. One scan when nothing is frequent anywhere."""
     ledger = PassLedger()
     ledger.passes += 1
     candidates = set()
+    cut = False
     for r in local_candidates(baskets, spec, parts).toLocalIterator():
-        candidates.add(tuple(r[0].split("|")))
-        if len(candidates) > spec.candidate_cap:
-            raise CandidateCap(f"the parts' candidates exceed the cap of {spec.candidate_cap}")
+        if r[0] == "" or len(candidates) >= spec.candidate_cap:
+            cut = True
+        else:
+            candidates.add(tuple(r[0].split("|")))
     n, got, table = count_pass(baskets, candidates, ledger)
     enough = need(n, spec.min_fr) if n else 1
     found = {s: c for s, c in got.items() if c >= enough}
     found |= {(r[0],): r[1] for r in table.where((F.instr("itemset", "|") == 0) & (F.col("itemset") != "") & (F.col("n_support") >= enough)).toLocalIterator()}
     table.unpersist()
-    return MiningResult(baskets.sparkSession, n, found, "two_scan", spec, ledger, [], None, len(candidates))
+    out = MiningResult(baskets.sparkSession, n, found, "two_scan", spec, ledger, [], None, len(candidates))
+    if cut:
+        complete_after_miss(baskets, out, {s for s, c in got.items() if c < enough})
+    return out

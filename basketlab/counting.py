@@ -11,7 +11,6 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from basketlab.lattice import Itemset
-from basketlab.params import CandidateCap
 from basketlab.runtime import ship
 
 MOST_BROADCAST = 2_000_000
@@ -123,11 +122,18 @@ STRATEGIES = {"trie": _trie, "join": _join, "loop": _loop, "conditional": _condi
 def count_pass(baskets: DataFrame, candidates: Collection[Itemset], ledger: PassLedger, strategy: str = "trie") -> tuple[int, dict[Itemset, int], DataFrame]:
     """(rows, support of every candidate, counts table of all singletons and candidates) from one scan.
 
+    Candidates beyond MOST_BROADCAST take further scans; the table is that of the first.
+
     The trie strategy counts singletons, candidates and rows in the same scan; the counts of single items stay distributed.
     """
     many = sorted({c for c in candidates if len(c) > 1})
     if len(many) > MOST_BROADCAST:
-        raise CandidateCap(f"{len(many)} candidates exceed what may be broadcast ({MOST_BROADCAST})")
+        n, got, counts = count_pass(baskets, {*many[:MOST_BROADCAST], *(c for c in candidates if len(c) == 1)}, ledger, strategy)
+        for a in range(MOST_BROADCAST, len(many), MOST_BROADCAST):
+            _, more, table = count_pass(baskets, many[a : a + MOST_BROADCAST], ledger, strategy)
+            table.unpersist()
+            got |= more
+        return n, got, counts
     ledger.passes += 1
     ledger.counted.append(len(candidates))
     if strategy == "trie":

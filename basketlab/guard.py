@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import heapq
 from collections import Counter
+from collections.abc import Iterator
 
 from basketlab.lattice import Itemset, next_candidates
 from basketlab.local_miner import Sample, SampleLattice
@@ -11,16 +12,19 @@ from basketlab.params import CandidateCap, MiningSpec, SampleTooSmall, need
 from basketlab.stats import MissBound, low_count_binomial, miss_probability
 
 
-def _check_cap(n: int, spec: MiningSpec) -> None:
-    if n > spec.candidate_cap:
+def _over_cap(n: int, spec: MiningSpec, stop: bool) -> bool:
+    """Whether n sets of two or more items are too many to hold; raises unless the caller can stop there."""
+    if n > spec.candidate_cap and not stop:
         raise CandidateCap(f"{n} sets exceed the cap of {spec.candidate_cap}: draw a larger sample or allow a higher miss probability")
+    return n > spec.candidate_cap
 
 
-def greedy_cover(sample: Sample, spec: MiningSpec, universe_size: int | None = None) -> SampleLattice:
+def greedy_cover(sample: Sample, spec: MiningSpec, universe_size: int | None = None, stop: bool = False) -> SampleLattice:
     """Start from nothing; move the likeliest border sets inside until the bound on any miss is small enough.
 
     Sets of equal sample count are moved together: their miss probabilities are equal. Items of the
-    universe that the sample never saw stand on the border as one group with count 0.
+    universe that the sample never saw stand on the border as one group with count 0. With stop, the
+    lattice is cut at the cap instead of an error.
     """
     w, p_of = sample.size, lambda m: miss_probability(m, sample.size, float(spec.min_fr), spec.miss_rule)
     counts = {(i,): b.bit_count() for i, b in sample.bits.items()}
@@ -33,6 +37,7 @@ def greedy_cover(sample: Sample, spec: MiningSpec, universe_size: int | None = N
     heapq.heapify(heap)
     by_level: dict[int, set[Itemset]] = {}
     trace = []
+    cut = False
 
     def bound() -> float:
         b = MissBound()
@@ -42,7 +47,7 @@ def greedy_cover(sample: Sample, spec: MiningSpec, universe_size: int | None = N
         return b.value()
 
     now = bound()
-    while now > spec.max_miss:
+    while now > spec.max_miss and not cut:
         if not heap or -heap[0][0] == 0:
             raise SampleTooSmall(f"sets that {w} rows never show still carry a miss probability of {now:.3g} over {spec.max_miss}: draw more rows")
         m = -heap[0][0]
@@ -56,35 +61,37 @@ def greedy_cover(sample: Sample, spec: MiningSpec, universe_size: int | None = N
             by_level.setdefault(len(s), set()).add(s)
         for s in moved:
             for c in _raised(s, by_level):
+                if cut := _over_cap(len(counts) - len(sample.bits), spec, stop):
+                    break
                 if c not in counts:
                     n = counts[c] = sample.count(c)
                     border.add(c)
                     tally[n] += 1
                     heapq.heappush(heap, (-n, c))
-            _check_cap(len(counts), spec)
+            if cut:
+                break
         now = bound()
         trace.append({"count": m, "inside": len(inside), "bound": now})
     low = min((counts[s] for s in inside), default=w + 1)
-    return SampleLattice(w, counts, inside, border, low, now, trace)
+    return SampleLattice(w, counts, inside, border, low, now, trace, cut)
 
 
-def _raised(s: Itemset, by_level: dict[int, set[Itemset]]) -> list[Itemset]:
+def _raised(s: Itemset, by_level: dict[int, set[Itemset]]) -> Iterator[Itemset]:
     """Sets one larger than s, all of whose immediate subsets are inside."""
     level = by_level[len(s)]
-    out = []
     for (i,) in by_level.get(1, ()):
         if i not in s:
             c = tuple(sorted((*s, i)))
             if all(c[:j] + c[j + 1 :] in level for j in range(len(c))):
-                out.append(c)
-    return out
+                yield c
 
 
-def adaptive_levelwise(sample: Sample, spec: MiningSpec, universe_size: int | None = None) -> SampleLattice:
+def adaptive_levelwise(sample: Sample, spec: MiningSpec, universe_size: int | None = None, stop: bool = False) -> SampleLattice:
     """Level-wise on the sample; a set that falls short either uses up some of the allowed miss probability
     or, where it would use too much of what is left, pulls the threshold down to its own count.
 
     Within a level, sets come by falling count, then by items; equal counts that are seen once share one probability.
+    With stop, the lattice is cut at the cap instead of an error.
     """
     w = sample.size
     low = low_count_binomial(w, float(spec.min_fr), spec.max_miss) if spec.warm_start else need(w, spec.min_fr)
@@ -96,6 +103,7 @@ def adaptive_levelwise(sample: Sample, spec: MiningSpec, universe_size: int | No
     trace = []
     level = {(i,): b.bit_count() for i, b in sample.bits.items()}
     k = 1
+    cut = False
 
     def offer(m: int) -> bool:
         """Whether a set with m draws is let inside."""
@@ -127,8 +135,10 @@ def adaptive_levelwise(sample: Sample, spec: MiningSpec, universe_size: int | No
         trace.append({"k": k, "candidates": len(level), "kept": len(kept), "low_count": low, "bound": spent})
         if spec.max_k is not None and k >= spec.max_k:
             break
-        fresh = next_candidates(kept)
-        _check_cap(len(counts) + len(fresh), spec)
+        held = len(counts) - len(sample.bits)
+        fresh = next_candidates(kept, most=spec.candidate_cap - held)
+        if cut := _over_cap(held + len(fresh), spec, stop):
+            break
         level = {c: sample.count(c) for c in fresh}
         k += 1
-    return SampleLattice(w, counts, inside, border, low, spent, trace)
+    return SampleLattice(w, counts, inside, border, low, spent, trace, cut)

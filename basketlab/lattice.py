@@ -21,8 +21,8 @@ def maximal(sets: Collection[Itemset]) -> set[Itemset]:
     return {s for s in sets if s not in below}
 
 
-def next_candidates(level: Collection[Itemset], forbidden: Collection[Itemset] = ()) -> set[Itemset]:
-    """Sets one larger, all of whose immediate subsets are in level."""
+def next_candidates(level: Collection[Itemset], forbidden: Collection[Itemset] = (), most: int | None = None) -> set[Itemset]:
+    """Sets one larger, all of whose immediate subsets are in level; with most, the search ends once there are more."""
     level = set(level)
     by_head: dict[Itemset, list[str]] = defaultdict(list)
     for s in level:
@@ -35,6 +35,8 @@ def next_candidates(level: Collection[Itemset], forbidden: Collection[Itemset] =
                 c = (*head, a, b)
                 if c not in forbidden and all(c[:j] + c[j + 1 :] in level for j in range(len(c) - 2)):
                     out.add(c)
+                    if most is not None and len(out) > most:
+                        return out
     return out
 
 

@@ -48,10 +48,14 @@ class SampleLattice:
     low_count: int = 0
     bound: float = 0.0
     trace: list[dict] = field(default_factory=list)
+    cut: bool = False  # stopped at the cap: larger sets were not looked at, and must be counted level by level
 
 
-def mine_sample(sample: Sample, low_count: int, cap: int = 200_000, max_k: int | None = None, watch: Callable[[Itemset, int], None] | None = None) -> SampleLattice:
-    """All sets with at least low_count draws, and every candidate that fell short."""
+def mine_sample(sample: Sample, low_count: int, cap: int = 200_000, max_k: int | None = None, watch: Callable[[Itemset, int], None] | None = None, stop: bool = False) -> SampleLattice:
+    """All sets with at least low_count draws, and every candidate that fell short.
+
+    The cap holds for sets of two or more items. Beyond it the run raises or, with stop, gives the sizes it finished and says so.
+    """
     low_count = max(1, low_count)
     out = SampleLattice(sample.size, {}, set(), set(), low_count)
     masks: dict[Itemset, int] = {}
@@ -67,9 +71,13 @@ def mine_sample(sample: Sample, low_count: int, cap: int = 200_000, max_k: int |
         out.trace.append({"k": k, "kept": len(level)})
         if max_k is not None and k >= max_k:
             break
-        fresh = next_candidates(level)
-        if len(out.counts) + len(fresh) > cap:
-            raise CandidateCap(f"{len(out.counts) + len(fresh)} candidates at size {k + 1} exceed the cap of {cap}: raise the thresholds, the sample size or the cap")
+        room = cap - (len(out.counts) - len(sample.bits))
+        fresh = next_candidates(level, most=room)
+        if len(fresh) > room:
+            if not stop:
+                raise CandidateCap(f"the candidates at size {k + 1} exceed the cap of {cap}: raise the thresholds, the sample size or the cap")
+            out.cut = True
+            break
         upper: dict[Itemset, int] = {}
         level = set()
         for s in fresh:

@@ -87,8 +87,10 @@ def _verify(baskets: DataFrame, lattice: SampleLattice, spec: MiningSpec, ledger
             frequent[(r[0],)] = r[1]
     table.unpersist()
     out = MiningResult(baskets.sparkSession, n, frequent, method, spec, ledger, sorted(s for s in frequent if s not in lattice.inside), lattice, len(got))
-    if out.misses and spec.second_pass:
+    if lattice.cut or (out.misses and spec.second_pass):
         complete_after_miss(baskets, out, {s for s, c in got.items() if c < enough}, strategy)
+    if lattice.cut and spec.max_k is not None:
+        out.frequent = {s: c for s, c in out.frequent.items() if len(s) <= spec.max_k}
     return out
 
 
@@ -114,19 +116,19 @@ def sample_verify(baskets: DataFrame, spec: MiningSpec, strategy: str = "trie")
     """Mine a sample at a lowered threshold, then verify what it found and its border."""
     ledger = PassLedger()
     sample = take_sample(baskets, spec, ledger)
-    lattice = mine_sample(sample, low_count(sample, spec), spec.candidate_cap, spec.max_k)
+    lattice = mine_sample(sample, low_count(sample, spec), spec.candidate_cap, spec.max_k, stop=True)
     lattice.bound = _bound(lattice, spec)
     return _verify(baskets, lattice, spec, ledger, "sample_verify", strategy)
 
 
 def greedy_verify(baskets: DataFrame, spec: MiningSpec) -> MiningResult:
     ledger = PassLedger()
-    return _verify(baskets, greedy_cover(take_sample(baskets, spec, ledger), spec), spec, ledger, "greedy_verify")
+    return _verify(baskets, greedy_cover(take_sample(baskets, spec, ledger), spec, stop=True), spec, ledger, "greedy_verify")
 
 
 def adaptive_verify(baskets: DataFrame, spec: MiningSpec) -> MiningResult:
     ledger = PassLedger()
-    return _verify(baskets, adaptive_levelwise(take_sample(baskets, spec, ledger), spec), spec, ledger, "adaptive_verify")
+    return _verify(baskets, adaptive_levelwise(take_sample(baskets, spec, ledger), spec, stop=True), spec, ledger, "adaptive_verify")
 
 
 def sample_only(baskets: DataFrame, spec: MiningSpec) -> MiningResult:

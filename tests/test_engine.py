@@ -4,8 +4,9 @@ import random
 
 import pytest
 
-from basketlab import baselines, mining
+from basketlab import baselines, counting, mining
 from basketlab.counting import STRATEGIES, PassLedger, count_pass
+from basketlab.local_miner import Sample, mine_sample
 from basketlab.oracles import brute_force
 from basketlab.params import MiningSpec, SampleSpec, need
 from basketlab.rules import generate
@@ -34,6 +35,18 @@ def test_forced_misses_are_repaired(baskets):
     assert r.misses and r.ledger.passes == 2 and r.frequent == brute_force(ROWS, need(len(ROWS), "0.24"))
 
 
+@pytest.mark.parametrize("f", [baselines.levelwise, baselines.two_scan, mining.sample_verify, mining.greedy_verify, mining.adaptive_verify])
+def test_the_cap_costs_passes_not_sets(baskets, f, monkeypatch):
+    monkeypatch.setattr(counting, "MOST_BROADCAST", 25)
+    r = f(baskets, MiningSpec("0.1", candidate_cap=10, sample=SampleSpec(size=0.6)))
+    assert r.frequent == brute_force(ROWS, need(len(ROWS), "0.1")) and r.ledger.passes > 2
+
+
+def test_vocabulary_is_not_capped():
+    sample = Sample(([str(i), "a", "b"], 1) for i in range(300))
+    assert ("a", "b") in mine_sample(sample, 150, cap=10).inside
+
+
 def test_rest_equals_all(baskets):
     rest = mining.sample_verify(baskets, MiningSpec("0.1", scope="rest", sample=SampleSpec(size=0.4)))
     assert rest.frequent == brute_force(ROWS, need(len(ROWS), "0.1"))
