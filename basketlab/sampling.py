@@ -60,7 +60,7 @@ def draw(baskets: DataFrame, spec: SampleSpec, n: int | None = None) -> DataFram
         # draw j takes the basket whose place in md5 order is hash(j) mod n; places come from a range-partitioned count
         spark = baskets.sparkSession
         draws = spark.range(rows).select(F.pmod(bucket(seed, F.col("id").cast("string")), F.lit(n)).alias("place")).groupBy("place").agg(F.count("*").cast("int").alias("mult"))
-        return _placed(baskets, seed).join(draws, "place").select("basket_id", "items", "mult")
+        return placed(baskets, seed).join(draws, "place").select("basket_id", "items", "mult")
     if kind == "stratified":
         parts = [(F.col("stratum") == k) & drawn("basket_id", f, seed) for k, f in (spec.strata or {}).items()]
         keep = F.lit(False)
@@ -68,12 +68,12 @@ def draw(baskets: DataFrame, spec: SampleSpec, n: int | None = None) -> DataFram
             keep = keep | p
         return baskets.where(keep).select("basket_id", "items", one)
     if kind == "block":
-        blocks = _placed(baskets, seed, by="basket_id").withColumn("block", F.floor(F.col("place") / spec.block_rows))
+        blocks = placed(baskets, seed, by="basket_id").withColumn("block", F.floor(F.col("place") / spec.block_rows))
         return blocks.where(bucket(seed, F.col("block").cast("string")) < int(share * FULL)).select("basket_id", "items", one)
     raise ValueError(f"no such kind of sample: {kind}")
 
 
-def _placed(baskets: DataFrame, seed: int, by: str = "md5") -> DataFrame:
+def placed(baskets: DataFrame, seed: int, by: str = "md5") -> DataFrame:
     """A dense place 0..n-1 for each basket without a single-task sort: order inside hash ranges, plus the counts of earlier ranges."""
     from pyspark.sql import Window as W
 

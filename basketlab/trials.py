@@ -16,46 +16,59 @@ from basketlab.guard import adaptive_levelwise
 from basketlab.local_miner import Sample, mine_sample
 from basketlab.params import MiningSpec, SampleSpec, need
 from basketlab.runtime import ship
+from basketlab.sampling import placed
 from basketlab.stats import low_count_binomial, low_fr_binomial, low_fr_chernoff, low_fr_normal, sample_size
 
 TRIALS = "w long, min_fr double, trial int, low_count long, misses long, considered long, least_frequent_count long, bound double"
 
 
-def rows_for_trials(baskets: DataFrame, most: int = 1_000_000) -> list[tuple[list[str], int]]:
-    """The baskets as a bounded broadcast; larger data are represented by a bottom-k sample of `most` rows, as the trials draw with replacement."""
-    n = baskets.count()
-    if n > most:
-        baskets = mining.draw(baskets, SampleSpec("bottom_k", most), n).select("basket_id", "items")
-    return [tuple(r[0]) for r in baskets.select("items").toLocalIterator()]
+def drawn_rows(baskets: DataFrame, n: int, tasks: Sequence[tuple[int, int]], seeds: Sequence[int]) -> DataFrame:
+    """(w, trial, items, times) of every trial: w draws with replacement from all n baskets, joined by a basket's place.
 
-
-def run(baskets: DataFrame, exact: dict, min_fr: str, sizes: Sequence[int], trials: int = 20, delta: float = 0.001, guard: MiningSpec | None = None, seed: int = 1) -> DataFrame:
-    """One row per trial: draw w rows with replacement, mine at the lowered threshold, compare with the exact answer.
-
-    Trials are tasks of one job; each task holds one sample.
+    A trial that draws nothing has one row without items.
     """
     spark = baskets.sparkSession
     ship(spark)
-    sent = spark.sparkContext.broadcast((rows_for_trials(baskets), list(exact)))
-    grid = spark.createDataFrame([(int(w), t) for w in sizes for t in range(trials)], "w long, trial int").repartition(min(len(sizes) * trials, 200), "w", "trial")
+    grid = spark.createDataFrame([(int(w), int(t)) for w, t in tasks], "w long, trial int").repartition(min(len(tasks), 200), "w", "trial")
 
-    def one(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        rows, truth = sent.value
+    def places(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for f in frames:
-            out = []
             for w, t in f[["w", "trial"]].itertuples(index=False):
-                times = np.bincount(np.random.default_rng([seed, int(w), int(t)]).integers(0, len(rows), int(w)), minlength=len(rows))
-                sample = Sample((rows[i], int(times[i])) for i in np.flatnonzero(times))
-                if guard is not None:
-                    x = adaptive_levelwise(sample, guard)
-                else:
-                    x = mine_sample(sample, max(1, low_count_binomial(int(w), float(min_fr), delta)))
-                counts = [x.counts.get(s, sample.count(s)) for s in truth]
-                missed = sum(s not in x.inside for s in truth if s in x.counts or len(s) == 1)
-                out.append((w, float(min_fr), t, x.low_count, missed, len(x.counts), min(counts, default=0), x.bound))
-            yield pd.DataFrame(out, columns=[c.split()[0] for c in TRIALS.split(", ")])
+                size = int(w) if n else 0
+                at, times = np.unique(np.random.default_rng([*seeds, size, int(t)]).integers(0, max(n, 1), size), return_counts=True)
+                yield pd.DataFrame({"w": w, "trial": t, "place": at if size else [-1], "times": times if size else [0]})
+
+    drawn = grid.mapInPandas(places, "w long, trial int, place long, times long")
+    return drawn.join(placed(baskets, 1).select("place", "items"), "place", "left").select("w", "trial", "items", "times")
+
+
+def _sample(rows: pd.DataFrame) -> Sample:
+    held = rows[rows["times"] > 0]
+    return Sample((items, int(m)) for items, m in zip(held["items"], held["times"], strict=True))
+
 
-    return grid.mapInPandas(one, TRIALS)
+def run(baskets: DataFrame, exact: dict, min_fr: str, sizes: Sequence[int], trials: int = 20, delta: float = 0.001, guard: MiningSpec | None = None, seed: int = 1) -> DataFrame:
+    """One row per trial: draw w rows with replacement, mine at the lowered threshold, compare with the exact answer.
+
+    A group holds one trial's sample; its rows come from all baskets by a shuffle.
+    """
+    sent = baskets.sparkSession.sparkContext.broadcast(list(exact))
+
+    def one(rows: pd.DataFrame) -> pd.DataFrame:
+        truth = sent.value
+        w, t = int(rows["w"].iloc[0]), int(rows["trial"].iloc[0])
+        sample = _sample(rows)
+        if guard is not None:
+            x = adaptive_levelwise(sample, guard)
+        else:
+            x = mine_sample(sample, max(1, low_count_binomial(w, float(min_fr), delta)))
+        counts = [x.counts.get(s, sample.count(s)) for s in truth]
+        missed = sum(s not in x.inside for s in truth if s in x.counts or len(s) == 1)
+        out = [(w, float(min_fr), t, x.low_count, missed, len(x.counts), min(counts, default=0), x.bound)]
+        return pd.DataFrame(out, columns=[c.split()[0] for c in TRIALS.split(", ")])
+
+    tasks = [(w, t) for w in sizes for t in range(trials)]
+    return drawn_rows(baskets, baskets.count(), tasks, [seed]).groupBy("w", "trial").applyInPandas(one, TRIALS)
 
 
 def miss_trials(results: DataFrame) -> DataFrame:
@@ -120,11 +133,12 @@ def block_layout(spark: SparkSession) -> DataFrame:
 
 def sample_accuracy(baskets: DataFrame, exact: dict, n: int, w: int, trials: int = 20, eps: float = 0.01) -> DataFrame:
     """Quantiles of the frequency error over trials and sets, and the share beyond eps."""
-    rows = rows_for_trials(baskets)
-    err = []
-    for t in range(trials):
-        times = np.bincount(np.random.default_rng([5, t]).integers(0, len(rows), w), minlength=len(rows))
-        s = Sample((rows[i], int(times[i])) for i in np.flatnonzero(times))
-        err += [abs(c / n - s.count(x) / w) for x, c in exact.items()]
+    sent = baskets.sparkSession.sparkContext.broadcast(exact)
+
+    def one(rows: pd.DataFrame) -> pd.DataFrame:
+        s = _sample(rows)
+        return pd.DataFrame({"err": [abs(c / n - s.count(x) / w) for x, c in sent.value.items()]}, dtype="float64")
+
+    err = [r[0] for r in drawn_rows(baskets, baskets.count(), [(w, t) for t in range(trials)], [5]).groupBy("w", "trial").applyInPandas(one, "err double").toLocalIterator()]
     e = np.array(err)
     return baskets.sparkSession.createDataFrame([(w, eps, float(e.max()), float(np.quantile(e, 0.5)), float(np.quantile(e, 0.99)), float((e > eps).mean()))], "w long, eps double, max_error double, median_error double, p99_error double, share_beyond double")

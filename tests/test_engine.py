@@ -3,8 +3,9 @@
 import random
 
 import pytest
+from pyspark.sql import functions as F
 
-from basketlab import baselines, counting, mining
+from basketlab import baselines, counting, mining, trials
 from basketlab.counting import STRATEGIES, PassLedger, count_pass
 from basketlab.local_miner import Sample, mine_sample
 from basketlab.oracles import brute_force
@@ -86,6 +87,16 @@ def test_rules_and_sources(baskets, spark):
     assert s.count() == 200 and validate_baskets(s).count() == 0
 
 
+def test_trials_draw_from_all_baskets(spark):
+    n, most = 1_200_000, 1_000_000
+    b = spark.range(n).select(F.col("id").cast("string").alias("basket_id"), F.array(F.lit("x")).alias("items"))
+    low = draw(b, SampleSpec("bottom_k", most), n).select("basket_id", F.lit(True).alias("low"))
+    b = b.join(low, "basket_id", "left").select("basket_id", F.array(F.when(F.col("low"), "low").otherwise("rest")).alias("items")).persist()
+    got = trials.run(b, {("rest",): n - most}, "0.1", [3000], trials=3).collect()
+    b.unpersist()
+    assert len(got) == 3 and all(400 < r.least_frequent_count < 600 and r.misses == 0 for r in got)
+
+
 def test_entry_imports():
     import __spark_entry__ as e
 
