@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 from collections import defaultdict
-from collections.abc import Callable, Iterable, Sequence
+from collections.abc import Iterable, Sequence
 from dataclasses import dataclass, field
 
 from basketlab.lattice import Itemset, next_candidates
@@ -51,7 +51,7 @@ class SampleLattice:
     cut: bool = False  # stopped at the cap: larger sets were not looked at, and must be counted level by level
 
 
-def mine_sample(sample: Sample, low_count: int, cap: int = 200_000, max_k: int | None = None, watch: Callable[[Itemset, int], None] | None = None, stop: bool = False) -> SampleLattice:
+def mine_sample(sample: Sample, low_count: int, cap: int = 200_000, max_k: int | None = None, stop: bool = False) -> SampleLattice:
     """All sets with at least low_count draws, and every candidate that fell short.
 
     The cap holds for sets of two or more items. Beyond it the run raises or, with stop, gives the sizes it finished and says so.
