@@ -15,7 +15,8 @@ Plan
 4. In a cell, the T-occurrence search: inverted lists of all shingles, the short ones heap-merged, the
    long ones probed by bisection (DivideSkip). A set found linked to the first set of its cell needs no
    search of its own: each link has an end outside that class, and that end searches the whole cell.
-   A cell over the token bound is dealt to shards; its unlinked sets are then searched in every shard.
+   A cell over the token bound is dealt to shards; its unlinked sets are then searched in the shards that
+   hold a set they meet in a list, so a set travels at most once for each set that it meets.
 5. Components of the links found.
 """
 
@@ -23,12 +24,14 @@ from __future__ import annotations
 
 import heapq
 import math
+import uuid
 from bisect import bisect_left
 from collections import defaultdict
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -37,7 +40,7 @@ from basketlab.llm.exchange import Block, ask, expand, grouped, make_blocks, n_r
 from basketlab.llm.textkit import U64, Words, binary_parts, mix, slices, windows
 from basketlab.runtime import Stage, release, ship
 
-SHARD_TOKENS = 400_000
+SHARD_TOKENS = 50_000
 
 
 def shingle_sets(buf: np.ndarray, offs: np.ndarray, k: int) -> list[np.ndarray]:
@@ -141,8 +144,12 @@ def cell_links(ids: list[int], sets: list[np.ndarray], num: int, den: int) -> It
                 yield ids[i], ids[j]
 
 
-def jaccard_classes(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = 5, num: int = 80, den: int = 100) -> DataFrame:
-    """(id_col, n_shingles, component_id), one row per row of docs. See the module text for the cases."""
+def _row_classes(spark: SparkSession, docs: DataFrame, id_col: str, text_col: str, k: int, num: int, den: int, unite_ids: bool) -> tuple[Stage, Stage]:
+    """Staged (id, node, copy, n, class) of every row with an id, and staged (class, id, copy) of the first row of each class of several.
+
+    A node is a row: its block and its place in it. copy is Spark's hash of the text, so that (id, copy) finds the row again.
+    With unite_ids the rows of one id are one document.
+    """
     ship(spark)
     num, den = num // math.gcd(num, den), den // math.gcd(num, den)
     blocks = make_blocks(spark, docs, id_col, text_col, "jac-blocks")
@@ -180,94 +187,142 @@ def jaccard_classes(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id"
         every = list(sets_of(block))
         keys = np.unique(np.concatenate([s for _, s in every] or [np.zeros(0, U64)]))
         rank = np.concatenate([expand(b) for b in got["df"]] or [np.zeros(0, np.uint8)])
+        first = (block.number >> 32 << 40) + ((block.number & 0xFFFFFFFF) << 20)
         for d, s in every:
             n = len(s)
-            row = (int(block.ids[d]), n, None, None, None)
+            copy = xxhash.xxh64_intdigest(block.buf[block.offs[d] : block.offs[d + 1]].tobytes(), 42)
+            row = (int(block.ids[d]), first + d, copy - (copy >> 63 << 64), n, None, None, None)
             if n:
                 of = rank[np.searchsorted(keys, s)]
                 p = n - needed(n, num, den) + 1
                 if np.count_nonzero(of == 0) < p:
                     order = np.lexsort((s, of))[:p]
                     order = order[of[order] > 0]
-                    row = (row[0], n, hashlib.blake2b(s.tobytes(), digest_size=16).digest(), s.tobytes(), s[order].tobytes())
+                    row = (*row[:4], hashlib.blake2b(s.tobytes(), digest_size=16).digest(), s.tobytes(), s[order].tobytes())
             yield row
 
-    kept = Stage(spark, rejoin(blocks.df, {"df": told.df}, survivors, "id long, n long, digest binary, tokens binary, prefix binary"), "jac-sets", arrow_rows=16)
+    kept = Stage(spark, rejoin(blocks.df, {"df": told.df}, survivors, "id long, node long, copy long, n long, digest binary, tokens binary, prefix binary"), "jac-sets", arrow_rows=16)
     blocks.drop(), told.drop()
     release(spark)
 
     # copies of one set
-    classes = Stage(spark, kept.df.where("digest is not null").groupBy("digest").agg(F.min("id").alias("rep"), F.count("*").alias("copies")), "jac-classes")
-    reps = classes.df.select("digest", F.col("rep").alias("id"))
-    first = kept.df.where("digest is not null").join(reps, ["digest", "id"], "left_semi").dropDuplicates(["id"])
-    distinct = Stage(spark, first.select("id", "n", "tokens", "prefix"), "jac-distinct")
+    classes = Stage(spark, kept.df.where("digest is not null").groupBy("digest").agg(F.min("node").alias("rep"), F.count("*").alias("copies")), "jac-classes")
 
     def postings(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             raw, offs = binary_parts(b.column(1))
-            yield pa.RecordBatch.from_arrays([pa.array(np.repeat(b.column(0).to_numpy(), np.diff(offs) // 8), pa.int64()), pa.array(np.frombuffer(raw.tobytes(), np.int64), pa.int64())], names=["id", "tok"])
+            yield pa.RecordBatch.from_arrays([pa.array(np.repeat(b.column(0).to_numpy(), np.diff(offs) // 8), pa.int64()), pa.array(np.frombuffer(raw.tobytes(), np.int64), pa.int64())], names=["node", "tok"])
 
-    posts = Stage(spark, distinct.df.select("id", "prefix").mapInArrow(postings, "id long, tok long"), "jac-post", arrow_rows=1000)
-    lists = posts.df.groupBy("tok").agg(F.min("id").alias("low"), F.count("*").alias("n")).where("n > 1").drop("n")
-    meets = posts.df.join(lists, "tok").where("id != low").select(F.col("id").alias("a"), F.col("low").alias("b")).distinct()
+    first = kept.df.where("digest is not null").select("node", "prefix").join(classes.df.select(F.col("rep").alias("node")), "node", "left_semi")
+    posts = Stage(spark, first.mapInArrow(postings, "node long, tok long"), "jac-post", arrow_rows=1000)
+    lists = posts.df.groupBy("tok").agg(F.min("node").alias("low"), F.count("*").alias("n")).where("n > 1").drop("n")
+    meets = posts.df.join(lists, "tok").where("node != low").select(F.col("node").alias("a"), F.col("low").alias("b")).distinct()
     cells = components(spark, meets, "jac-cell")
-    posts.drop()
 
-    sized = distinct.df.join(cells.df, distinct.df.id == cells.df.node).select("id", "n", "tokens", F.col("comp").alias("cell"))
-    heavy = Stage(spark, sized.groupBy("cell").agg(F.sum("n").alias("total")).where(F.col("total") > SHARD_TOKENS), "jac-heavy")
-    dealt = sized.join(heavy.df, "cell", "left").withColumn("shards", F.ceil(F.coalesce("total", F.lit(0)) / SHARD_TOKENS + 1e-9).cast("int")).withColumn("shards", F.greatest("shards", F.lit(1)))
-    members = dealt.select("cell", "shards", F.pmod(F.xxhash64("id"), F.col("shards")).cast("int").alias("shard"), F.when(F.col("id") == F.col("cell"), -1).otherwise(0).alias("role"), "id", "tokens").where("role = 0 or shards = 1")
-    leaders = dealt.where("shards > 1 and id = cell").select("cell", "shards", F.explode(F.sequence(F.lit(0), F.col("shards") - 1)).alias("shard"), F.lit(-1).alias("role"), "id", "tokens")
-    cols = ["cell", "shards", "shard", "role", "id", "tokens"]
+    # where each set goes is settled on narrow rows; the tokens follow once
+    sized = kept.df.select("node", "n").join(cells.df.select("node", F.col("comp").alias("cell")), "node")
+    heavy = sized.groupBy("cell").agg(F.sum("n").alias("total")).where(F.col("total") > SHARD_TOKENS)
+    shards = F.greatest(F.ceil(F.coalesce("total", F.lit(0)) / SHARD_TOKENS).cast("int"), F.lit(1))
+    place = Stage(spark, sized.join(heavy, "cell", "left").select("node", "cell", shards.alias("shards")).withColumn("shard", F.pmod(F.xxhash64("node"), F.col("shards")).cast("int")), "jac-place")
+    dealt = Stage(spark, kept.df.select("node", "tokens").join(place.df, "node"), "jac-dealt")
+    cells.drop()
+    release(spark)
+    members = dealt.df.withColumn("role", F.when(F.col("node") == F.col("cell"), -1).otherwise(0)).where("role = 0 or shards = 1")
+    leaders = dealt.df.where("shards > 1 and node = cell").drop("shard").select("*", F.explode(F.sequence(F.lit(0), F.col("shards") - 1)).alias("shard"), F.lit(-1).alias("role"))
+    cols = ["cell", "shards", "shard", "role", "node", "tokens"]
 
     def star(rows: Iterator[dict]) -> Iterator[tuple]:
         held = list(rows)
-        ids = [r["id"] for r in held]
+        ids = [r["node"] for r in held]
         sets = [np.frombuffer(r["tokens"], U64) for r in held]
         if held[0]["shards"] == 1:
             for a, b in cell_links(ids, sets, num, den):
-                yield a, b, None, None, None
+                yield a, b, None, None
             return
         hit = {j for j in InvertedIndex(ids, sets, num, den).search(sets[0])}
         for j in range(1, len(ids)):
             if j in hit:
-                yield ids[0], ids[j], None, None, None
+                yield ids[0], ids[j], None, None
             else:
-                yield ids[j], None, held[0]["cell"], held[0]["shards"], held[j]["tokens"]
+                yield ids[j], None, held[0]["cell"], held[j]["tokens"]
 
-    stars = Stage(spark, grouped(members.select(*cols).unionByName(leaders.select(*cols)), ["cell", "shard"], ["role", "id"], star, "a long, b long, cell long, shards int, tokens binary"), "jac-star", arrow_rows=500)
-    queries = stars.df.where("b is null").select("cell", F.explode(F.sequence(F.lit(0), F.col("shards") - 1)).alias("shard"), F.lit(1).alias("role"), F.col("a").alias("id"), "tokens", F.lit(0).alias("shards"))
-    inside = dealt.where("shards > 1").select("cell", F.pmod(F.xxhash64("id"), F.col("shards")).cast("int").alias("shard"), F.lit(0).alias("role"), "id", "tokens", "shards")
+    stars = Stage(spark, grouped(members.select(*cols).unionByName(leaders.select(*cols)), ["cell", "shard"], ["role", "node"], star, "a long, b long, cell long, tokens binary"), "jac-star", arrow_rows=500)
+    # a set that is not linked to its cell's first one is searched in those shards that hold a set it meets in a list
+    homes = posts.df.join(place.df.where("shards > 1"), "node").select("tok", "shard").distinct()
+    open_ = stars.df.where("b is null").select(F.col("a").alias("node"), "cell")
+    reach = open_.join(posts.df, "node").join(homes, "tok").select("node", "shard").distinct()
+    queries = stars.df.where("b is null").select(F.col("a").alias("node"), "cell", "tokens").join(reach, "node").select("cell", "shard", F.lit(1).alias("role"), "node", "tokens")
+    inside = dealt.df.where("shards > 1").select("cell", "shard", F.lit(0).alias("role"), "node", "tokens")
 
     def probe(rows: Iterator[dict]) -> Iterator[tuple]:
         ids, sets, index = [], [], None
         for r in rows:
             if r["role"] == 0:
-                ids.append(r["id"]), sets.append(np.frombuffer(r["tokens"], U64))
+                ids.append(r["node"]), sets.append(np.frombuffer(r["tokens"], U64))
                 continue
             index = index or InvertedIndex(ids, sets, num, den)
             for j in index.search(np.frombuffer(r["tokens"], U64)):
-                if ids[j] != r["id"]:
-                    yield r["id"], ids[j]
+                if ids[j] != r["node"]:
+                    yield r["node"], ids[j]
 
-    more = grouped(inside.select(*cols).unionByName(queries.select(*cols)), ["cell", "shard"], ["role", "id"], probe, "a long, b long")
+    more = grouped(inside.unionByName(queries), ["cell", "shard"], ["role", "node"], probe, "a long, b long")
     links = Stage(spark, stars.df.where("b is not null").select("a", "b").unionByName(more), "jac-links", arrow_rows=500)
-    comps = components(spark, links.df, "jac-comp")
+    edges = links.df
+    if unite_ids:
+        # rows of one id stand together whatever their texts
+        rep = kept.df.select("id", "node", "digest").join(classes.df.select("digest", "rep"), "digest", "left").select("id", F.coalesce("rep", "node").alias("b"))
+        shared = kept.df.groupBy("id").agg(F.count("*").alias("rows")).where("rows > 1").select("id")
+        several = rep.join(shared, "id")
+        edges = edges.unionByName(several.join(several.groupBy("id").agg(F.min("b").alias("a")), "id").where("a != b").select("a", "b"))
+    comps = components(spark, edges, "jac-comp")
 
     many = classes.df.where("copies > 1")
-    body = kept.df.select("id", "n", "digest").join(many.select("digest", "rep"), "digest", "left")
-    body = body.join(comps.df, F.coalesce("rep", "id") == F.col("node"), "left")
-    out = body.select(F.col("id").alias(id_col), F.col("n").alias("n_shingles"), F.coalesce("comp", "rep", "id").alias("component_id"))
+    body = kept.df.select("id", "node", "copy", "n", "digest").join(many.select("digest", "rep"), "digest", "left")
+    body = body.join(comps.df.withColumnRenamed("node", "of"), F.coalesce("rep", "node") == F.col("of"), "left")
+    rows = Stage(spark, body.select("id", "node", "copy", "n", F.coalesce("comp", "rep").alias("class")), "jac-rows")
+    low = rows.df.where("class is not null").groupBy("class").agg(F.min(F.struct("id", "copy")).alias("x")).select("class", "x.*")
+    firsts = Stage(spark, low, "jac-firsts")
+    for s in (kept, classes, posts, place, dealt, stars, links, comps):
+        s.drop()
+    release(spark)
+    return rows, firsts
+
+
+def jaccard_classes(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = 5, num: int = 80, den: int = 100) -> DataFrame:
+    """(id_col, n_shingles, component_id), one row per row of docs. See the module text for the cases."""
+    rows, firsts = _row_classes(spark, docs, id_col, text_col, k, num, den, True)
+    out = rows.df.join(firsts.df.select("class", F.col("id").alias("low")), "class", "left")
+    out = out.select(F.col("id").alias(id_col), F.col("n").alias("n_shingles"), F.coalesce("low", "id").alias("component_id"))
     if dict(docs.dtypes)[id_col] != "bigint":
         out = out.withColumn(id_col, F.col(id_col).cast(dict(docs.dtypes)[id_col]))
     out = out.unionByName(_null_ids(docs, id_col, text_col, k).select(id_col, "n_shingles", F.lit(None).cast("long").alias("component_id")))
     result = Stage(spark, out, "jac-result", arrow_rows=500)
-    for s in (kept, classes, distinct, cells, heavy, stars, links, comps):
-        s.drop()
+    rows.drop(), firsts.drop()
     release(spark)
     return result.df
 
 
+def keep_one(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = 5, num: int = 80, den: int = 100) -> DataFrame:
+    """Of each class of linked rows the one with the smallest id, all columns untouched.
+
+    Rows are judged one by one, so different texts under one id stand for themselves; of rows equal in id and
+    text the smallest stays, and rows without an id stay. Narrow verdicts go to the rows: each text is
+    shuffled once.
+    """
+    rows, firsts = _row_classes(spark, docs, id_col, text_col, k, num, den, False)
+    both = rows.df.alias("r").join(firsts.df.alias("f"), F.col("r.class") == F.col("f.class"), "left").where("f.id is null or (r.id = f.id and r.copy = f.copy)")
+    of, copy, mark = (f"{n}_{uuid.uuid4().hex}" for n in ("of", "copy", "mark"))
+    keep = Stage(spark, both.select(F.col("r.id").alias(of), F.col("r.copy").alias(copy)).distinct(), "jac-keep")
+    rows.drop(), firsts.drop()
+    release(spark)
+    named = docs.where(F.col(id_col).isNotNull()).withColumn(mark, F.xxhash64(F.coalesce(F.col(text_col).cast("string"), F.lit(""))))
+    # always a merge join: the plan, and what it shuffles, is the same at every size, and its order serves the aggregate
+    met = named.join(keep.df.hint("merge"), (F.col(id_col).cast("long") == F.col(of)) & (F.col(mark) == F.col(copy)))
+    ordered = [F.col(c) for c, t in docs.dtypes if "map<" not in t and "variant" not in t]
+    one = met.groupBy(id_col, mark).agg(F.min_by(F.struct(*docs.columns), F.struct(*ordered)).alias(copy)).select(f"{copy}.*")
+    return one.unionByName(docs.where(F.col(id_col).isNull()))
+
+
 def _null_ids(docs: DataFrame, id_col: str, text_col: str, k: int) -> DataFrame:
     schema = arrow_schema("n_shingles long")
 

@@ -254,3 +254,32 @@ def test_pipeline_stages(spark):
     classes = jaccard_join.jaccard_classes(spark, docs)
     assert sorted(r[0] for r in out.select("doc_id").collect()) == sorted(r[0] for r in classes.select("component_id").distinct().collect())
     assert p.run(spark, d).where(F.col("n_tokens") > 0).count() > 0
+
+
+def test_one_of_each_class_stays(spark):
+    a, b, c = prose(40, 70), prose(40, 71), prose(40, 72)
+    rows = [(5, a, "x"), (5, b, "y"), (5, b, "w"), (3, a, "z"), (9, c, "q"), (9, c + " more", "q"), (None, a, "n"), (None, a, "n"), (7, None, "e"), (7, "", "f"), (8, None, "g")]
+    d = spark.createDataFrame(rows, "doc_id long, text string, node string").withColumn("copy", F.create_map(F.lit(1), F.lit(2)))
+    kept = jaccard_join.keep_one(spark, d)
+    assert kept.columns == d.columns
+    # of rows equal in id and text the smallest stays, an empty text counting as none
+    left = sorted(((r.doc_id, r.text, r.node) for r in kept.collect()), key=str)
+    assert left == sorted([(5, b, "w"), (3, a, "z"), (9, c, "q") if left_is(kept, c) else (9, c + " more", "q"), (None, a, "n"), (None, a, "n"), (7, None, "e"), (8, None, "g")], key=str)
+    united = {(r.doc_id, r.n_shingles): r.component_id for r in jaccard_join.jaccard_classes(spark, d).collect()}
+    assert united[5, 36] == 3 and united[3, 36] == 3 and united[9, 36] == 9
+
+
+def left_is(kept, text):
+    return kept.where(F.col("text") == text).count() == 1
+
+
+def test_empty_keeps_nothing(spark, docs):
+    assert jaccard_join.keep_one(spark, docs.where("doc_id = -1")).count() == 0
+
+
+def test_copy_is_the_hash_of_the_text(spark):
+    import xxhash
+
+    for t in ("", "a", "é" * 50, "x" * 1000):
+        h = xxhash.xxh64_intdigest(t.encode(), 42)
+        assert spark.range(1).select(F.xxhash64(F.lit(t))).first()[0] == h - (h >> 63 << 64)
