@@ -71,18 +71,45 @@ def delete(spark: SparkSession, path: str) -> None:
     p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
 
 
+_standing: dict[str, Stage] = {}
+
+
+@contextmanager
+def scratch() -> Iterator[None]:
+    """Delete at the end what was staged inside and still stands, but for lasting stages."""
+    before = set(_standing)
+    try:
+        yield
+    finally:
+        for path in set(_standing) - before:
+            if not _standing[path].lasting:
+                _standing[path].drop()
+
+
+@atexit.register
+def sweep() -> None:
+    """Results that queries handed out stay until the process ends."""
+    for s in list(_standing.values()):
+        try:
+            s.drop()
+        except Exception:  # the session may have stopped before
+            _standing.clear()
+
+
 class Stage:
     """A table written to the shared folder; its lineage starts at its files."""
 
-    def __init__(self, spark: SparkSession, df: DataFrame, label: str, arrow_rows: int | None = None) -> None:
-        self.spark = spark
+    def __init__(self, spark: SparkSession, df: DataFrame, label: str, arrow_rows: int | None = None, lasting: bool = False) -> None:
+        self.spark, self.lasting = spark, lasting
         self.path = f"{shared_dir(spark)}/basketlab-{label}-{uuid.uuid4().hex}"
         extra = {} if arrow_rows is None else {"spark__sql__execution__arrow__maxRecordsPerBatch": arrow_rows}
         with settings(spark, **extra):
             df.write.parquet(self.path)
         self.df = spark.read.schema(df.schema).parquet(self.path)
+        _standing[self.path] = self
 
     def drop(self) -> None:
+        _standing.pop(self.path, None)
         delete(self.spark, self.path)
 
 

@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from basketlab.llm import bpe, decontamination, jaccard_join, line_templates, quality
-from basketlab.runtime import Stage
+from basketlab.runtime import Stage, scratch
 
 ORACLE_SQL = None  # hashed features and BPE merges are beyond SQL; tests/llm compares run() with brute force
 
@@ -28,13 +28,7 @@ def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of each class of linked documents the one with the smallest id stays; rows without an id stay."""
-    classes = jaccard_join.jaccard_classes(spark, docs)
-    rows = classes.where("doc_id = component_id").groupBy("doc_id").agg(F.count("*").alias("rows"))
-    one, several = rows.where("rows = 1"), rows.where("rows > 1")
-    # rows that repeat an id are one document: the row with the smallest text stays
-    rest = [F.col(c) for c in docs.columns if c not in ("doc_id", "text")]
-    merged = docs.join(several.select("doc_id"), "doc_id", "left_semi").groupBy("doc_id").agg(F.min(F.struct(F.col("text"), *rest)).alias("x")).select("doc_id", "x.*").select(*docs.columns)
-    return docs.join(one.select("doc_id"), "doc_id", "left_semi").select(*docs.columns).unionByName(merged).unionByName(docs.where("doc_id is null"))
+    return jaccard_join.keep_one(spark, docs)
 
 
 def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -51,8 +45,16 @@ STAGES = [("quality rules", quality_rules), ("line dedup", line_dedup), ("n-gram
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Apply all stages to documents; what a stage returns is written, and read again by the next."""
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    """Apply all stages to documents; what a stage returns is written, and read again by the next.
+
+    What a stage staged for itself, and what it read, is deleted once its own result is written.
+    """
+    docs, before = spark.read.parquet(f"{sf_dir}/documents.parquet"), None
     for k, (_, stage) in enumerate(STAGES):
-        docs = Stage(spark, stage(spark, docs, sf_dir), f"pipeline-{k}").df
+        with scratch():
+            made = stage(spark, docs, sf_dir)
+            now = Stage(spark, made, f"pipeline-{k}", lasting=True)
+        if before is not None:
+            before.drop()
+        docs, before = now.df, now
     return docs
