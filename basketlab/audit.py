@@ -7,6 +7,7 @@ from collections.abc import Collection
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from basketlab.counting import items_of, key_of
 from basketlab.lattice import Itemset, negative_border
 from basketlab.local_miner import SampleLattice
 from basketlab.mining import MiningResult
@@ -64,7 +65,7 @@ def precision_recall(exact: DataFrame, approx: DataFrame) -> DataFrame:
 
 def dependent_bundles(itemsets: DataFrame, least: int = 3) -> DataFrame:
     """Large sets whose subsets of one item less all have the same support: they stand and fall together in a sample."""
-    x = itemsets.where(F.col("k") >= least).select("itemset", "k", "n_support", F.split("itemset", r"\|").alias("x"))
-    sub = x.select("itemset", "k", "n_support", F.explode(F.transform(F.sequence(F.lit(0), F.size("x") - 1), lambda i: F.array_join(F.filter("x", lambda _, j: j != i), "|"))).alias("sub"))
+    x = itemsets.where(F.col("k") >= least).select("itemset", "k", "n_support", items_of("itemset").alias("x"))
+    sub = x.select("itemset", "k", "n_support", F.explode(F.transform(F.sequence(F.lit(0), F.size("x") - 1), lambda i: key_of(F.filter("x", lambda _, j: j != i)))).alias("sub"))
     same = sub.join(itemsets.select(F.col("itemset").alias("sub"), F.col("n_support").alias("n_sub")), "sub").where("n_sub = n_support")
     return same.groupBy("itemset", "k", "n_support").agg(F.count("*").alias("m")).where("m = k").drop("m")

@@ -10,6 +10,8 @@ from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import DoubleType, LongType, StringType
 
+from basketlab.counting import key_of as key
+
 
 def contains_all(items: str | Column, wanted: Column) -> Column:
     """Whether a basket holds all wanted items."""
@@ -18,7 +20,7 @@ def contains_all(items: str | Column, wanted: Column) -> Column:
 
 
 def itemset_key(items: str | Column) -> Column:
-    return F.array_join(F.array_sort(F.array_distinct(items)), "|")
+    return key(F.array_sort(F.array_distinct(items)))
 
 
 def size_bound(eps: Column, delta: Column) -> Column:

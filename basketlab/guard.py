@@ -3,11 +3,10 @@
 from __future__ import annotations
 
 import heapq
-from collections import Counter
 from collections.abc import Iterator
 
 from basketlab.lattice import Itemset, next_candidates
-from basketlab.local_miner import Sample, SampleLattice
+from basketlab.local_miner import Sample, SampleLattice, SpreadSample
 from basketlab.params import CandidateCap, MiningSpec, SampleTooSmall, need
 from basketlab.stats import MissBound, low_count_binomial, miss_probability
 
@@ -19,61 +18,49 @@ def _over_cap(n: int, spec: MiningSpec, stop: bool) -> bool:
     return n > spec.candidate_cap
 
 
-def greedy_cover(sample: Sample, spec: MiningSpec, universe_size: int | None = None, stop: bool = False) -> SampleLattice:
-    """Start from nothing; move the likeliest border sets inside until the bound on any miss is small enough.
+def greedy_cover(sample: Sample | SpreadSample, spec: MiningSpec, stop: bool = False) -> SampleLattice:
+    """Start from nothing; move the likeliest border set inside, one at a time, until the bound on any miss is small enough.
 
-    Sets of equal sample count are moved together: their miss probabilities are equal. Items of the
-    universe that the sample never saw stand on the border as one group with count 0. With stop, the
-    lattice is cut at the cap instead of an error.
+    Of equally likely sets the first by its items moves. Items of the universe that the sample never saw stand
+    on the border as one group with count 0. With stop, the lattice is cut at the cap instead of an error.
     """
-    w, p_of = sample.size, lambda m: miss_probability(m, sample.size, float(spec.min_fr), spec.miss_rule)
-    counts = {(i,): b.bit_count() for i, b in sample.bits.items()}
-    unseen = max(0, (universe_size or 0) - len(counts))
+    w, low = sample.size, {}
+
+    def p_of(m: int) -> float:
+        if m not in low:
+            low[m] = miss_probability(m, w, float(spec.min_fr), spec.miss_rule)
+        return low[m]
+
+    counts = {(i,): n for i, n in sample.singles.items()}
     inside: set[Itemset] = set()
     border = set(counts)
-    tally = Counter(counts.values())
-    tally[0] += unseen
+    missed = MissBound()
+    for m in counts.values():
+        missed.add(p_of(m))
+    missed.add(p_of(0), max(0, (spec.universe or 0) - len(counts)))
     heap = [(-m, s) for s, m in counts.items()]
     heapq.heapify(heap)
     by_level: dict[int, set[Itemset]] = {}
     trace = []
     cut = False
-
-    def bound() -> float:
-        b = MissBound()
-        for m, times in tally.items():
-            if times:
-                b.add(p_of(m), times)
-        return b.value()
-
-    now = bound()
-    while now > spec.max_miss and not cut:
-        if not heap or -heap[0][0] == 0:
-            raise SampleTooSmall(f"sets that {w} rows never show still carry a miss probability of {now:.3g} over {spec.max_miss}: draw more rows")
-        m = -heap[0][0]
-        moved = []
-        while heap and -heap[0][0] == m:
-            moved.append(heapq.heappop(heap)[1])
-        for s in moved:
-            border.discard(s)
-            inside.add(s)
-            tally[m] -= 1
-            by_level.setdefault(len(s), set()).add(s)
-        for s in moved:
-            for c in _raised(s, by_level):
-                if cut := _over_cap(len(counts) - len(sample.bits), spec, stop):
-                    break
-                if c not in counts:
-                    n = counts[c] = sample.count(c)
-                    border.add(c)
-                    tally[n] += 1
-                    heapq.heappush(heap, (-n, c))
-            if cut:
+    while missed.value() > spec.max_miss and not cut:
+        if not heap or heap[0][0] == 0:
+            raise SampleTooSmall(f"sets that {w} rows never show still carry a miss probability of {missed.value():.3g} over {spec.max_miss}: draw more rows")
+        m, s = heapq.heappop(heap)
+        border.discard(s)
+        inside.add(s)
+        missed.add(p_of(-m), -1)
+        by_level.setdefault(len(s), set()).add(s)
+        for c in _raised(s, by_level):
+            if cut := _over_cap(len(counts) - len(sample.singles), spec, stop):
                 break
-        now = bound()
-        trace.append({"count": m, "inside": len(inside), "bound": now})
-    low = min((counts[s] for s in inside), default=w + 1)
-    return SampleLattice(w, counts, inside, border, low, now, trace, cut)
+            n = counts[c] = sample.count(c)
+            border.add(c)
+            missed.add(p_of(n))
+            heapq.heappush(heap, (-n, c))
+        trace.append({"count": -m, "inside": len(inside), "bound": missed.value()})
+    least = min((counts[s] for s in inside), default=w + 1)
+    return SampleLattice(w, counts, inside, border, least, missed.value(), trace, cut)
 
 
 def _raised(s: Itemset, by_level: dict[int, set[Itemset]]) -> Iterator[Itemset]:
@@ -86,7 +73,7 @@ def _raised(s: Itemset, by_level: dict[int, set[Itemset]]) -> Iterator[Itemset]:
                 yield c
 
 
-def adaptive_levelwise(sample: Sample, spec: MiningSpec, universe_size: int | None = None, stop: bool = False) -> SampleLattice:
+def adaptive_levelwise(sample: Sample | SpreadSample, spec: MiningSpec, stop: bool = False) -> SampleLattice:
     """Level-wise on the sample; a set that falls short either uses up some of the allowed miss probability
     or, where it would use too much of what is left, pulls the threshold down to its own count.
 
@@ -101,7 +88,7 @@ def adaptive_levelwise(sample: Sample, spec: MiningSpec, universe_size: int | No
     inside: set[Itemset] = set()
     border: set[Itemset] = set()
     trace = []
-    level = {(i,): b.bit_count() for i, b in sample.bits.items()}
+    level = {(i,): n for i, n in sample.singles.items()}
     k = 1
     cut = False
 
@@ -129,16 +116,16 @@ def adaptive_levelwise(sample: Sample, spec: MiningSpec, universe_size: int | No
             else:
                 border.add(s)
         if k == 1:
-            for _ in range(max(0, (universe_size or 0) - len(level))):
+            for _ in range(max(0, (spec.universe or 0) - len(level))):
                 offer(0)
         inside |= kept
         trace.append({"k": k, "candidates": len(level), "kept": len(kept), "low_count": low, "bound": spent})
         if spec.max_k is not None and k >= spec.max_k:
             break
-        held = len(counts) - len(sample.bits)
+        held = len(counts) - len(sample.singles)
         fresh = next_candidates(kept, most=spec.candidate_cap - held)
         if cut := _over_cap(held + len(fresh), spec, stop):
             break
-        level = {c: sample.count(c) for c in fresh}
+        level = sample.count_many(fresh)
         k += 1
     return SampleLattice(w, counts, inside, border, low, spent, trace, cut)

@@ -1,40 +1,81 @@
-"""Level-wise mining of a sample in memory, on vertical bitmaps (one big integer per item)."""
+"""Level-wise mining of a sample: in the driver's memory on vertical bitmaps, or spread over the cluster where it is too large for that."""
 
 from __future__ import annotations
 
-from collections import defaultdict
-from collections.abc import Iterable, Sequence
+from collections.abc import Collection, Iterable, Sequence
 from dataclasses import dataclass, field
 
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from basketlab.bitmaps import Vertical, intersections
+from basketlab.counting import PassLedger, count_pass, single_counts
 from basketlab.lattice import Itemset, next_candidates
 from basketlab.params import CandidateCap
+from basketlab.stats import MissBound, miss_probability
 
 
 class Sample:
-    """Rows drawn, each as often as drawn: bit r of an item's bitmap tells whether draw r holds the item."""
-
-    def __init__(self, rows: Iterable[tuple[Sequence[str], int]]) -> None:
-        places: dict[str, list[int]] = defaultdict(list)
-        at = 0
-        for items, times in rows:
-            for i in set(items) - {None}:
-                places[i].extend(range(at, at + times))
-            at += times
-        self.size = at
-        self.bits = {i: _bitmap(p, at) for i, p in places.items()}
+    """Rows drawn, each as often as drawn, held as bitmaps. `singles` has the counts of the items seen."""
+
+    def __init__(self, rows: Iterable[tuple[Sequence[str], int]] | None = None, table: pa.Table | None = None) -> None:
+        if table is None:
+            held = list(rows or ())
+            table = pa.table({"items": pa.array([list(r[0]) for r in held], pa.list_(pa.string())), "mult": pa.array([r[1] for r in held], pa.int64())})
+        self._items = Vertical(table.column("items"), table.column("mult").to_numpy().astype(np.int64))
+        self.size, self.singles = self._items.size, self._items.counts
+        self._bits: dict[str, int] = {}
+
+    def bitmap(self, item: str) -> int:
+        if item not in self._bits:
+            self._bits[item] = self._items.bitmap(item)
+        return self._bits[item]
 
     def count(self, items: Itemset) -> int:
-        m = self.bits.get(items[0], 0)
+        m = self.bitmap(items[0])
         for i in items[1:]:
-            m &= self.bits.get(i, 0)
+            if not m:
+                break
+            m &= self.bitmap(i)
         return m.bit_count()
 
+    def count_many(self, sets: Collection[Itemset]) -> dict[Itemset, int]:
+        ascending = sorted(sets)
+        return dict(zip(ascending, intersections(ascending, self.bitmap), strict=True))
+
+
+class SpreadSample:
+    """The same answers from drawn rows that stay distributed: one counting job per level. Items and candidates are held by the driver, rows are not."""
+
+    AHEAD = 0.8
 
-def _bitmap(places: list[int], n: int) -> int:
-    raw = bytearray(n // 8 + 1)
-    for p in places:
-        raw[p >> 3] |= 1 << (p & 7)
-    return int.from_bytes(raw, "little")
+    def __init__(self, drawn: DataFrame) -> None:
+        self._rows = drawn.select(F.explode(F.array_repeat(F.col("items"), F.col("mult").cast("int"))).alias("items")).persist()
+        self.size, _, table = count_pass(self._rows, (), PassLedger())
+        self.singles = {s[0]: n for s, n in single_counts(table)}
+        table.unpersist()
+        self._known: dict[Itemset, int] = {(i,): n for i, n in self.singles.items()}
+
+    def count_many(self, sets: Collection[Itemset]) -> dict[Itemset, int]:
+        lacking = [s for s in sets if s not in self._known]
+        if lacking:
+            _, got, table = count_pass(self._rows, lacking, PassLedger())
+            table.unpersist()
+            self._known |= got
+        return {s: self._known[s] for s in sets}
+
+    def count(self, items: Itemset) -> int:
+        """One set; its whole level down to somewhat below its rarest part is counted in the same job, since others will be asked."""
+        if items not in self._known:
+            parts = [self._known.get(items[:j] + items[j + 1 :], 0) for j in range(len(items))]
+            level = {s for s, n in self._known.items() if len(s) == len(items) - 1 and n >= self.AHEAD * min(parts)}
+            self.count_many({items, *next_candidates(level)})
+        return self._known[items]
+
+    def free(self) -> None:
+        self._rows.unpersist()
 
 
 @dataclass
@@ -51,43 +92,47 @@ class SampleLattice:
     cut: bool = False  # stopped at the cap: larger sets were not looked at, and must be counted level by level
 
 
-def mine_sample(sample: Sample, low_count: int, cap: int = 200_000, max_k: int | None = None, stop: bool = False) -> SampleLattice:
+def mine_sample(sample: Sample | SpreadSample, low_count: int, cap: int = 1_000_000, max_k: int | None = None, stop: bool = False, watch: tuple[float, float, str] | None = None) -> SampleLattice:
     """All sets with at least low_count draws, and every candidate that fell short.
 
     The cap holds for sets of two or more items. Beyond it the run raises or, with stop, gives the sizes it finished and says so.
+
+    watch = (min_fr, target, rule) bounds the chance of a miss while mining: as long as the sets left out so far
+    exceed the target, the threshold falls to the count of the commonest one of the level, which comes inside,
+    and stays there for later levels. The trace has the bound after each level.
     """
     low_count = max(1, low_count)
     out = SampleLattice(sample.size, {}, set(), set(), low_count)
-    masks: dict[Itemset, int] = {}
-    for i, m in sample.bits.items():
-        masks[(i,)] = m
-    level: set[Itemset] = set()
-    for s, m in masks.items():
-        n = out.counts[s] = m.bit_count()
-        (level if n >= low_count else out.border).add(s)
+    missed = MissBound()
+    fresh: dict[Itemset, int] = {(i,): n for i, n in sample.singles.items()}
     k = 1
-    while level:
+    while fresh:
+        out.counts |= fresh
+        left = sorted((n, s) for s, n in fresh.items() if n < low_count)
+        if watch:
+            p = {n: miss_probability(n, sample.size, watch[0], watch[2]) for n in {n for n, _ in left}}
+            for n, _ in left:
+                missed.add(p[n])
+            while left and left[-1][0] > 0 and missed.value() > watch[1]:
+                low_count = out.low_count = left[-1][0]
+                while left and left[-1][0] == low_count:
+                    left.pop()
+                    missed.add(p[low_count], -1)
+            out.bound = missed.value()
+        outside = {s for _, s in left}
+        level = fresh.keys() - outside
+        out.border |= outside
         out.inside |= level
-        out.trace.append({"k": k, "kept": len(level)})
+        out.trace.append({"k": k, "kept": len(level), "low_count": low_count, "bound": out.bound})
         if max_k is not None and k >= max_k:
             break
-        room = cap - (len(out.counts) - len(sample.bits))
-        fresh = next_candidates(level, most=room)
-        if len(fresh) > room:
+        room = cap - (len(out.counts) - len(sample.singles))
+        found = next_candidates(level, most=room)
+        if len(found) > room:
             if not stop:
                 raise CandidateCap(f"the candidates at size {k + 1} exceed the cap of {cap}: raise the thresholds, the sample size or the cap")
             out.cut = True
             break
-        upper: dict[Itemset, int] = {}
-        level = set()
-        for s in fresh:
-            m = masks[s[:-1]] & sample.bits[s[-1]]
-            n = out.counts[s] = m.bit_count()
-            if n >= low_count:
-                level.add(s)
-                upper[s] = m
-            else:
-                out.border.add(s)
-        masks = upper
+        fresh = sample.count_many(found)
         k += 1
     return out

@@ -5,16 +5,17 @@ from __future__ import annotations
 from collections.abc import Collection
 from dataclasses import dataclass, field
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from basketlab.counting import PassLedger, count_pass, key
+from basketlab.counting import PassLedger, count_pass, items_of, key, single_counts
 from basketlab.guard import adaptive_levelwise, greedy_cover
-from basketlab.lattice import Itemset, grow_possible, next_candidates
-from basketlab.local_miner import Sample, SampleLattice, mine_sample
+from basketlab.lattice import Itemset, grow_possible
+from basketlab.local_miner import Sample, SampleLattice, SpreadSample, mine_sample
 from basketlab.params import MiningSpec, need
-from basketlab.sampling import draw
-from basketlab.stats import any_miss_bound, low_count_binomial, lowered
+from basketlab.sampling import draw, rest_of
+from basketlab.stats import any_miss_bound, low_count_binomial, lowered, miss_probability
 
 ITEMSETS = "itemset string, k int, n_support long, n_total long, fr double"
 REPORT = "method string, passes int, misses int, potential_failure boolean, low_fr double, sets_considered long, second_pass_sets long, sample_rows long, miss_bound double, seed int"
@@ -45,15 +46,22 @@ class MiningResult:
 
 def itemsets_df(spark: SparkSession, counts: dict[Itemset, int], n: int) -> DataFrame:
     """The common table of itemsets."""
-    return spark.createDataFrame([(key(s), len(s), c, n) for s, c in sorted(counts.items())], "itemset string, k int, n_support long, n_total long").withColumn("fr", F.round(F.col("n_support") / F.col("n_total"), 9))
+    rows = sorted(counts.items())
+    found = pa.table({"itemset": pa.array([key(s) for s, _ in rows], pa.string()), "k": pa.array([len(s) for s, _ in rows], pa.int32()), "n_support": pa.array([c for _, c in rows], pa.int64())})
+    return spark.createDataFrame(found).withColumn("n_total", F.lit(n).cast("long")).withColumn("fr", F.round(F.col("n_support") / F.col("n_total"), 9))
 
 
-def take_sample(baskets: DataFrame, spec: MiningSpec, ledger: PassLedger) -> Sample:
+def take_sample(baskets: DataFrame, spec: MiningSpec, ledger: PassLedger) -> Sample | SpreadSample:
+    """The drawn rows: in the driver's memory while they hold at most driver_cells items, spread over the cluster beyond."""
     ledger.sample_reads += 1
-    return Sample((r[0], r[1]) for r in draw(baskets, spec.sample).select("items", "mult").toLocalIterator())
+    drawn = draw(baskets, spec.sample).select("items", F.col("mult").cast("long").alias("mult")).persist()
+    cells = drawn.agg(F.sum(F.size("items") * F.col("mult"))).first()[0] or 0
+    sample = SpreadSample(drawn) if cells > spec.driver_cells else Sample(table=drawn.toArrow())
+    drawn.unpersist()
+    return sample
 
 
-def low_count(sample: Sample, spec: MiningSpec) -> int:
+def low_count(sample: Sample | SpreadSample, spec: MiningSpec) -> int:
     if spec.low_fr is not None:
         return need(sample.size, spec.low_fr)
     if spec.low_rule == "binomial":
@@ -62,7 +70,7 @@ def low_count(sample: Sample, spec: MiningSpec) -> int:
 
 
 def _bound(lattice: SampleLattice, spec: MiningSpec) -> float:
-    tally: dict[int, int] = {}
+    tally: dict[int, int] = {0: max(0, (spec.universe or 0) - sum(len(s) == 1 for s in lattice.counts))}
     for s in lattice.border:
         tally[lattice.counts[s]] = tally.get(lattice.counts[s], 0) + 1
     return any_miss_bound(tally, lattice.size, float(spec.min_fr), spec.miss_rule)
@@ -73,20 +81,24 @@ def _verify(baskets: DataFrame, lattice: SampleLattice, spec: MiningSpec, ledger
     candidates = set(lattice.counts)
     if spec.scope == "rest":
         # every row is read once: the sample's counts stand for its rows
-        rest = baskets.join(draw(baskets, spec.sample).select("basket_id"), "basket_id", "left_anti")
-        n, got, table = count_pass(rest, candidates, ledger, strategy)
+        n, got, table = count_pass(rest_of(baskets, spec.sample), candidates, ledger, strategy)
         n += lattice.size
         got = {s: c + lattice.counts[s] for s, c in got.items()}
     else:
         n, got, table = count_pass(baskets, candidates, ledger, strategy)
     enough = need(n, spec.min_fr) if n else 1
     frequent = {s: c for s, c in got.items() if c >= enough}
-    seen = {key(s) for s in candidates}
-    for r in table.where((F.instr("itemset", "|") == 0) & (F.col("itemset") != "") & (F.col("n_support") >= enough)).toLocalIterator():
-        if r[0] not in seen:
-            frequent[(r[0],)] = r[1]
+    lone = sum(len(s) == 1 for s in candidates)
+    # items that the sample never saw stand on the border too: they are counted in the same pass
+    frequent |= {s: c for s, c in single_counts(table, enough) if s not in got}
+    counted = table.where("k = 1")
+    if spec.scope == "rest":
+        counted = counted.unionByName(itemsets_df(baskets.sparkSession, {s: 1 for s in candidates if len(s) == 1}, 1).select("itemset", "k", "n_support")).select("itemset").distinct()
+    unseen = max(0, counted.count() - lone)
     table.unpersist()
-    out = MiningResult(baskets.sparkSession, n, frequent, method, spec, ledger, sorted(s for s in frequent if s not in lattice.inside), lattice, len(got))
+    if unseen and spec.universe is None:
+        lattice.bound = 1 - (1 - lattice.bound) * (1 - miss_probability(0, lattice.size, float(spec.min_fr), spec.miss_rule)) ** unseen
+    out = MiningResult(baskets.sparkSession, n, frequent, method, spec, ledger, sorted(s for s in frequent if s not in lattice.inside), lattice, len(got) + unseen)
     if lattice.cut or (out.misses and spec.second_pass):
         complete_after_miss(baskets, out, {s for s, c in got.items() if c < enough}, strategy)
     if lattice.cut and spec.max_k is not None:
@@ -116,7 +128,8 @@ def sample_verify(baskets: DataFrame, spec: MiningSpec, strategy: str = "trie")
     """Mine a sample at a lowered threshold, then verify what it found and its border."""
     ledger = PassLedger()
     sample = take_sample(baskets, spec, ledger)
-    lattice = mine_sample(sample, low_count(sample, spec), spec.candidate_cap, spec.max_k, stop=True)
+    watch = (float(spec.min_fr), spec.max_miss, spec.miss_rule) if spec.monitor else None
+    lattice = mine_sample(sample, low_count(sample, spec), spec.candidate_cap, spec.max_k, stop=True, watch=watch)
     lattice.bound = _bound(lattice, spec)
     return _verify(baskets, lattice, spec, ledger, "sample_verify", strategy)
 
@@ -150,30 +163,12 @@ def preview(baskets: DataFrame, thresholds: list[float | str], spec: MiningSpec)
     return baskets.sparkSession.createDataFrame(rows, "min_fr double, k int, n_sets int")
 
 
-def mine_sample_distributed(sample: DataFrame, low: int, cap: int = 200_000) -> SampleLattice:
-    """The sample's lattice where it does not fit the driver: one counting job per size over the drawn rows."""
-    rows = sample.select("basket_id", F.explode(F.array_repeat(F.col("items"), F.col("mult"))).alias("items")).persist()
-    out = SampleLattice(0, {}, set(), set(), low)
-    ledger = PassLedger()
-    n, _, table = count_pass(rows, (), ledger)
-    out.size = n
-    for r in table.where("itemset != ''").toLocalIterator():
-        s = (r[0],)
-        out.counts[s] = r[1]
-        (out.inside if r[1] >= low else out.border).add(s)
-    table.unpersist()
-    level = set(out.inside)
-    while level and (fresh := next_candidates(level)):
-        if len(out.counts) + len(fresh) > cap:
-            raise RuntimeError("the candidates exceed the cap")
-        _, got, table = count_pass(rows, fresh, ledger)
-        table.unpersist()
-        out.counts |= got
-        level = {s for s, c in got.items() if c >= low}
-        out.inside |= level
-        out.border |= fresh - level
-    rows.unpersist()
-    return out
+def mine_sample_distributed(drawn: DataFrame, low: int, cap: int = 1_000_000) -> SampleLattice:
+    """The lattice of drawn rows (items, mult) that stay distributed: one counting job per size."""
+    sample = SpreadSample(drawn)
+    found = mine_sample(sample, low, cap)
+    sample.free()
+    return found
 
 
 def frequent(baskets: DataFrame, spec: MiningSpec, method: str = "sample_verify", require: Collection[str] = (), forbid: Collection[str] = ()) -> DataFrame:
@@ -185,5 +180,5 @@ def frequent(baskets: DataFrame, spec: MiningSpec, method: str = "sample_verify"
         baskets = baskets.withColumn("items", F.array_except("items", F.array(*[F.lit(i) for i in forbid])))
     out = run(baskets, spec).itemsets()
     for i in require:
-        out = out.where(F.array_contains(F.split("itemset", r"\|"), i))
+        out = out.where(F.array_contains(items_of("itemset"), i))
     return out

@@ -19,7 +19,10 @@ def need(n: int, fr: float | str | Fraction) -> int:
 
 @dataclass(frozen=True)
 class SampleSpec:
-    """kind: replacement, poisson, bernoulli, bottom_k, block or stratified; size in rows or, where size < 1, as a share."""
+    """kind: replacement, poisson, bernoulli, bottom_k, block or stratified; size in rows or, where size < 1, as a share.
+
+    block draws whole blocks of block_rows consecutive ids; stratified needs a column stratum and the shares in strata.
+    """
 
     kind: str = "bernoulli"
     size: float = 0.2
@@ -30,7 +33,13 @@ class SampleSpec:
 
 @dataclass(frozen=True)
 class MiningSpec:
-    """min_fr is inclusive. low_fr wins over low_rule; delta is the miss probability of one set, max_miss that of any."""
+    """min_fr is inclusive. low_fr wins over low_rule; delta is the miss probability of one set, max_miss that of any.
+
+    monitor lowers the threshold further while the sample is mined, until the bound on any miss is at most max_miss.
+    universe is the number of items there are, where it is known before the pass: items that the sample never saw
+    then count in the bound from the start; otherwise they are added once the pass has counted them.
+    A sample of more than driver_cells item occurrences is not brought to the driver but mined on the cluster.
+    """
 
     min_fr: float | str
     min_conf: float | str = "0.5"
@@ -45,7 +54,10 @@ class MiningSpec:
     sample: SampleSpec = field(default_factory=SampleSpec)
     scope: str = "all"
     second_pass: bool = True
-    candidate_cap: int = 200_000
+    candidate_cap: int = 1_000_000
+    monitor: bool = False
+    universe: int | None = None
+    driver_cells: int = 20_000_000
     growth_cap: int = 100_000
     max_k: int | None = None
 

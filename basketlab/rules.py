@@ -23,7 +23,8 @@ def filter_rules(rules: DataFrame, min_conf: float | str) -> DataFrame:
 def generate(itemsets: DataFrame, min_conf: float | str = "0.5", eps: float | None = None, delta: float | None = None) -> DataFrame:
     """(antecedent, consequent, n_both, n_ante, fr, confidence) of all rules with enough confidence.
 
-    Each set explodes to its non-trivial parts; the antecedent's support is an equi-join on its key.
+    Each set explodes to its non-trivial parts; the antecedent's support is an equi-join on its key. Items stay as
+    written in keys, so a separator inside an item does no harm.
     With eps and delta (a sample's itemsets) the rows carry them and whether the sample is large enough.
     """
     sets = itemsets.where("k > 1").select("n_support", "n_total", "fr", F.split("itemset", r"\|").alias("x"))

@@ -17,6 +17,7 @@ from collections.abc import Iterator
 from contextlib import contextmanager
 from pathlib import Path
 
+from py4j.protocol import Py4JJavaError
 from pyspark.sql import DataFrame, SparkSession
 
 PACKAGE = Path(__file__).resolve().parent
@@ -65,6 +66,29 @@ def settings(spark: SparkSession, **values: object) -> Iterator[None]:
             spark.conf.unset(k) if v is None else spark.conf.set(k, v)
 
 
+@contextmanager
+def measured(spark: SparkSession, into: object) -> Iterator[None]:
+    """Fill seconds, read and shuffled of `into` from the jobs that run inside."""
+    sc, group, name = spark.sparkContext, f"measured-{uuid.uuid4().hex}", "spark.jobGroup.id"
+    before, began = sc.getLocalProperty(name), time.time()
+    sc.setLocalProperty(name, group)
+    try:
+        yield
+    finally:
+        sc.setLocalProperty(name, before)
+    into.seconds = round(time.time() - began, 3)
+    tracker, store = sc.statusTracker(), sc._jsc.sc().statusStore()
+    for job in tracker.getJobIdsForGroup(group):
+        info = tracker.getJobInfo(job)
+        for stage in info.stageIds if info else ():
+            try:
+                x = store.lastStageAttempt(stage)
+            except Py4JJavaError:  # a skipped stage, or one that the store no longer keeps
+                continue
+            into.read += x.inputBytes()
+            into.shuffled += x.shuffleWriteBytes()
+
+
 def delete(spark: SparkSession, path: str) -> None:
     jvm = spark.sparkContext._jvm
     p = jvm.org.apache.hadoop.fs.Path(path)

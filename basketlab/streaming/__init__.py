@@ -2,17 +2,21 @@
 
 from __future__ import annotations
 
+import heapq
 import uuid
-from collections.abc import Collection
+from collections.abc import Collection, Iterator
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
-from basketlab.counting import PassLedger, count_pass
+from basketlab.counting import PassLedger, count_pass, unkey
 from basketlab.lattice import Itemset
 from basketlab.local_miner import SampleLattice
 from basketlab.params import MiningSpec, need
 from basketlab.runtime import shared_dir
+from basketlab.sampling import bucket
 
 EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
@@ -61,28 +65,91 @@ def click_then_purchase(events: DataFrame, within: str = "1 hour", watermark: st
     return a.join(b, F.expr(f"cu = pu AND pts > cts AND pts <= cts + INTERVAL {within}")).select("click_id", "purchase_id")
 
 
+def drain_updates(df: DataFrame, out: str, state: str) -> None:
+    """Run an updating stream over what is there; the rows of batch k go to out/batch=k, written anew if the batch is given again."""
+
+    def write(batch: DataFrame, k: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{out}/batch={k}")
+
+    df.writeStream.foreachBatch(write).outputMode("update").option("checkpointLocation", state).trigger(availableNow=True).start().awaitTermination()
+
+
+def late_support(spark: SparkSession, d: str, watermark: str = "1 hour") -> tuple[DataFrame, int]:
+    """Daily rows per event type where every other event arrives after the rest, and how many groups came too late.
+
+    Both arrivals are runs of the same query: the second starts with the watermark that the first one left.
+    """
+    base = f"{shared_dir(spark)}/late-{uuid.uuid4().hex}"
+    events = spark.read.parquet(f"{d}/events.parquet")
+    dropped = 0
+    for arrival in (0, 1):
+        events.where(F.col("event_id") % 2 == arrival).write.mode("append").parquet(f"{base}/in")
+        rows = spark.readStream.schema(EVENTS).parquet(f"{base}/in").withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", watermark)
+        daily = rows.groupBy(F.window("ts", "1 day").alias("w"), "event_type").agg(F.count("*").alias("n")).select(F.date_format("w.start", "yyyy-MM-dd").alias("day"), "event_type", "n")
+        q = daily.writeStream.format("parquet").option("checkpointLocation", f"{base}/state").option("path", f"{base}/out").outputMode("append").trigger(availableNow=True).start()
+        q.awaitTermination()
+        dropped += sum(o["numRowsDroppedByWatermark"] for p in q.recentProgress for o in p["stateOperators"])
+    return spark.read.schema("day string, event_type string, n long").parquet(f"{base}/out"), dropped
+
+
+def reservoir(events: DataFrame, key: str = "user_id", row: str = "event_id", size: int = 3, seed: int = 7) -> DataFrame:
+    """A sample of `size` rows per key, kept as state: the rows with the smallest hashes, so it does not depend on the order of arrival.
+
+    Every batch gives the whole sample of each key it touched, with the rows seen so far.
+    """
+
+    def keep(group: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        seen, rows, hashes = state.get if state.exists else (0, [], [])
+        best = list(zip(hashes, rows, strict=True))
+        for f in frames:
+            seen += len(f)
+            best = heapq.nsmallest(size, [*best, *zip(f["h"].tolist(), f["r"].tolist(), strict=True)])
+        state.update((seen, [r for _, r in best], [h for h, _ in best]))
+        yield pd.DataFrame({"key": group[0], "row": [r for _, r in best], "seen": seen})
+
+    src = events.select(F.col(key).cast("long").alias("k"), F.col(row).cast("long").alias("r"), bucket(seed, F.col(row).cast("string")).alias("h"))
+    return src.groupBy("k").applyInPandasWithState(keep, "key long, row long, seen long", "seen long, rows array<long>, hashes array<long>", "update", GroupStateTimeout.NoTimeout)
+
+
+def reservoir_of_events(spark: SparkSession, d: str) -> DataFrame:
+    """The sample of each user after the events came in two arrivals."""
+    base = f"{shared_dir(spark)}/reservoir-{uuid.uuid4().hex}"
+    events = spark.read.parquet(f"{d}/events.parquet")
+    for arrival in (0, 1):
+        events.where(F.col("event_id") % 2 == arrival).write.mode("append").parquet(f"{base}/in")
+        drain_updates(reservoir(spark.readStream.schema(EVENTS).parquet(f"{base}/in")), f"{base}/out", f"{base}/state")
+    got = spark.read.schema("key long, row long, seen long, batch int").parquet(f"{base}/out")
+    last = got.groupBy("key").agg(F.max("batch").alias("batch"))
+    return got.join(last, ["key", "batch"]).select(F.col("key").alias("user_id"), F.col("row").alias("event_id"), "seen")
+
+
 class CandidateMonitor:
-    """Supports of fixed candidates, summed batch by batch; a border set that becomes frequent raises an alert to mine again."""
+    """Supports of fixed candidates and of all single items, summed over batches; a set outside that becomes frequent raises an alert to mine again.
 
-    def __init__(self, lattice: SampleLattice, spec: MiningSpec) -> None:
-        self.inside, self.candidates, self.spec = lattice.inside, set(lattice.counts), spec
-        self.rows, self.support, self.alerts = 0, dict.fromkeys(self.candidates, 0), []
-        self.done: set[int] = set()
+    The counts of a batch are a table of their own under `store`, written anew if the batch is given again, so a
+    monitor that starts over on the same store and checkpoint goes on where it stopped.
+    """
+
+    def __init__(self, lattice: SampleLattice, spec: MiningSpec, store: str) -> None:
+        self.inside, self.candidates, self.spec, self.store = lattice.inside, set(lattice.counts), spec, store
 
     def update(self, batch: DataFrame, batch_id: int) -> None:
-        if batch_id in self.done:  # a batch may be given again after a failure
-            return
-        n, got, table = count_pass(batch, self.candidates, PassLedger())
+        _, _, table = count_pass(batch, self.candidates, PassLedger())
+        table.write.mode("overwrite").parquet(f"{self.store}/batch={batch_id}")
         table.unpersist()
-        self.rows += n
-        for s, c in got.items():
-            self.support[s] += c
-        self.done.add(batch_id)
-        self.alerts = self.missed()
-
-    def missed(self) -> Collection[Itemset]:
-        enough = need(self.rows, self.spec.min_fr) if self.rows else 1
-        return sorted(s for s, c in self.support.items() if c >= enough and s not in self.inside)
+
+    def frequent(self, spark: SparkSession) -> tuple[int, dict[Itemset, int]]:
+        """Rows so far, and the sets that reach the threshold in them."""
+        total = spark.read.schema("itemset string, k int, n_support long").parquet(self.store).groupBy("itemset", "k").agg(F.sum("n_support").alias("n"))
+        rows = total.where("k = 0").first()
+        n = rows["n"] if rows else 0
+        enough = need(n, self.spec.min_fr) if n else 1
+        found = total.where((F.col("k") > 0) & (F.col("n") >= enough)).toArrow()
+        return n, dict(zip(map(unkey, found.column("itemset").to_pylist()), found.column("n").to_pylist(), strict=True))
+
+    def alerts(self, spark: SparkSession) -> Collection[Itemset]:
+        """Frequent sets that the sample left out, items that it never saw among them."""
+        return sorted(s for s in self.frequent(spark)[1] if s not in self.inside)
 
     def run(self, baskets: DataFrame, checkpoint: str) -> None:
         baskets.writeStream.foreachBatch(self.update).option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()

@@ -1,5 +1,6 @@
 """Methods on small baskets against brute force, edge baskets, sampling and plans."""
 
+import hashlib
 import random
 
 import pytest
@@ -7,12 +8,15 @@ from pyspark.sql import functions as F
 
 from basketlab import baselines, counting, mining, trials
 from basketlab.counting import STRATEGIES, PassLedger, count_pass
-from basketlab.local_miner import Sample, mine_sample
+from basketlab.guard import greedy_cover
+from basketlab.lattice import negative_border
+from basketlab.local_miner import Sample, SpreadSample, mine_sample
 from basketlab.oracles import brute_force
 from basketlab.params import MiningSpec, SampleSpec, need
 from basketlab.rules import generate
-from basketlab.sampling import draw
+from basketlab.sampling import draw, placed, read_blocks, rest_of
 from basketlab.sources import from_rows, synth_baskets, validate_baskets
+from basketlab.streaming import CandidateMonitor, late_support
 
 RNG = random.Random(4)
 ROWS = [[c for c in "abcdef" if RNG.random() < 0.5] for _ in range(400)] + [[], ["a", "a", None], ["é"]]
@@ -92,9 +96,130 @@ def test_trials_draw_from_all_baskets(spark):
     b = spark.range(n).select(F.col("id").cast("string").alias("basket_id"), F.array(F.lit("x")).alias("items"))
     low = draw(b, SampleSpec("bottom_k", most), n).select("basket_id", F.lit(True).alias("low"))
     b = b.join(low, "basket_id", "left").select("basket_id", F.array(F.when(F.col("low"), "low").otherwise("rest")).alias("items")).persist()
-    got = trials.run(b, {("rest",): n - most}, "0.1", [3000], trials=3).collect()
+    sets = {("rest",): n - most}
+    counts = trials.trial_counts(b, n, sets, [3000], trials=3).collect()
+    missed = trials.missed_sets(trials.trial_counts(b, n, sets, [3000], trials=3), trials.low_counts(spark, "0.1", [3000], [0.001]), sets).collect()
     b.unpersist()
-    assert len(got) == 3 and all(400 < r.least_frequent_count < 600 and r.misses == 0 for r in got)
+    assert len(counts) == len(missed) == 3 and all(400 < r.c < 600 for r in counts) and all(r.misses == 0 for r in missed)
+
+
+ODD = [["", "a"]] * 10 + [["a|b", "c"]] * 10 + [["a", "b"]] * 10 + [["\\0", "a", None], ["\\", "|", "|"], ["é", "日本"], [], ["a\\1b", ""]] * 4
+ODD = ODD * 12
+
+
+@pytest.mark.parametrize("f", [baselines.levelwise, baselines.two_scan, mining.sample_verify, mining.greedy_verify, mining.adaptive_verify])
+def test_any_item_is_told_apart(spark, f):
+    want = brute_force(ODD, need(len(ODD), "0.08"))
+    r = f(from_rows(spark, ODD), MiningSpec("0.08", sample=SampleSpec(size=0.7)))
+    assert r.frequent == want and r.n == len(ODD)
+    back = {tuple(x[0]): x[1] for x in r.itemsets().select(counting.items_of("itemset"), "n_support").collect()}
+    assert back == want
+    assert all(counting.unkey(counting.key(s)) == s for s in want)
+
+
+@pytest.mark.parametrize("name", sorted(STRATEGIES))
+def test_strategies_count_any_item(spark, name):
+    c = {("", "a"), ("a|b", "c"), ("\\", "|"), ("a\\1b",), ("",), ("é", "日本"), ("a", "b")}
+    n, got, table = count_pass(from_rows(spark, ODD), c, PassLedger(), name)
+    assert n == len(ODD) and got == {s: sum(set(s) <= set(r) for r in ODD) for s in c}
+    table.unpersist()
+
+
+def test_sets_considered_have_one_meaning(spark):
+    rows = [[c for c in "abcdefgh" if RNG.random() < 0.4] + [f"rare{i}"] for i in range(100)]
+    b = from_rows(spark, rows).persist()
+    universe = {i for r in rows for i in r}
+    low = mining.sample_verify(b, MiningSpec("0.1", low_fr="0.1", sample=SampleSpec(size=0.999999)))
+    level = baselines.levelwise(b, MiningSpec("0.1"))
+    found = set(brute_force([[i for i in r if len(i) == 1] for r in rows], 10))
+    want = len(found | negative_border(found, universe))
+    assert level.considered == low.considered == want
+    assert baselines.two_scan(b, MiningSpec("0.1"), 1).considered - len(universe) == len([s for s in found if len(s) > 1])
+    b.unpersist()
+
+
+def test_passes_when_nothing_is_frequent(spark):
+    lone = from_rows(spark, [[str(i)] for i in range(40)])
+    r = baselines.two_scan(lone, MiningSpec("0.5"))
+    assert r.ledger.passes == 1 and r.frequent == {} and r.n == 40 and r.considered == 0
+
+
+def test_one_part_is_the_sample(baskets):
+    rows = draw(baskets, SampleSpec(size=0.6))
+    sample = Sample(table=rows.select("items", F.col("mult").cast("long").alias("mult")).toArrow())
+    want = mine_sample(sample, 30)
+    got = {counting.unkey(r.itemset): r.n_support for r in baselines.one_part(rows, 30).collect()}
+    assert got == {s: want.counts[s] for s in want.inside}
+
+
+def test_spread_samples_answer_the_same(baskets):
+    rows = draw(baskets, SampleSpec("replacement", 300, seed=3)).select("items", F.col("mult").cast("long").alias("mult"))
+    near, far = Sample(table=rows.toArrow()), SpreadSample(rows)
+    a, b = mine_sample(near, 40), mine_sample(far, 40)
+    assert (a.counts, a.inside, a.border, a.size) == (b.counts, b.inside, b.border, b.size)
+    spec = MiningSpec("0.15", max_miss=0.2)
+    x, y = greedy_cover(near, spec), greedy_cover(far, spec)
+    assert x.inside == y.inside and x.bound == pytest.approx(y.bound)
+    far.free()
+
+
+def test_blocks_are_drawn_whole(spark):
+    b = spark.range(10_000).select(F.col("id").cast("string").alias("basket_id"), F.array(F.when(F.col("id") < 5000, "a").otherwise("b")).alias("items"))
+    got = draw(b, SampleSpec("block", 0.05)).groupBy(F.floor(F.col("basket_id").cast("long") / 100)).count().collect()
+    assert got and all(r[1] == 100 for r in got)
+    spec = SampleSpec("block", 0.05)
+    assert rest_of(b, spec).count() + draw(b, spec).count() == 10_000
+
+
+def test_whole_files_are_read(spark, tmp_path):
+    path = str(tmp_path / "t")
+    spark.range(1000).repartition(20).write.parquet(path)
+    part = read_blocks(spark, path, 0.3)
+    assert 0 < len(part.inputFiles()) < 20 and part.count() < 1000
+    assert read_blocks(spark, path, 0.0).count() == 0
+
+
+def test_trials_against_brute_force(baskets):
+    n = len(ROWS)
+    truth = brute_force(ROWS, need(n, "0.2"))
+    counts = trials.trial_counts(baskets, n, truth, [60], trials=4).persist()
+    places = {r.place: r["items"] for r in placed(baskets, trials.SEED).collect()}
+    for t in range(4):
+        drawn = [places[int(hashlib.md5(f"{trials.SEED}|60|{t}|{j}".encode()).hexdigest()[:13], 16) % n] for j in range(60)]
+        want = {counting.key(s): sum(set(s) <= set(r) for r in drawn) for s in truth}
+        assert {r.itemset: r.c for r in counts.where(F.col("trial") == t).collect()} == want
+    # the quick way by counts and the way by mining agree
+    low = trials.low_counts(baskets.sparkSession, "0.2", [60], [0.2])
+    quick = {r.trial: (r.misses, r.lost) for r in trials.missed_sets(counts, low, truth).collect()}
+    mined = {r.trial: (r.misses, r.lost) for r in trials.mined_trials(baskets, {"0.2": truth}, n, [60], 4, 0.2, None, 8).collect()}
+    assert quick == mined and any(m for m, _ in quick.values())
+    counts.unpersist()
+
+
+def test_scans_are_recorded(spark, tmp_path):
+    from_rows(spark, ROWS).write.parquet(str(tmp_path / "b"))
+    r = baselines.levelwise(spark.read.parquet(str(tmp_path / "b")), MiningSpec("0.2"))
+    assert len(r.ledger.costs) == r.ledger.passes and all(c.seconds > 0 and c.read > 0 and c.shuffled > 0 for c in r.ledger.costs)
+
+
+def test_monitor_goes_on_after_a_restart(spark, tmp_path):
+    rows = from_rows(spark, ROWS + [["new", "a"]] * 200)
+    sample = Sample((r, 1) for r in ROWS[:200])
+    spec = MiningSpec("0.1")
+    lattice = mine_sample(sample, 30)
+    for k in range(2):
+        rows.where(F.col("basket_id").cast("long") % 2 == k).write.mode("append").parquet(str(tmp_path / "in"))
+        m = CandidateMonitor(lattice, spec, str(tmp_path / "counts"))
+        m.run(spark.readStream.schema(rows.schema).parquet(str(tmp_path / "in")), str(tmp_path / "state"))
+    n, found = m.frequent(spark)
+    want = brute_force(ROWS + [["new", "a"]] * 200, need(n, "0.1"))
+    assert n == len(ROWS) + 200 and all(found[s] == c for s, c in want.items() if s in lattice.counts)
+    assert ("new",) in m.alerts(spark)
+
+
+def test_late_rows_are_dropped(spark):
+    _, dropped = late_support(spark, "/root/testdata/sf0.001")
+    assert dropped > 0
 
 
 def test_entry_imports():
