@@ -1,16 +1,19 @@
 """Multi-party chat formatting by perspective rotation, in DataFrame functions only.
 
 For every participant of a conversation the whole dialogue is rendered once with that speaker as the
-assistant and the others as named users. A row is one turn of one perspective: its rendered segment and
+assistant and the others as named users. `rotate` gives one row per turn and perspective: its rendered segment and
 the code-point range of it that training should learn (`learn_from`:`learn_to`; empty for other speakers).
-Concatenated by (turn, speaker, text) the segments of a perspective are the dialogue, so a conversation
-of any length needs no task that holds it; `render` assembles parts of bounded length.
+`render` joins the segments of a perspective by (turn, speaker, text) to the dialogue, in parts of `part_turns`
+turn numbers, with the masks as code-point ranges of the part; the parts in order are the whole dialogue, so a conversation
+of any length needs no task that holds it.
 
-Turns meet their participants by conversation and a salt, so one conversation may hold any share of the rows.
+Turns meet their participants by conversation and, where a conversation holds more than `SALT_ROWS` rows, a salt;
+the salts of a conversation follow its rows, so it may hold any share of the table.
 
 Defined cases: a null speaker reads "unknown"; a null text is empty; a null conversation id is a
-conversation of its own; a null turn sorts first; equal turn numbers are ordered by speaker and text; rows
-repeated in full stay repeated; an empty table gives no rows; columns beyond the four named are not read.
+conversation of its own; a null turn sorts first; equal turn numbers are ordered by speaker and text, and
+stand in one part; rows repeated in full stay repeated; an empty table gives no rows; columns beyond the four
+named are not read.
 """
 
 from __future__ import annotations
@@ -18,16 +21,21 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-SALTS = 8
+SALT_ROWS = 20_000
+PART_TURNS = 64
 OPEN, CLOSE = "<|im_start|>", "<|im_end|>\n"  # fixed values: the turn marks of a widely used chat format
 
 
-def rotate(turns: DataFrame, conv: str = "conv_id", turn: str = "turn", speaker: str = "role", text: str = "text", salts: int = SALTS) -> DataFrame:
+def rotate(turns: DataFrame, conv: str = "conv_id", turn: str = "turn", speaker: str = "role", text: str = "text", salt_rows: int = SALT_ROWS) -> DataFrame:
     """(conv, perspective, turn, speaker, chat_role, segment, learn_from, learn_to)."""
     t = turns.select(F.col(conv).alias("conv"), F.col(turn).alias("turn"), F.coalesce(F.col(speaker).cast("string"), F.lit("unknown")).alias("speaker"), F.coalesce(F.col(text).cast("string"), F.lit("")).alias("body"))
-    people = t.groupBy("conv", "speaker").agg(F.lit(1).alias("one")).select(F.col("conv").alias("c"), F.col("speaker").alias("perspective"), F.explode(F.sequence(F.lit(0), F.lit(salts - 1))).alias("s"))
-    salted = t.withColumn("salt", F.pmod(F.xxhash64("turn", "body"), F.lit(salts)).cast("int"))
-    both = salted.join(people, F.col("conv").eqNullSafe(F.col("c")) & (F.col("salt") == F.col("s")))
+    # rows are counted before the shuffle; a speaker's share of them tells how many salts the conversation needs
+    spoke = t.groupBy("conv", "speaker").agg(F.count("*").alias("rows"))
+    size = spoke.groupBy("conv").agg(F.sum("rows").alias("rows")).withColumn("salts", F.ceil(F.col("rows") / salt_rows).cast("int"))
+    people = spoke.select(F.col("conv").alias("c"), F.col("speaker").alias("perspective")).join(size.select("conv", "salts"), F.col("c").eqNullSafe(F.col("conv"))).select("c", "perspective", F.explode(F.sequence(F.lit(0), F.col("salts") - 1)).alias("s"))
+    heavy = size.where("salts > 1").select(F.col("conv").alias("h"), F.col("salts").alias("of"))
+    dealt = t.join(heavy, F.col("conv").eqNullSafe(F.col("h")), "left").withColumn("salt", F.pmod(F.xxhash64("turn", "speaker", "body"), F.coalesce("of", F.lit(1))).cast("int"))
+    both = dealt.join(people, F.col("conv").eqNullSafe(F.col("c")) & (F.col("salt") == F.col("s")))
     mine = F.col("speaker") == F.col("perspective")
     head: Column = F.when(mine, F.lit(f"{OPEN}assistant\n")).otherwise(F.concat(F.lit(f"{OPEN}user name="), F.col("speaker"), F.lit("\n")))
     return both.select(
@@ -42,18 +50,18 @@ def rotate(turns: DataFrame, conv: str = "conv_id", turn: str = "turn", speaker:
     )
 
 
-def render(segments: DataFrame, conv: str = "conv_id", turn: str = "turn", part_turns: int = 64) -> DataFrame:
-    """(conv, perspective, part, dialogue, masks): segments of `part_turns` turn numbers joined, masks as code-point ranges of the part."""
+def render(segments: DataFrame, conv: str = "conv_id", turn: str = "turn", part_turns: int = PART_TURNS) -> DataFrame:
+    """(conv, perspective, part, dialogue, masks): segments of `part_turns` turn numbers joined, masks as from:to code-point ranges of the part, comma-joined."""
     part = F.floor(F.coalesce(F.col(turn), F.lit(-1)) / part_turns)
     g = segments.groupBy(conv, "perspective", part.alias("part")).agg(F.array_sort(F.collect_list(F.struct(turn, "speaker", "segment", "learn_from", "learn_to"))).alias("x"))
     joined = F.array_join(F.transform("x", lambda e: e["segment"]), "")
-    zero = F.struct(F.lit(0).alias("at"), F.array().cast("array<struct<start:int,stop:int>>").alias("m"))
-    masks = F.aggregate("x", zero, lambda acc, e: F.struct((acc["at"] + F.char_length(e["segment"])).alias("at"), F.when(e["learn_to"] > 0, F.concat(acc["m"], F.array(F.struct((acc["at"] + e["learn_from"]).alias("start"), (acc["at"] + e["learn_to"]).alias("stop"))))).otherwise(acc["m"]).alias("m")), lambda acc: acc["m"])
-    return g.select(conv, "perspective", "part", joined.alias("dialogue"), masks.alias("masks"))
+    zero = F.struct(F.lit(0).alias("at"), F.array().cast("array<string>").alias("m"))
+    masks = F.aggregate("x", zero, lambda acc, e: F.struct((acc["at"] + F.char_length(e["segment"])).alias("at"), F.when(e["learn_to"] > 0, F.concat(acc["m"], F.array(F.concat_ws(":", (acc["at"] + e["learn_from"]).cast("string"), (acc["at"] + e["learn_to"]).cast("string"))))).otherwise(acc["m"]).alias("m")), lambda acc: acc["m"])
+    return g.select(conv, "perspective", "part", joined.alias("dialogue"), F.array_join(masks, ",").alias("masks"))
 
 
 def op1_chat_rotation(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return rotate(spark.read.parquet(f"{sf_dir}/conversations.parquet"))
+    return render(rotate(spark.read.parquet(f"{sf_dir}/conversations.parquet")))
 
 
 SQL = """
@@ -61,10 +69,10 @@ WITH t AS (SELECT conv_id, turn, coalesce(role, 'unknown') AS speaker, coalesce(
 p AS (SELECT DISTINCT conv_id, speaker AS perspective FROM t),
 b AS (SELECT t.*, perspective, speaker = perspective AS mine,
   CASE WHEN speaker = perspective THEN '<|im_start|>assistant' || chr(10) ELSE '<|im_start|>user name=' || speaker || chr(10) END AS head
-  FROM t JOIN p ON t.conv_id IS NOT DISTINCT FROM p.conv_id)
-SELECT conv_id, perspective, turn, speaker, CASE WHEN mine THEN 'assistant' ELSE 'user' END AS chat_role,
-  head || body || '<|im_end|>' || chr(10) AS segment,
-  (CASE WHEN mine THEN length(head) ELSE 0 END)::INTEGER AS learn_from,
-  (CASE WHEN mine THEN length(head) + length(body) + 10 ELSE 0 END)::INTEGER AS learn_to
-FROM b
+  FROM t JOIN p ON t.conv_id IS NOT DISTINCT FROM p.conv_id),
+s AS (SELECT *, head || body || '<|im_end|>' || chr(10) AS segment, floor(coalesce(turn, -1) / 64)::BIGINT AS part FROM b),
+o AS (SELECT *, coalesce(sum(length(segment)) OVER (PARTITION BY conv_id, perspective, part ORDER BY turn NULLS FIRST, speaker, segment ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)::BIGINT AS off FROM s)
+SELECT conv_id, perspective, part, string_agg(segment, '' ORDER BY turn NULLS FIRST, speaker, segment) AS dialogue,
+  coalesce(string_agg((off + length(head))::VARCHAR || ':' || (off + length(head) + length(body) + 10)::VARCHAR, ',' ORDER BY off) FILTER (mine), '') AS masks
+FROM o GROUP BY conv_id, perspective, part
 """
