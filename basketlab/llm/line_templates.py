@@ -22,6 +22,8 @@ and text pass through untouched.
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -100,16 +102,26 @@ def recurring_lines(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id"
     return out
 
 
+def _free(name: str, taken: list[str]) -> str:
+    """The name, with underscores where a column has it already (column names do not tell cases apart)."""
+    low = {c.lower() for c in taken}
+    while name.lower() in low:
+        name += "_"
+    return name
+
+
 def drop_recurring(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", depth: int = DEPTH, min_docs: int = MIN_DOCS, keep_first: bool = True) -> DataFrame:
-    """docs with the recurring lines cut from text_col, and n_lines, n_dropped."""
-    lost = recurring_lines(spark, docs, id_col, text_col, depth, min_docs, keep_first).df.select(F.col("id").alias("_id"), F.col("copy").alias("_copy"), F.col("dropped").alias("_dropped"))
-    keyed = docs.withColumn("_c", F.xxhash64(text_col))
-    both = keyed.join(lost, F.col(id_col).cast("long").eqNullSafe(F.col("_id")) & (F.col("_c") == F.col("_copy")), "left")
+    """docs with the recurring lines cut from text_col, and n_lines, n_dropped (with underscores after them where docs has such columns)."""
+    own, copy, gone, mark, cut = (f"{x}_{uuid.uuid4().hex}" for x in ("id", "copy", "dropped", "mark", "cut"))
+    n_lines, n_dropped = _free("n_lines", docs.columns), _free("n_dropped", docs.columns)
+    lost = recurring_lines(spark, docs, id_col, text_col, depth, min_docs, keep_first).df.select(F.col("id").alias(own), F.col("copy").alias(copy), F.col("dropped").alias(gone))
+    both = docs.withColumn(mark, F.xxhash64(text_col)).join(lost, F.col(id_col).cast("long").eqNullSafe(F.col(own)) & (F.col(mark) == F.col(copy)), "left")
     split = F.split(text_col, "\n", -1)
-    kept = F.array_except(F.sequence(F.lit(0), F.size(split) - 1), F.col("_dropped"))
-    cut = F.when(F.col("_dropped").isNull(), F.col(text_col)).otherwise(F.array_join(F.transform(kept, lambda i: F.get(split, i)), "\n"))
+    kept = F.array_except(F.sequence(F.lit(0), F.size(split) - 1), F.col(gone))
+    rest = F.when(F.col(gone).isNull(), F.col(text_col)).otherwise(F.array_join(F.transform(kept, lambda i: F.get(split, i)), "\n"))
     lines = F.when(F.col(text_col).isNull(), 0).otherwise(F.size(split)).cast("long")
-    return both.withColumns({"n_lines": lines, "n_dropped": F.coalesce(F.size("_dropped"), F.lit(0)).cast("long"), "_cut": cut}).select(*[F.col("_cut").alias(c) if c == text_col else F.col(c) for c in docs.columns], "n_lines", F.when(F.col("_dropped").isNull(), 0).otherwise(F.col("n_dropped")).cast("long").alias("n_dropped"))
+    dropped = F.when(F.col(gone).isNull(), 0).otherwise(F.size(gone)).cast("long")
+    return both.select(*[rest.alias(c) if c == text_col else F.col(c) for c in docs.columns], lines.alias(n_lines), dropped.alias(n_dropped))
 
 
 def op2_line_templates(spark: SparkSession, sf_dir: str) -> DataFrame:
