@@ -5,9 +5,16 @@ starts in a document with a smaller id are removed; windows are judged on the in
 
 Seeds are winnowed anchors: of the `seed`-word grams of a window the one with the smallest hash. Equal
 windows have equal anchors, so an anchor that occurs once in the corpus settles every window it stands
-for. Documents meet on the anchors that occur again; there each anchor is extended left and right to
-every window it stands for, and the windows are compared over all documents. Runs of matching windows
-merge to maximal repeats. An anchor or window that fills the corpus is one entry per block of documents.
+for. Occurrences of the other anchors are joined over all documents on the anchor, each with its
+surroundings: the run of windows that extends it word by word to the left and to the right as far as it is
+the anchor. At the join an occurrence is extended both ways as long as the next window equals one of
+an earlier document at the same anchor. Extensions that touch or overlap merge to maximal repeats, all of at
+least `size` words, whose word ranges the operator returns.
+
+No pair of documents is listed: the windows at one anchor are sorted, and each finds the smallest id among
+its equals. Within a block, occurrences with the same surroundings travel once, so an anchor or passage that
+fills the corpus is one entry per block of documents. Two windows are equal where 64 bits of theirs and 40 bits
+of their anchor's name agree within one range of anchors.
 
 Defined cases: null and empty texts have no words; a null id is never a source and loses nothing; rows
 that repeat an id are each judged against smaller ids only; an empty table gives no rows; columns beyond
@@ -25,12 +32,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from basketlab.llm.exchange import ASK_SCHEMA, Block, arrow_schema, ask, expand, make_blocks, n_ranges, pack40, reduce_ranges, rejoin, split_ranges, squeeze, to_batches, unpack40
-from basketlab.llm.textkit import U64, Words, binary_parts, slices, smear, window_ok, windows, winnowed
+from basketlab.llm.textkit import U64, Words, binary_parts, expand_runs, mix, slices, smear, window_ok, windows, winnowed
 from basketlab.runtime import Stage, release, ship
 
-OUT = "id long, n_words long, n_removed long, kept_sha256 string"
-CHECK_BITS = U64(40)
-LOW40 = U64((1 << 40) - 1)
+OUT = "id long, n_words long, n_removed long, kept_sha256 string, repeats string"
 
 
 def bits(flags: np.ndarray) -> bytes:
@@ -62,21 +67,49 @@ def answer_repeated(rows: list[dict]) -> list[bytes]:
     return [sized_bits(x) for x in np.split(total, np.cumsum([len(k) for k in keys])[:-1])]
 
 
-def answer_earlier(rows: list[dict]) -> list[bytes]:
-    """Whether each key has a smaller id in another block."""
-    keys = [np.frombuffer(r["keys"], U64) for r in rows]
-    ids = []
-    for r, k in zip(rows, keys, strict=True):
-        raw = expand(r["extra"])
-        base = raw[:8].view(np.int64)[0]
-        rest = raw[8:]
-        ids.append(base + rest.view(np.uint32 if len(rest) == 4 * len(k) else np.int64).astype(np.int64))
-    mine = np.concatenate(ids)
-    _, inverse = np.unique(np.concatenate(keys), return_inverse=True)
-    low = np.full(inverse.max() + 1 if len(inverse) else 0, np.iinfo(np.int64).max)
-    np.minimum.at(low, inverse, mine)
-    flag = low[inverse] < mine
-    return [sized_bits(x) for x in np.split(flag, np.cumsum([len(k) for k in keys])[:-1])]
+class Runs:
+    """Occurrences of anchors, each as the run of windows around it: anchors and ids per run, names per window."""
+
+    def __init__(self, anchor: np.ndarray, length: np.ndarray, ids: np.ndarray, names: np.ndarray) -> None:
+        self.anchor, self.length, self.ids, self.names = anchor, length, ids, names
+
+    def dump(self) -> bytes:
+        base = int(self.ids.min())
+        delta = self.ids - base
+        small = delta.max() < 1 << 32
+        head = np.array([len(self.ids), base, small], np.int64).tobytes()
+        packed = squeeze(head + self.length.astype(np.uint32).tobytes() + (delta.astype(np.uint32) if small else delta).tobytes())
+        return len(packed).to_bytes(4, "little") + packed + self.names.tobytes()
+
+    @staticmethod
+    def load(keys: bytes, extra: bytes) -> Runs:
+        anchor = unpack40(keys)
+        size = int.from_bytes(extra[:4], "little")
+        head = expand(extra[4 : 4 + size])
+        n, base, small = head[:24].view(np.int64).tolist()
+        length = head[24 : 24 + 4 * n].view(np.uint32).astype(np.int64)
+        delta = head[24 + 4 * n :].view(np.uint32 if small else np.int64).astype(np.int64)
+        return Runs(anchor, length, base + delta, np.frombuffer(extra[4 + size :], U64))
+
+
+def earlier_windows(runs: list[Runs]) -> list[np.ndarray]:
+    """For the windows of each part, whether an equal one at the same anchor has a smaller id."""
+    names = np.concatenate([r.names for r in runs])
+    length = np.concatenate([r.length for r in runs])
+    anchor = np.repeat(np.concatenate([r.anchor for r in runs]), length)
+    ids = np.repeat(np.concatenate([r.ids for r in runs]), length)
+    order = np.lexsort((names, anchor))
+    a, w = anchor[order], names[order]
+    first = np.flatnonzero(np.concatenate(([True], (a[1:] != a[:-1]) | (w[1:] != w[:-1])))) if len(a) else np.zeros(0, np.int64)
+    flag = np.zeros(len(names), bool)
+    if len(a):
+        low = np.repeat(np.minimum.reduceat(ids[order], first), np.diff(np.append(first, len(a))))
+        flag[order] = low < ids[order]
+    return np.split(flag, np.cumsum([len(r.names) for r in runs])[:-1])
+
+
+def answer_extended(rows: list[dict]) -> list[bytes]:
+    return [sized_bits(x) for x in earlier_windows([Runs.load(r["keys"], r["extra"]) for r in rows])]
 
 
 class Piece:
@@ -91,16 +124,48 @@ class Piece:
         self.anchor = low[self.at]
         self.size = size
 
-    def keys(self) -> tuple[np.ndarray, np.ndarray]:
-        h = windows(self.words.hash, self.size)[self.at]
-        return h, windows(self.words.hash, self.size, 7)[self.at]
+    def names(self) -> np.ndarray:
+        return windows(self.words.hash, self.size)[self.at]
 
     def anchor_places(self) -> np.ndarray:
         return self.chosen
 
 
+def take_runs(runs: Runs, which: np.ndarray) -> np.ndarray:
+    """The windows of some runs, run after run."""
+    start = np.cumsum(runs.length) - runs.length
+    return runs.names[expand_runs(start[which], start[which] + runs.length[which])]
+
+
+def distinct_runs(runs: Runs) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The first of each set of equal runs, which of them every run equals, and the smallest id of each.
+
+    Runs are grouped by a hash and then compared with the first of their group window by window.
+    """
+    start = np.cumsum(runs.length) - runs.length
+    owner = np.repeat(np.arange(len(start)), runs.length)
+    nth = np.arange(len(runs.names)) - start[owner]
+    sign = np.add.reduceat(mix(runs.names + mix(nth.astype(U64))), start) ^ mix(runs.anchor)
+    _, first, inverse = np.unique(sign, return_index=True, return_inverse=True)
+    rep = first[inverse]
+    same = (runs.length[rep] == runs.length) & (runs.anchor[rep] == runs.anchor)
+    there = np.minimum(start[rep][owner] + nth, len(runs.names) - 1)
+    same &= np.logical_and.reduceat(runs.names[there] == runs.names, start)
+    rep = np.where(same, rep, np.arange(len(rep)))
+    pick, which = np.unique(rep, return_inverse=True)
+    low = np.full(len(pick), np.iinfo(np.int64).max)
+    np.minimum.at(low, which, runs.ids)
+    return pick, which, low
+
+
+def by_anchor(runs: Runs, pick: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct runs by ascending anchor, and where the windows of each begin."""
+    order = pick[np.argsort(runs.anchor[pick], kind="stable")]
+    return order, np.concatenate(([0], np.cumsum(runs.length[order])))
+
+
 def dedup_spans(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 13, seed: int = 7) -> DataFrame:
-    """(id_col, n_words, n_removed, kept_sha256), one row per row of docs."""
+    """(id_col, n_words, n_removed, kept_sha256, repeats), one row per row of docs; repeats: word ranges from:to of the maximal repeats removed."""
     ship(spark)
     blocks = make_blocks(spark, docs, id_col, text_col, "seed-blocks")
     ranges = n_ranges(blocks.df, 0.05)
@@ -117,8 +182,8 @@ def dedup_spans(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id", te
     again = Stage(spark, reduce_ranges(ask(blocks.df, anchors), answer_repeated), "seed-anchors", arrow_rows=16)
     release(spark)
 
-    def candidates(block: Block, got: dict[str, list[bytes]]) -> tuple[list, np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-        """Pieces, and over all windows with a shared anchor: piece, place, hash, second hash, id."""
+    def occurrences(block: Block, got: dict[str, list[bytes]]) -> tuple[list, np.ndarray, np.ndarray, np.ndarray, Runs]:
+        """Pieces; piece, place and run of every window with a shared anchor; and the runs."""
         ps = pieces(block)
         keys = np.unique(np.concatenate([p.anchor_places() for _, p in ps] or [np.zeros(0, U64)]))
         shared = unbits(got["again"], len(keys))
@@ -127,43 +192,48 @@ def dedup_spans(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id", te
             if not len(p.at):
                 continue
             hot = np.flatnonzero(shared[np.searchsorted(keys, p.anchor)])
-            h, h2 = p.keys()
             doc = np.searchsorted(p.words.at, p.at[hot], "right") - 1
-            for c, x in zip(cols, (np.full(len(hot), k), p.at[hot], h[hot], h2[hot], ids[doc]), strict=True):
+            for c, x in zip(cols, (np.full(len(hot), k), p.at[hot], p.anchor[hot], p.names()[hot], ids[doc]), strict=True):
                 c.append(x)
         kinds = (np.int64, np.int64, U64, U64, np.int64)
-        return ps, *(np.concatenate(c) if c else np.zeros(0, t) for c, t in zip(cols, kinds, strict=True))
-
-    def local(h: np.ndarray, ids: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """Distinct windows in order, where each stands, and its smallest id in the block."""
-        u, first, inverse = np.unique(h, return_index=True, return_inverse=True)
-        low = np.full(len(u), np.iinfo(np.int64).max)
-        np.minimum.at(low, inverse, ids)
-        return first, inverse, low
+        piece, place, anchor, names, ids = (np.concatenate(c) if c else np.zeros(0, t) for c, t in zip(cols, kinds, strict=True))
+        n = len(piece)
+        # the next window extends a run by a word to the right; between documents places are not consecutive
+        new = np.ones(n, bool)
+        new[1:] = (piece[1:] != piece[:-1]) | (place[1:] != place[:-1] + 1) | (anchor[1:] != anchor[:-1])
+        start = np.flatnonzero(new)
+        return ps, piece, place, np.cumsum(new) - 1, Runs(anchor[start], np.diff(np.append(start, n)), ids[start], names)
 
-    wide = n_ranges(blocks.df, 0.12)
+    wide = n_ranges(blocks.df, 0.05)
 
     def extended(block: Block, got: dict[str, list[bytes]]) -> Iterator[tuple]:
-        _, _, _, h, h2, ids = candidates(block, got)
-        if not len(h):
+        *_, runs = occurrences(block, got)
+        if not len(runs.ids):
             return
-        first, _, low = local(h, ids)
-        keys = (h[first] & LOW40) | (h2[first] << CHECK_BITS)
-        for r, a, b in split_ranges(h[first], wide):
-            base = int(low[a:b].min())
-            delta = low[a:b] - base
-            extra = np.int64(base).tobytes() + (delta.astype(np.uint32) if delta.max() < 1 << 32 else delta).tobytes()
-            yield r, block.number, keys[a:b].tobytes(), squeeze(extra)
+        pick, _, low = distinct_runs(runs)
+        order, _ = by_anchor(runs, pick)
+        for r, a, b in split_ranges(runs.anchor[order], wide):
+            mine = order[a:b]
+            part = Runs(runs.anchor[mine], runs.length[mine], low[np.searchsorted(pick, mine)], take_runs(runs, mine))
+            yield r, block.number, pack40(part.anchor), part.dump()
 
     asked = rejoin(blocks.df, {"again": again.df}, extended, ASK_SCHEMA)
-    earlier = Stage(spark, reduce_ranges(asked, answer_earlier), "seed-windows", arrow_rows=16)
+    earlier = Stage(spark, reduce_ranges(asked, answer_extended), "seed-windows", arrow_rows=16)
     del asked
     release(spark)
 
     def removed(block: Block, got: dict[str, list[bytes]]) -> Iterator[tuple]:
-        ps, piece, place, h, _, ids = candidates(block, got)
-        first, inverse, low = local(h, ids)
-        flag = unbits(got["earlier"], len(first))[inverse] | (ids > low[inverse])
+        ps, piece, place, run, runs = occurrences(block, got)
+        flag = np.zeros(len(piece), bool)
+        if len(piece):
+            pick, which, low = distinct_runs(runs)
+            order, at = by_anchor(runs, pick)
+            told = unbits(got["earlier"], int(runs.length[pick].sum()))
+            # where the answer to each distinct run begins
+            begin = np.zeros(len(pick), np.int64)
+            begin[np.searchsorted(pick, order)] = at[:-1]
+            start = np.cumsum(runs.length) - runs.length
+            flag = told[begin[which[run]] + np.arange(len(piece)) - start[run]] | (runs.ids > low[which])[run]
         for k, (own, p) in enumerate(ps):
             starts = np.zeros(len(p.words), bool)
             starts[place[(piece == k) & flag]] = True
@@ -171,9 +241,9 @@ def dedup_spans(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id", te
 
     final = rejoin(blocks.df, {"again": again.df, "earlier": earlier.df}, removed, OUT)
     kind = dict(docs.dtypes)[id_col]
-    out = final.select(F.col("id").cast(kind).alias(id_col), "n_words", "n_removed", "kept_sha256")
+    out = final.select(F.col("id").cast(kind).alias(id_col), "n_words", "n_removed", "kept_sha256", "repeats")
     lone = docs.where(F.col(id_col).isNull()).select(F.col(text_col).cast("string")).mapInArrow(_untouched, OUT)
-    out = out.unionByName(lone.select(F.col("id").cast(kind).alias(id_col), "n_words", "n_removed", "kept_sha256"))
+    out = out.unionByName(lone.select(F.col("id").cast(kind).alias(id_col), "n_words", "n_removed", "kept_sha256", "repeats"))
     result = Stage(spark, out, "seed-result", arrow_rows=16)
     del final, out
     for s in (blocks, again, earlier):
@@ -191,7 +261,9 @@ def cut(ids: np.ndarray, words: Words, gone: np.ndarray) -> Iterator[tuple]:
         n = int(lost.sum())
         if n:
             text = [w for w, x in zip(text, lost.tolist(), strict=True) if not x]
-        yield (int(ids[d]) if ids is not None else None), b - a, n, hashlib.sha256(b" ".join(text)).hexdigest()
+        edge = np.flatnonzero(np.diff(np.concatenate(([0], lost.astype(np.int8), [0])))).tolist() if n else []
+        spans = ",".join(f"{x}:{y}" for x, y in zip(edge[::2], edge[1::2], strict=True))
+        yield (int(ids[d]) if ids is not None else None), b - a, n, hashlib.sha256(b" ".join(text)).hexdigest(), spans
 
 
 def _untouched(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -204,7 +276,7 @@ def _untouched(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def op6_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return dedup_spans(spark, spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text"))
+    return dedup_spans(spark, spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")).drop("repeats")
 
 
 SQL = r"""
