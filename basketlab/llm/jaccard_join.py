@@ -40,7 +40,7 @@ from basketlab.llm.exchange import Block, ask, expand, grouped, make_blocks, n_r
 from basketlab.llm.textkit import U64, Words, binary_parts, mix, slices, windows
 from basketlab.runtime import Stage, release, ship
 
-SHARD_TOKENS = 50_000
+SHARD_TOKENS = 16_000
 
 
 def shingle_sets(buf: np.ndarray, offs: np.ndarray, k: int) -> list[np.ndarray]:

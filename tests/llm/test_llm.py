@@ -77,7 +77,7 @@ def test_jaccard_shards(spark, monkeypatch):
             texts.append(" ".join(w))
     d = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
     sharded = rows_of(jaccard_join.jaccard_classes(spark, d))
-    monkeypatch.setattr(jaccard_join, "SHARD_TOKENS", 400_000)
+    monkeypatch.setattr(jaccard_join, "SHARD_TOKENS", 16_000)
     assert sharded == rows_of(jaccard_join.jaccard_classes(spark, d))
 
 
@@ -91,7 +91,54 @@ def test_seed_and_extend(spark, docs):
             if i is not None and any(j is not None and j < i and any(words(u)[q : q + 13] == win for q in range(len(words(u)) - 12)) for j, u in pairs(False) if u in (BASE, *TEXTS[7:10])):
                 gone |= set(range(p, p + 13))
         want.append((i, len(w), len(gone), hashlib.sha256(" ".join(x for k, x in enumerate(w) if k not in gone).encode()).hexdigest()))
-    assert rows_of(seed_extend.dedup_spans(spark, docs)) == sorted(want, key=str)
+    got = seed_extend.dedup_spans(spark, docs)
+    assert rows_of(got.drop("repeats")) == sorted(want, key=str)
+    for r in got.collect():
+        spans = [tuple(map(int, s.split(":"))) for s in r.repeats.split(",") if s]
+        assert sum(b - a for a, b in spans) == r.n_removed and all(b - a >= 13 for a, b in spans)
+        assert all(x[1] < y[0] for x, y in zip(spans, spans[1:], strict=False))
+
+
+def test_seeds_extend_to_what_an_earlier_document_has(spark):
+    # one hot passage, cut at other places in each document, over words that repeat: many occurrences of one anchor with other surroundings
+    r = random.Random(21)
+    passage = [f"p{k}" for k in range(60)]
+    texts = []
+    for i in range(40):
+        a, b = sorted((r.randrange(60), r.randrange(60)))
+        texts.append(" ".join([f"u{i}x{k}" for k in range(5)] + passage[a:b] + ["z"] * r.randrange(40) + passage[b : b + 30]))
+    rows = [(i // 2 if i % 5 == 0 else i, t) for i, t in enumerate(texts)]
+    want = []
+    for i, t in rows:
+        w, gone = t.split(), set()
+        earlier = {tuple(v[q : q + 13]) for j, u in rows if j < i for v in [u.split()] for q in range(len(v) - 12)}
+        for p in range(len(w) - 12):
+            if tuple(w[p : p + 13]) in earlier:
+                gone |= set(range(p, p + 13))
+        want.append((i, len(w), len(gone), hashlib.sha256(" ".join(x for k, x in enumerate(w) if k not in gone).encode()).hexdigest()))
+    d = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    assert rows_of(seed_extend.dedup_spans(spark, d).drop("repeats")) == sorted(want, key=str)
+
+
+def test_equal_runs_are_compared_not_only_hashed(monkeypatch):
+    monkeypatch.setattr(seed_extend, "mix", lambda x: x & np.uint64(1))  # nearly every two runs share a hash
+    r = np.random.default_rng(2)
+    length = r.integers(1, 4, 200)
+    anchor = r.integers(0, 3, 200).astype(np.uint64)
+    runs = seed_extend.Runs(anchor, length, r.integers(0, 50, 200), r.integers(0, 3, int(length.sum())).astype(np.uint64))
+    pick, which, low = seed_extend.distinct_runs(runs)
+    ends = np.cumsum(length)
+    content = [(int(anchor[k]), *runs.names[e - n : e].tolist()) for k, (e, n) in enumerate(zip(ends, length, strict=True))]
+    assert all(content[pick[w]] == c for w, c in zip(which, content, strict=True))
+    assert all(low[w] <= i for w, i in zip(which, runs.ids, strict=True))
+    back = seed_extend.Runs.load(exchange.pack40(anchor), runs.dump())
+    assert (back.ids == runs.ids).all() and (back.length == length).all() and (back.names == runs.names).all()
+
+
+def test_windows_that_share_a_name_need_the_same_anchor():
+    a = seed_extend.Runs(np.array([1, 2], np.uint64), np.array([1, 1]), np.array([5, 5]), np.array([9, 9], np.uint64))
+    b = seed_extend.Runs(np.array([2], np.uint64), np.array([2]), np.array([3]), np.array([9, 8], np.uint64))
+    assert [x.tolist() for x in seed_extend.earlier_windows([a, b])] == [[False, True], [False, False]]
 
 
 @pytest.mark.parametrize("hot", [2, 64])
@@ -186,7 +233,33 @@ def test_chat(spark):
         learned = r.segment[r.learn_from : r.learn_to]
         assert learned == ("" if r.speaker != r.perspective else r.segment.split("\n", 1)[1].rstrip("\n"))
     d = chat.render(seg).where("conv_id = 1 and perspective = 'ann'").first()
-    assert d.dialogue[d.masks[0].start : d.masks[0].stop] == "hi<|im_end|>" and len(d.masks) == 1
+    start, stop = map(int, d.masks.split(":"))
+    assert d.dialogue[start:stop] == "hi<|im_end|>" and d.dialogue.count("<|im_start|>") == 3
+
+
+def test_chat_of_hot_and_long_conversations(spark):
+    rows = [(1, k, "ann" if k % 2 else "bob", f"t{k} é", "x") for k in range(300)] + [(1, 7, "ann", "t7 é", "x")] * 2 + [(2, None, None, None, "x"), (2, None, "bob", "", "x")]
+    t = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string, conv string")
+
+    def want(conv, who, part):
+        inside = sorted((r for r in rows if r[0] == conv and (-1 if r[1] is None else r[1]) // 64 == part), key=lambda r: (r[1] is not None, r[1] or 0, r[2] or "unknown", r[3] or ""))
+        text, masks = "", []
+        for r in inside:
+            speaker = r[2] or "unknown"
+            head = "<|im_start|>assistant\n" if speaker == who else f"<|im_start|>user name={speaker}\n"
+            if speaker == who:
+                masks.append(f"{len(text) + len(head)}:{len(text) + len(head) + len(r[3] or '') + 10}")
+            text += head + (r[3] or "") + "<|im_end|>\n"
+        return text, ",".join(masks)
+
+    for salt_rows in (20_000, 50):
+        got = chat.render(chat.rotate(t, salt_rows=salt_rows)).collect()
+        assert len(got) == 2 * 5 + 2
+        for r in got:
+            assert (r.dialogue, r.masks) == want(r.conv_id, r.perspective, r.part)
+    assert chat.render(chat.rotate(t.limit(0))).count() == 0
+    long = spark.createDataFrame([(1, 1, "a", "x" * 300_000)], "conv_id long, turn long, role string, text string")
+    assert len(chat.render(chat.rotate(long)).first().dialogue) == 300_000 + len("<|im_start|>assistant\n<|im_end|>\n")
 
 
 def test_line_templates(spark, docs):
@@ -195,6 +268,70 @@ def test_line_templates(spark, docs):
     assert got[12, 3].n_dropped == 1 and got[5, 2].n_dropped == 0 and got[0, 0].text is None and got[1, 1].text == ""
 
 
+def template_rule(rows, min_docs=3, depth=3):
+    """The rule of the operator, line by line: what is kept of each text."""
+    from collections import defaultdict
+
+    def form(line):
+        line = re.sub(r"[\s\x0B]+", " ", line).strip()
+        return " ".join("<*>" if re.search("[0-9]", t) else t for t in line.split(" "))
+
+    docs_of, leaf_forms = defaultdict(set), defaultdict(set)
+    for n, (i, t) in enumerate(rows):
+        for line in (t or "").split("\n"):
+            if f := form(line):
+                docs_of[f].add(("null", None) if i is None else ("id", i))
+                ts = f.split(" ")
+                leaf_forms[len(ts), tuple(ts[:depth])].add(f)
+    template = {}
+    for leaf, fs in leaf_forms.items():
+        if len(fs) == 1 or sum(len(docs_of[f]) for f in fs) < min_docs:
+            template |= {f: f for f in fs}
+            continue
+        weight = defaultdict(int)
+        for f in fs:
+            for p, tok in enumerate(f.split(" ")):
+                weight[p, tok] += len(docs_of[f])
+        for f in fs:
+            lit = tuple(tok if p < depth or weight[p, tok] >= min_docs else None for p, tok in enumerate(f.split(" ")))
+            template[f] = (leaf, lit) if 2 * sum(x is not None for x in lit) >= len(lit) else f
+    group = defaultdict(set)
+    for f, t in template.items():
+        group[t] |= docs_of[f]
+    out = []
+    for i, t in rows:
+        if t is None:
+            out.append((i, None, 0, 0))
+            continue
+        lines, keep = t.split("\n"), []
+        for line in lines:
+            f = form(line)
+            g = group[template[f]] if f else ()
+            first = min((x[1] for x in g if x[1] is not None), default=None)
+            if len(g) < min_docs or (i is not None and i == first) or (first is None and i is None):
+                keep.append(line)
+        out.append((i, "\n".join(keep), len(lines), len(lines) - len(keep)))
+    return sorted(out, key=str)
+
+
+def test_line_templates_against_the_rule(spark):
+    r = random.Random(12)
+    fields = ["north", "south", "east", "west", "up", "down"]
+    rows = []
+    for i in range(60):
+        lines = [f"user {r.randrange(99)} logged in from {r.choice(fields)} gate", f"session closed by {r.choice(fields)}", prose(6, 900 + i), "", "  \t", "exactly this footer"]
+        r.shuffle(lines)
+        rows.append((i if i % 17 else None, "\n".join(lines[: r.randrange(1, 7)])))
+    rows += [(70, None), (71, ""), (72, "\n\n"), (73, "w " * 20_000 + "\nexactly this footer"), (74, "x1 " * 9)]
+    names = "n_lines long, n_dropped string, _id long, _copy long, _dropped long, _c long, _cut string, own long, leaf long"
+    d = spark.createDataFrame([(*x, 7, "d", 1, 2, 3, 4, "c", 5, 6) for x in rows], "doc_id long, text string, " + names)
+    out = line_templates.drop_recurring(spark, d)
+    assert out.columns == [*d.columns, "n_lines_", "n_dropped_"]
+    got = out.collect()
+    assert sorted(((g.doc_id, g.text, g.n_lines_, g.n_dropped_) for g in got), key=str) == template_rule(rows)
+    assert all((g.n_lines, g.n_dropped, g._id, g._cut, g._c, g.own) == (7, "d", 1, "c", 4, 5) for g in got)
+
+
 def test_backoff_scores(spark, docs):
     small = docs.where("doc_id in (3, 4, 5, 6, 7)")
     import math
