@@ -3,7 +3,8 @@
 A line is trimmed and split at white space; tokens that hold an ASCII digit become `<*>`. The tree's first
 level is the number of tokens, the next levels are the `depth` leading tokens; a leaf holds the lines that
 agree on these. Inside a leaf a token stays literal at its place when it stands there in at least
-`min_docs` (line form, document) pairs, and is generalised to `<*>` otherwise; the literal and general
+`min_docs` (line form, document) pairs and in at least one in `SHARE` of the leaf's pairs, and is generalised
+to `<*>` otherwise, so what is variable stays so however large the corpus is; the literal and general
 places are the line's template. A line that keeps fewer than half of its tokens is its own template. The
 tree is thus a function of the corpus, not of the order of arrival.
 
@@ -32,6 +33,7 @@ from basketlab.runtime import Stage, release
 HOLE = "<*>"
 DEPTH = 3
 MIN_DOCS = 3
+SHARE = 10
 LEAF_BITS = 1 << 25  # 4 MB of bitmap, broadcast
 OWN = ["own", "twin"]  # two hashes that name a form
 TEMPLATE = ["template", "mate"]
@@ -66,18 +68,18 @@ def recurring_lines(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id"
     forms = Stage(spark, pairs.groupBy("leaf", *OWN).agg(F.count("*").alias("docs"), F.min("id").alias("first")), "line-forms")
     release(spark)
 
-    mixed = forms.df.groupBy("leaf").agg(F.count("*").alias("forms"), F.sum("docs").alias("total")).where(F.expr(f"forms > 1 and total >= {min_docs}")).select("leaf")
-    wanted = Stage(spark, forms.df.join(mixed, "leaf", "left_semi"), "line-mixed")
+    mixed = forms.df.groupBy("leaf").agg(F.count("*").alias("forms"), F.sum("docs").alias("total")).where(F.expr(f"forms > 1 and total >= {min_docs}")).select("leaf", "total")
+    wanted = Stage(spark, forms.df.join(mixed, "leaf"), "line-mixed")
     # one line of each wanted form brings its text; a bitmap of fixed size keeps other leaves' lines out of the shuffle
     marks = wanted.df.select(F.pmod(F.xxhash64("leaf"), F.lit(LEAF_BITS)).alias("b")).groupBy(F.bitmap_bucket_number("b").alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("b")).alias("map"))
     b = F.pmod(F.xxhash64("leaf"), F.lit(LEAF_BITS))
     byte = F.conv(F.hex(F.substring("map", (F.bitmap_bit_position(b) / 8).cast("int") + 1, F.lit(1))), 16, 10).cast("int")
     near = lines.drop(*OWN).join(F.broadcast(marks), F.bitmap_bucket_number(b) == F.col("bucket")).where(F.call_function("getbit", byte, F.pmod(F.bitmap_bit_position(b), F.lit(8)).cast("int")) == 1)
     seen = near.select("id", *_names(F.col("form")), "form").join(wanted.df.select(*OWN, F.col("first").alias("w")).distinct(), OWN).where(F.col("id").eqNullSafe(F.col("w"))).groupBy(*OWN).agg(F.first("form").alias("form"))
-    tokens = seen.select(*OWN, F.posexplode(F.split("form", " ")).alias("place", "token")).join(wanted.df.select("leaf", *OWN, "docs"), OWN)
-    tokens = Stage(spark, tokens.select("leaf", *OWN, "place", "docs", F.xxhash64("token").alias("token")), "line-tokens")
+    tokens = seen.select(*OWN, F.posexplode(F.split("form", " ")).alias("place", "token")).join(wanted.df.select("leaf", *OWN, "docs", "total"), OWN)
+    tokens = Stage(spark, tokens.select("leaf", *OWN, "place", "docs", "total", F.xxhash64("token").alias("token")), "line-tokens")
     release(spark)
-    steady = tokens.df.groupBy("leaf", "place", "token").agg(F.sum("docs").alias("n")).where(F.col("n") >= min_docs).drop("n")
+    steady = tokens.df.groupBy("leaf", "place", "token").agg(F.sum("docs").alias("n"), F.max("total").alias("total")).where((F.col("n") >= min_docs) & (F.col("n") * SHARE >= F.col("total"))).drop("n", "total")
     placed = tokens.df.join(steady.withColumn("stays", F.lit(True)), ["leaf", "place", "token"], "left").withColumn("stays", F.coalesce("stays", F.lit(False)) | (F.col("place") < depth))
     sign = F.xxhash64("place", F.when(F.col("stays"), F.col("token")))
     templates = placed.groupBy("leaf", *OWN).agg(F.sum(F.col("stays").cast("int")).alias("kept"), F.count("*").alias("size"), F.sum(F.shiftright(sign, 32)).alias("a"), F.bit_xor(sign).alias("b"))
@@ -136,9 +138,9 @@ f AS (SELECT doc_id, pos, form, string_split(form, ' ') AS ts FROM l WHERE form
 k AS (SELECT *, len(ts) || '|' || array_to_string(ts[1:3], ' ') AS leaf FROM f),
 p AS (SELECT DISTINCT leaf, form, ts, doc_id FROM k),
 m AS (SELECT leaf, form, any_value(ts) AS ts, count(*) AS docs FROM p GROUP BY 1, 2),
-x AS (SELECT leaf FROM m GROUP BY 1 HAVING count(*) > 1 AND sum(docs) >= 3),
-t AS (SELECT leaf, form, docs, unnest(ts) AS tok, unnest(range(0, len(ts))) AS place FROM m WHERE leaf IN (SELECT leaf FROM x)),
-s AS (SELECT leaf, place, tok FROM t GROUP BY 1, 2, 3 HAVING sum(docs) >= 3),
+x AS (SELECT leaf, sum(docs) AS total FROM m GROUP BY 1 HAVING count(*) > 1 AND sum(docs) >= 3),
+t AS (SELECT m.leaf, form, docs, total, unnest(ts) AS tok, unnest(range(0, len(ts))) AS place FROM m JOIN x ON x.leaf = m.leaf),
+s AS (SELECT leaf, place, tok FROM t GROUP BY 1, 2, 3 HAVING sum(docs) >= 3 AND 10 * sum(docs) >= max(total)),
 q AS (SELECT t.leaf, t.form, list(CASE WHEN s.tok IS NOT NULL OR t.place < 3 THEN t.tok END ORDER BY t.place) AS lit FROM t LEFT JOIN s ON s.leaf = t.leaf AND s.place = t.place AND s.tok = t.tok GROUP BY 1, 2),
 e AS (SELECT leaf, form, CASE WHEN 2 * len(list_filter(lit, lambda z: z IS NOT NULL)) >= len(lit) THEN leaf || '~' || lit::VARCHAR ELSE form END AS template FROM q),
 a AS (SELECT p.doc_id, p.leaf, p.form, coalesce(e.template, p.form) AS template FROM p LEFT JOIN e ON e.leaf = p.leaf AND e.form = p.form),
