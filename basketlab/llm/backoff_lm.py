@@ -5,9 +5,15 @@ Counts cover every document. A token's score is the relative frequency of the lo
 occur at least `least` times; each step to a shorter n-gram multiplies by `ALPHA`, and the end of the way
 is the token's own share of all tokens. A document's score is the sum of the natural logarithms.
 
-The count tables live in ranges of the n-gram hash. Blocks of documents explode their n-grams, add them up
-within the block, and join the tables range by range; the counts that come back are summed per document. An n-gram is
-named by its whole 64-bit hash, so two n-grams share a count only where all 64 bits agree.
+Relationally: explode every document to its n-grams; count tables are the sums by n-gram, partitioned by its hash; the
+exploded n-grams join them on the n-gram; what each token finds is summed per document. `count_tables` returns the
+tables, and `scores_by_rows` is this plan in DataFrame functions, one row per n-gram.
+
+`backoff_scores` is the same plan with packed rows: one row holds what a block of documents has of a hash range. Blocks
+explode their n-grams and add them up before the shuffle (a word that fills the corpus is one entry per block), a range
+of the table is the sum of what its blocks sent, the join answers each block in the order it asked, and the answers are
+summed per document. At a row for each n-gram the exchange takes several times the disk (see the README). An n-gram
+is named by its whole 64-bit hash, so two n-grams share a count only where all 64 bits agree.
 
 Defined cases: null and empty texts have no words and a score of 0; a null id is counted and scored;
 repeated rows each count and each give a row; an empty table gives no rows; columns beyond id and text are
@@ -16,17 +22,21 @@ not read; words are case-sensitive runs of non-space characters.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+import math
+from collections.abc import Callable, Iterator
+from itertools import groupby
 
 import numpy as np
-from pyspark.sql import DataFrame, SparkSession
+import pyarrow as pa
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from basketlab.llm.exchange import Block, ask, make_blocks, n_ranges, pack64, planes, reduce_ranges, rejoin, split_ranges, unpack64, unplanes
+from basketlab.llm.exchange import Block, ask, make_blocks, n_ranges, pack64, planes, reduce_ranges, rejoin, rows_of, split_ranges, to_batches, unpack64, unplanes
 from basketlab.llm.textkit import U64, Words, mix, window_ok, windows
 from basketlab.runtime import Stage, release, ship
 
 ALPHA = 0.4
+NO_ID = -(1 << 63)
 OUT = "id long, n_words long, log_score double, per_word double"
 
 
@@ -51,27 +61,82 @@ def block_grams(block: Block, order: int) -> tuple[list, np.ndarray, np.ndarray]
     return parts, keys, n
 
 
-def backoff_scores(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", order: int = 3, least: int = 2) -> DataFrame:
-    """(id_col, n_words, log_score, per_word), one row per row of docs."""
-    ship(spark)
-    low_id = -(1 << 63)
-    kind = dict(docs.dtypes)[id_col]
-    known = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(low_id)).alias("id"), F.col(text_col).alias("text"))
-    blocks = make_blocks(spark, known, "id", "text", "lm-blocks")
-    ranges = max(64, n_ranges(blocks.df, 0.4))
+def _asks(order: int, ranges: int) -> Callable[[Block], Iterator[tuple]]:
+    """The exploded n-grams of a block, added up, by hash range."""
 
     def asks(block: Block) -> Iterator[tuple]:
-        parts, keys, n = block_grams(block, order)
-        words = sum(p[3] for p in parts)
+        _, keys, n = block_grams(block, order)
         for r, a, b in split_ranges(keys, ranges):
             yield r, pack64(keys[a:b]), planes(n[a:b].astype(np.uint32))
 
+    return asks
+
+
+def _range_table(rows: list[dict]) -> tuple[np.ndarray, np.ndarray, np.ndarray, list[int]]:
+    """One range of the count tables: its n-grams and counts, the place in them of each entry asked, and entries per block."""
+    keys = [unpack64(r["keys"]) for r in rows]
+    n = np.concatenate([unplanes(r["extra"], np.uint32) for r in rows])
+    grams_, place = np.unique(np.concatenate(keys), return_inverse=True)
+    return grams_, np.bincount(place, n).astype(np.uint64), place, [len(k) for k in keys]
+
+
+def _known(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    return docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID)).alias("id"), F.col(text_col).alias("text"))
+
+
+def count_tables(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", order: int = 3) -> DataFrame:
+    """(gram long, n long): every distinct n-gram of 1 to `order` words by its hash, with its count over all documents, partitioned by hash."""
+    ship(spark)
+    blocks = make_blocks(spark, _known(docs, id_col, text_col), "id", "text", "lm-blocks")
+    asked = ask(blocks.df, _asks(order, max(64, n_ranges(blocks.df, 0.4))))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for _, rows in groupby(rows_of(batches), key=lambda r: r["rng"]):
+            gram, n, *_ = _range_table(list(rows))
+            yield pa.RecordBatch.from_arrays([pa.array(gram.view(np.int64)), pa.array(n.astype(np.int64))], names=["gram", "n"])
+
+    table = Stage(spark, asked.repartition("rng").sortWithinPartitions("rng", "block").mapInArrow(run, "gram long, n long"), "lm-tables", arrow_rows=16)
+    blocks.drop()
+    release(spark)
+    return table.df
+
+
+def scores_by_rows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", least: int = 2) -> DataFrame:
+    """The plan for three words at a row per n-gram, in DataFrame functions; the same columns as backoff_scores.
+
+    Documents are told apart by row numbers, so docs must give the same rows each time: files or a staged table.
+    """
+    words = F.regexp_extract_all(F.coalesce(F.col(text_col).cast("string"), F.lit("")), F.lit(r"[^\x20\x09-\x0D]+"), F.lit(0))
+    d = docs.select(F.col(id_col).alias("id"), words.alias("ws")).withColumn("row", F.monotonically_increasing_id())
+    # n-gram n ends at token i: its own count, and as the beginning of the longer one that ends at i + 1
+    token = F.transform("ws", lambda w, i: F.array(F.struct(F.lit(1).alias("n"), i.alias("i"), F.xxhash64(w).alias("g")), F.struct(F.lit(2).alias("n"), i.alias("i"), F.when(i > 0, F.xxhash64(F.get("ws", i - 1), w)).alias("g")), F.struct(F.lit(3).alias("n"), i.alias("i"), F.when(i > 1, F.xxhash64(F.get("ws", i - 2), F.get("ws", i - 1), w)).alias("g"))))
+    grams_ = d.select("row", F.inline(F.flatten(token))).where("g is not null")
+    table = grams_.groupBy("n", "g").agg(F.count("*").alias("c"))
+    met = grams_.join(table, ["n", "g"])
+    own = met.select("row", "i", "n", "c", F.lit(False).alias("head"))
+    ahead = met.where("n < 3").select("row", (F.col("i") + 1).alias("i"), "n", "c", F.lit(True).alias("head"))
+
+    def at(n: int, head: bool) -> Column:
+        return F.max(F.when((F.col("n") == n) & (F.col("head") == head), F.col("c")))
+
+    per = own.unionByName(ahead).groupBy("row", "i").agg(at(1, False).alias("c1"), at(2, False).alias("c2"), at(3, False).alias("c3"), at(1, True).alias("b1"), at(2, True).alias("b2")).where("c1 is not null")
+    total = table.where("n = 1").agg(F.sum("c").alias("all"))
+    value = F.when(F.col("c3") >= least, F.log(F.col("c3") / F.col("b2"))).when(F.col("c2") >= least, F.log(F.col("c2") / F.col("b1")) + F.when(F.col("i") > 1, math.log(ALPHA)).otherwise(0.0)).otherwise(F.log(F.col("c1") / F.col("all")) + F.least("i", F.lit(2)) * math.log(ALPHA))
+    sums = per.crossJoin(F.broadcast(total)).groupBy("row").agg(F.sum(value).alias("s"))  # one row beside all
+    out = d.select("row", "id", F.size("ws").cast("long").alias("n_words")).join(sums, "row", "left")
+    return out.select(F.col("id").alias(id_col), "n_words", F.round(F.coalesce("s", F.lit(0.0)), 6).alias("log_score"), F.round(F.coalesce(F.col("s") / F.col("n_words"), F.lit(0.0)), 6).alias("per_word"))
+
+
+def backoff_scores(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", order: int = 3, least: int = 2) -> DataFrame:
+    """(id_col, n_words, log_score, per_word), one row per row of docs."""
+    ship(spark)
+    kind = dict(docs.dtypes)[id_col]
+    blocks = make_blocks(spark, _known(docs, id_col, text_col), "id", "text", "lm-blocks")
+    asks = _asks(order, max(64, n_ranges(blocks.df, 0.4)))
+
     def tell(rows: list[dict]) -> list[bytes]:
-        keys = [unpack64(r["keys"]) for r in rows]
-        n = np.concatenate([unplanes(r["extra"], np.uint32) for r in rows])
-        _, inverse = np.unique(np.concatenate(keys), return_inverse=True)
-        total = np.bincount(inverse, n)[inverse].astype(np.uint64)
-        return [planes(x) for x in np.split(total, np.cumsum([len(k) for k in keys])[:-1])]
+        _, n, place, sizes = _range_table(rows)
+        return [planes(x) for x in np.split(n[place], np.cumsum(sizes)[:-1])]
 
     counts = Stage(spark, reduce_ranges(ask(blocks.df, asks), tell), "lm-counts", arrow_rows=16)
     release(spark)
@@ -104,7 +169,7 @@ def backoff_scores(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id",
                 yield int(block.ids[i + d]), b - a, round(s, 6), round(s / (b - a), 6) if b > a else 0.0
 
     final = rejoin(blocks.df, {"counts": counts.df}, score, OUT)
-    out = final.select(F.when(F.col("id") != low_id, F.col("id")).cast(kind).alias(id_col), "n_words", "log_score", "per_word")
+    out = final.select(F.when(F.col("id") != NO_ID, F.col("id")).cast(kind).alias(id_col), "n_words", "log_score", "per_word")
     result = Stage(spark, out, "lm-result", arrow_rows=16)
     del final, out
     blocks.drop(), counts.drop()
@@ -113,9 +178,6 @@ def backoff_scores(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id",
 
 
 def _token_total(blocks: DataFrame) -> int:
-    from basketlab.llm.exchange import rows_of, to_batches
-    import pyarrow as pa
-
     schema = pa.schema([("n", pa.int64())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
