@@ -5,8 +5,11 @@ and joined by single spaces. Patterns are the windows of `size` consecutive word
 or the whole item where it is shorter. Each text is scanned once; match ends map back through the word
 table to words of the normalised text and to code-point offsets of the original.
 
-One automaton holds all patterns while the benchmark's bytes stay under `shard_bytes`; a larger one is
-dealt to several, each bounded, held one at a time, and the hits of a text are united over them.
+One automaton holds all patterns while the benchmark has at most `shard_bytes` bytes of text; only then is it
+one broadcast, of that proven size. A larger benchmark is dealt to shards of about that size: each is
+broadcast, scanned against all documents in a job of its own and let go, and the hits of a document are
+united over the jobs. Items longer than `PIECE_WORDS` words are cut into pieces that overlap by a window less
+one word, so no item is larger than a shard. An automaton is built once per worker and shard.
 
 Defined cases: null texts and texts without words have no hits; items without words never occur; null or
 repeated item ids count once (null reads "null"); a null document id is kept; repeated rows each give a
@@ -16,17 +19,23 @@ row; empty tables give no rows or no hits; columns beyond id and text are not re
 from __future__ import annotations
 
 import hashlib
-from collections.abc import Iterator
+import uuid
+from collections.abc import Callable, Iterator
+from functools import reduce
 
 import ahocorasick
 import numpy as np
 import pyarrow as pa
+from pyspark import Broadcast
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from basketlab.llm.exchange import arrow_schema, keep_rows, to_batches
+from basketlab.llm.exchange import arrow_schema, expand, keep_rows, squeeze, to_batches
 from basketlab.llm.textkit import binary_parts
-from basketlab.runtime import ship
+from basketlab.runtime import Stage, ship
+
+SHARD_BYTES = 1 << 20
+PIECE_WORDS = 20_000
 
 OUT = "id long, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean, spans string"
 WORD = np.zeros(256, bool)
@@ -87,81 +96,175 @@ def original_spans(raw: np.ndarray, hit: np.ndarray) -> str:
     return ",".join(f"{point[start[a]]}:{point[end[b - 1]]}" for a, b in edge.reshape(-1, 2))
 
 
-def _shards(spark: SparkSession, benchmark: DataFrame, shard_bytes: int) -> list:
-    """Broadcast lists of (item, text), each of about shard_bytes at most."""
-    bench = benchmark.select(F.coalesce(F.col("item_id").cast("string"), F.lit("null")).alias("item"), F.col("text").cast("string").alias("text")).where("text is not null")
-    total = bench.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0]
-    n = int(total // shard_bytes) + 1
-    parts = [bench if n == 1 else bench.where(F.pmod(F.xxhash64("item", "text"), F.lit(n)) == s) for s in range(n)]
-    return [spark.sparkContext.broadcast([(r[0], r[1].encode()) for r in p.orderBy("item", "text").toLocalIterator()]) for p in parts]
+def _pieces(size: int) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    schema = pa.schema([("item", pa.string()), ("words", pa.binary())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        def rows() -> Iterator[tuple]:
+            for b in batches:
+                for item, raw in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
+                    words = normal(raw.encode())
+                    for i in range(0, max(1, len(words) - size + 1), PIECE_WORDS):
+                        if words:
+                            yield item, b" ".join(words[i : i + PIECE_WORDS + size - 1])
+
+        yield from to_batches(rows(), schema)
+
+    return run
+
 
+class Benchmark:
+    """The items' words, staged, and the number of shards they take."""
 
-def find_hits(raw: list[bytes], shards: list, only: ahocorasick.Automaton | None, size: int) -> list[tuple[int, np.ndarray | None, set[str]]]:
+    def __init__(self, spark: SparkSession, benchmark: DataFrame, size: int, shard_bytes: int) -> None:
+        rows = benchmark.select(F.coalesce(F.col("item_id").cast("string"), F.lit("null")).alias("item"), F.col("text").cast("string").alias("text")).where("text is not null")
+        self.spark, self.stage = spark, Stage(spark, rows.mapInArrow(_pieces(size), "item string, words binary"), "dec-bench")
+        total = self.stage.df.agg(F.coalesce(F.sum(F.octet_length("words")), F.lit(0))).first()[0]
+        self.shards = int(total // shard_bytes) + 1
+
+    def send(self, shard: int) -> Broadcast:
+        """One shard as a broadcast list of (item, words): about shard_bytes."""
+        part = self.stage.df.where(F.pmod(F.xxhash64("item", "words"), F.lit(self.shards)) == shard).orderBy("item", "words").toArrow()
+        return self.spark.sparkContext.broadcast(list(zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True)))
+
+
+_built: dict[tuple[str, int], ahocorasick.Automaton | None] = {}
+
+
+def _automaton_of(sent: Broadcast, name: str, size: int) -> ahocorasick.Automaton | None:
+    """The shard's automaton; a worker keeps the last one it built."""
+    if (name, size) not in _built:
+        _built.clear()
+        _built[name, size] = automaton(sent.value, size)
+    return _built[name, size]
+
+
+def find_hits(raw: list[bytes], a: ahocorasick.Automaton | None) -> list[tuple[int, np.ndarray | None, set[str]]]:
     """Words, hit words and occurring items of each text.
 
     A text is held as one line with a space on either side of each word, not as a list of its words.
     """
-    lines = [b" ".join([b"", *normal(x), b""]).decode("latin-1") for x in raw]
-    hits: dict[int, tuple[np.ndarray, set[str]]] = {}
-    for s in range(len(shards)):
-        a = only if len(shards) == 1 else automaton(shards[s].value, size)
-        if a is None:
-            continue
-        for d, line in enumerate(lines):
-            if len(line) > 1:
-                hit, items = hits.get(d) or (np.zeros(line.count(" ") - 1, bool), set())
-                scan(a, line, hit, items, [])
-                if items:
-                    hits[d] = (hit, items)
-    return [(line.count(" ") - 1, *hits.get(d, (None, set()))) for d, line in enumerate(lines)]
+    out = []
+    for x in raw:
+        line = b" ".join([b"", *normal(x), b""]).decode("latin-1")
+        n = line.count(" ") - 1
+        hit, items = np.zeros(n, bool), set()
+        if a is not None and n:
+            scan(a, line, hit, items, [])
+        out.append((n, hit if items else None, items))
+    return out
 
 
 def tainted(n_words: int, n_hit: int) -> bool:
     return n_hit > 0 and 20 * n_hit >= n_words
 
 
-def keep_clean(spark: SparkSession, docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 13, shard_bytes: int = 8 << 20) -> DataFrame:
-    """Rows of docs that are not contaminated, all columns untouched."""
-    ship(spark)
-    shards = _shards(spark, benchmark, shard_bytes)
-
-    def make():
-        only = automaton(shards[0].value, size) if len(shards) == 1 else None
-
-        def holds(_: pa.Array, texts: pa.Array) -> np.ndarray:
-            buf, offs = binary_parts(texts.cast(pa.string()))
-            raw = [buf[a:b].tobytes() for a, b in zip(offs[:-1], offs[1:], strict=True)]
-            return np.array([not tainted(n, 0 if hit is None else int(hit.sum())) for n, hit, _ in find_hits(raw, shards, only, size)], bool)
+def _raw(texts: pa.Array) -> list[bytes]:
+    buf, offs = binary_parts(texts)
+    return [buf[a:b].tobytes() for a, b in zip(offs[:-1], offs[1:], strict=True)]
 
-        return holds
 
-    return keep_rows(docs, id_col, text_col, make)
+def _verdict(key: int | None, text: bytes, n: int, hit: np.ndarray | None, items: set[str]) -> tuple:
+    k = 0 if hit is None else int(hit.sum())
+    return key, n, k, len(items), hashlib.sha256(",".join(sorted(items)).encode()).hexdigest(), tainted(n, k), original_spans(np.frombuffer(text, np.uint8), hit) if k else ""
 
 
-def contamination(spark: SparkSession, docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 13, shard_bytes: int = 8 << 20) -> DataFrame:
-    """(id_col, n_words, n_hit, n_items, items_sha256, contaminated, spans), one row per row of docs, lazily."""
-    ship(spark)
-    shards = _shards(spark, benchmark, shard_bytes)
-    schema = arrow_schema(OUT)
+def _hits_of_shard(docs: DataFrame, bench: Benchmark, shard: int, size: int) -> Stage:
+    """(row, hit, items) of the rows that the shard's patterns occur in; docs is (row, text)."""
+    sent = bench.send(shard)
+    name, schema = uuid.uuid4().hex, pa.schema([("row", pa.int64()), ("hit", pa.binary()), ("items", pa.list_(pa.string()))])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        only = automaton(shards[0].value, size) if len(shards) == 1 else None
+        a = _automaton_of(sent, name, size)
+        for b in batches:
+            found = [(row, squeeze(np.packbits(hit)), sorted(items)) for row, (_, hit, items) in zip(b.column(0).to_pylist(), find_hits(_raw(b.column(1)), a), strict=True) if hit is not None]
+            if found:
+                yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*found, strict=True), schema, strict=True)], schema=schema)
+
+    out = Stage(bench.spark, docs.mapInArrow(run, "row long, hit binary, items array<string>"), "dec-hits")
+    sent.destroy()
+    return out
 
-        def rows() -> Iterator[tuple]:
-            for batch in batches:
-                buf, offs = binary_parts(batch.column(1))
-                raw = [buf[a:b].tobytes() for a, b in zip(offs[:-1], offs[1:], strict=True)]
-                for d, (key, (n, hit, items)) in enumerate(zip(batch.column(0).to_pylist(), find_hits(raw, shards, only, size), strict=True)):
-                    k = 0 if hit is None else int(hit.sum())
-                    yield key, n, k, len(items), hashlib.sha256(",".join(sorted(items)).encode()).hexdigest(), tainted(n, k), original_spans(buf[offs[d] : offs[d + 1]], hit) if k else ""
 
-        yield from to_batches(rows(), schema)
+def _by_shards(spark: SparkSession, docs: DataFrame, bench: Benchmark, text_col: str, size: int) -> tuple[str, Stage, DataFrame]:
+    """Documents staged with a row number, its name, and all shards' hits per row (one entry per shard at most)."""
+    row = f"row_{uuid.uuid4().hex}"
+    base = Stage(spark, docs.withColumn(row, F.monotonically_increasing_id()), "dec-docs")
+    texts = base.df.select(F.col(row).alias("row"), F.col(text_col).cast("string").alias("text"))
+    hits = [_hits_of_shard(texts, bench, s, size).df for s in range(bench.shards)]
+    every = reduce(DataFrame.unionByName, hits)
+    return row, base, every.groupBy("row").agg(F.collect_list("hit").alias("hits"), F.array_distinct(F.flatten(F.collect_list("items"))).alias("items"))
+
 
-    kind = dict(docs.dtypes)[id_col]
-    found = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text")).mapInArrow(run, OUT)
+def contamination(spark: SparkSession, docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 13, shard_bytes: int = SHARD_BYTES) -> DataFrame:
+    """(id_col, n_words, n_hit, n_items, items_sha256, contaminated, spans), one row per row of docs."""
+    ship(spark)
+    bench = Benchmark(spark, benchmark, size, shard_bytes)
+    schema, kind = arrow_schema(OUT), dict(docs.dtypes)[id_col]
+    src = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"))
+    if bench.shards == 1:
+        sent = bench.send(0)
+        name = uuid.uuid4().hex
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            a = _automaton_of(sent, name, size)
+
+            def rows() -> Iterator[tuple]:
+                for b in batches:
+                    raw = _raw(b.column(1))
+                    for key, text, found in zip(b.column(0).to_pylist(), raw, find_hits(raw, a), strict=True):
+                        yield _verdict(key, text, *found)
+
+            yield from to_batches(rows(), schema)
+
+        found = src.mapInArrow(run, OUT)
+    else:
+        row, base, hits = _by_shards(spark, src, bench, "text", size)
+
+        def unite(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            def rows() -> Iterator[tuple]:
+                for b in batches:
+                    raw = _raw(b.column(1))
+                    for key, text, parts, items in zip(b.column(0).to_pylist(), raw, b.column(2).to_pylist(), b.column(3).to_pylist(), strict=True):
+                        n = len(normal(text))
+                        hit = reduce(np.logical_or, (np.unpackbits(expand(p), count=n).astype(bool) for p in parts)) if parts else None
+                        yield _verdict(key, text, n, hit, set(items or ()))
+
+            yield from to_batches(rows(), schema)
+
+        found = base.df.join(hits, base.df[row] == hits["row"], "left").select("id", "text", "hits", "items").mapInArrow(unite, OUT)
     return found.select(F.col("id").cast(kind).alias(id_col), "n_words", "n_hit", "n_items", "items_sha256", "contaminated", "spans")
 
 
+def keep_clean(spark: SparkSession, docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 13, shard_bytes: int = SHARD_BYTES) -> DataFrame:
+    """Rows of docs that are not contaminated, all columns untouched."""
+    ship(spark)
+    bench = Benchmark(spark, benchmark, size, shard_bytes)
+    if bench.shards == 1:
+        sent = bench.send(0)
+        name = uuid.uuid4().hex
+
+        def make() -> Callable[[pa.Array, pa.Array], np.ndarray]:
+            a = _automaton_of(sent, name, size)
+            return lambda _, texts: np.array([not tainted(n, 0 if hit is None else int(hit.sum())) for n, hit, _ in find_hits(_raw(texts.cast(pa.string())), a)], bool)
+
+        return keep_rows(docs, id_col, text_col, make)
+    row, base, hits = _by_shards(spark, docs, bench, text_col, size)
+
+    def bad(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            gone = []
+            for r, text, parts in zip(b.column(0).to_pylist(), _raw(b.column(1)), b.column(2).to_pylist(), strict=True):
+                n = len(normal(text))
+                if tainted(n, int(reduce(np.logical_or, (np.unpackbits(expand(p), count=n).astype(bool) for p in parts)).sum())):
+                    gone.append(r)
+            yield pa.RecordBatch.from_arrays([pa.array(gone, pa.int64())], names=["bad"])
+
+    texts = base.df.select(F.col(row), F.col(text_col).cast("string").alias("text"))
+    gone = texts.join(hits, texts[row] == hits["row"]).select("row", "text", "hits").mapInArrow(bad, "bad long")
+    return base.df.join(gone, base.df[row] == gone["bad"], "left_anti").select(*docs.columns)
+
+
 def op10_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     read = spark.read.parquet
     return contamination(spark, read(f"{sf_dir}/documents.parquet").select("doc_id", "text"), read(f"{sf_dir}/benchmark.parquet")).drop("spans")
