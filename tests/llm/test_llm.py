@@ -1,14 +1,16 @@
 """Corpus operators against brute force on small tables with nulls, ties, repeats, long and empty texts, and extra columns."""
 
 import hashlib
+import math
 import random
 import re
 
 import numpy as np
 import pytest
+import xxhash
 from pyspark.sql import functions as F
 
-from basketlab.llm import backoff_lm, bpe, chat, decontamination, exchange, jaccard_join, line_templates, quality, seed_extend, suffix_dedup, warc
+from basketlab.llm import backoff_lm, bpe, chat, decontamination, exchange, jaccard_join, line_templates, quality, seed_extend, suffix_dedup, textkit, warc
 
 R = random.Random(3)
 VOCAB = ["alpha", "beta", "gamma", "delta", "Épsilon", "zeta", "eta", "x1"]
@@ -170,14 +172,40 @@ def test_suffix_ranks_brute_force():
         assert suffix_dedup.repeated_starts(t, np.arange(len(cut)), size).tolist() == [cut.count(c) > 1 for c in cut]
 
 
-def test_decontamination(spark, docs):
-    bench = spark.createDataFrame([(1, " ".join(BASE.split()[10:40])), (2, "ONE, two"), (3, None), (4, "..."), (2, "ONE, two")], "item_id long, text string")
-    got = {(r.doc_id, r.n_words): r for r in decontamination.contamination(spark, docs, bench).collect()}
-    small = decontamination.contamination(spark, docs, bench, shard_bytes=100).collect()
-    assert sorted(map(str, got.values())) == sorted({str(r) for r in small})
-    assert got[3, 2].n_hit == 2 and got[3, 2].contaminated and got[3, 2].spans == "0:7" and got[0, 0].n_hit == 0
-    kept = decontamination.keep_clean(spark, docs, bench)
-    assert kept.columns == docs.columns and {r.doc_id for r in kept.collect()} >= {0, 1, 10, 11}
+def contaminated_rule(bench, text, size=13):
+    """(n_words, n_hit, item ids, contaminated) of a text."""
+    def norm(t):
+        return re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", re.sub("[A-Z]", lambda m: m[0].lower(), t or ""))
+
+    w, hit, items = norm(text), set(), set()
+    for item, t in bench:
+        p = norm(t)
+        k = min(size, len(p))
+        wins = {tuple(p[i : i + k]) for i in range(len(p) - k + 1)} if k else set()
+        for i in range(len(w) - k + 1 if k else 0):
+            if tuple(w[i : i + k]) in wins:
+                hit |= set(range(i, i + k))
+                items.add("null" if item is None else str(item))
+    return len(w), len(hit), sorted(items), bool(hit) and 20 * len(hit) >= len(w)
+
+
+def test_decontamination(spark, docs, monkeypatch):
+    rows = [(1, " ".join(BASE.split()[10:40])), (2, "ONE, two"), (3, None), (4, "..."), (2, "ONE, two"), (None, "Épsilon9 x1"), (10, prose(3000, 9)[200:9000]), (11, "x")]
+    bench = spark.createDataFrame(rows, "item_id long, text string")
+    want = []
+    for i, t in pairs():
+        n, k, items, bad = contaminated_rule(rows, t)
+        want.append((i, n, k, len(items), hashlib.sha256(",".join(items).encode()).hexdigest(), bad))
+    monkeypatch.setattr(decontamination, "PIECE_WORDS", 50)
+    one = decontamination.contamination(spark, docs, bench)
+    assert rows_of(one.drop("spans")) == sorted(want, key=str)
+    assert one.where("doc_id = 3").first().spans == "0:7"
+    # the same from several shards, and both ways of keeping rows
+    assert rows_of(decontamination.contamination(spark, docs, bench, shard_bytes=900)) == rows_of(one)
+    for size in (1 << 20, 900):
+        kept = decontamination.keep_clean(spark, docs, bench, shard_bytes=size)
+        assert kept.columns == docs.columns
+        assert sorted(((r.doc_id, r.text) for r in kept.collect()), key=str) == sorted(((i, t) for i, t in pairs() if not contaminated_rule(rows, t)[3]), key=str)
 
 
 def test_bpe_equals_library(spark, docs):
@@ -195,24 +223,88 @@ def test_bpe_equals_library(spark, docs):
     assert sorted(r.text for r in back.collect()) == sorted(r.text or "" for r in both.collect())
 
 
-def test_quality(spark, docs):
-    labels = spark.createDataFrame([(5, 1, 0), (11, 0, 0), (9, None, 0), (None, 1, 0)], "doc_id long, quality int, toxic int")
-    model = quality.fit(spark, docs, labels)
-    for r in quality.judge(spark, docs, model).collect():
-        t = next(u for i, u in pairs() if i == r.doc_id and len(words(u)) == r.n_words)
+def quality_rule(rows, labels):
+    """Base counts, score and verdict of every text, from the definition, word by word."""
+    from collections import Counter, defaultdict
+
+    def bucket(*ws):
+        h = np.array([textkit.Words(np.frombuffer(w.encode(), np.uint8), np.array([0, len(w.encode())])).hash[0] for w in ws])
+        return int((h if len(ws) == 1 else textkit.windows(h, 2))[0] >> np.uint64(50))
+
+    feats = [Counter([bucket(x) for x in w] + [bucket(*x) for x in zip(w, w[1:], strict=False)]) for w in (words(t) for _, t in rows)]
+    said = defaultdict(set)
+    for i, q in labels:
+        if i is not None and q is not None:
+            said[i].add(q)
+    kind = {i: min(q) for i, q in said.items() if len(q) == 1}
+
+    def ratio(which):
+        raw, good = Counter(), Counter()
+        for (i, _), f in zip(rows, feats, strict=True):
+            raw += f
+            if which(i):
+                good += f
+        if not good:
+            return lambda b: 0.0
+        g, r = sum(good.values()) + quality.BUCKETS, sum(raw.values()) + quality.BUCKETS
+        return lambda b: math.log((good[b] + 1) / g) - math.log((raw[b] + 1) / r)
+
+    def score(f, rule):
+        return round(sum(n * rule(b) for b, n in f.items()) / max(sum(f.values()), 1), 9)
+
+    half = {i: int(quality.half_of(np.array([i]))[0]) for i in kind}
+    others = [ratio(lambda i, h=h: kind.get(i) == 1 and half[i] != h) for h in (0, 1)]
+    held = [(score(f, others[half[i]]), kind[i]) for (i, t), f in zip(rows, feats, strict=True) if i in kind and len(words(t)) >= 50]
+    cut = -math.inf
+    if {q for _, q in held} == {0, 1}:
+        values = sorted({s for s, _ in held})
+        costs = [quality.GOOD_WEIGHT * sum(q == 1 and s < v for s, q in held) + sum(q == 0 and s >= v for s, q in held) for v in [*values, math.inf]]
+        k = costs.index(min(costs))
+        cut = -math.inf if k in (0, len(values)) else (values[k - 1] + values[k]) / 2
+    every = ratio(lambda i: kind.get(i) == 1)
+    out = []
+    for (i, t), f in zip(rows, feats, strict=True):
         w = words(t)
         tri = [tuple(w[k : k + 3]) for k in range(len(w) - 2)]
-        rep = {k + j for k, x in enumerate(tri) if tri.count(x) > 1 for j in range(3)}
+        many = Counter(tri)
+        rep = {k + j for k, x in enumerate(tri) if many[x] > 1 for j in range(3)}
         seen, dup = set(), 0
         for line in (t or "").split("\n"):
             dup += line in seen
             if words(line):
                 seen.add(line)
-        assert (r.word_chars, r.n_symbols, r.n_dup_lines, r.n_repeat_words) == (sum(map(len, w)), len(re.findall(r"[#*$%&|<>]", t or "")), dup, len(rep))
-        assert r.base_failed == (len(w) < 50 or 100 * len(rep) > 50 * len(w)) and not (r.base_failed and r.kept)
+        failed = len(w) < 50 or 100 * len(rep) > 50 * len(w)
+        s = score(f, every)
+        out.append((i, len(w), sum(map(len, w)), len(re.findall(r"[#*$%&|<>]", t or "")), dup, len(rep), failed, s, not failed and s >= cut))
+    return out
+
+
+def near(got, want):
+    """Rows equal but for the last digits of sums of logarithms."""
+    got, want = sorted(got, key=lambda r: str(r[:7])), sorted(want, key=lambda r: str(r[:7]))
+    return len(got) == len(want) and all(g[:7] == w[:7] and g[8] == w[8] and abs(g[7] - w[7]) < 2e-9 for g, w in zip(got, want, strict=True))
+
+
+def test_quality(spark, docs):
+    labels = [(5, 1), (11, 0), (9, None), (None, 1), (5, 1)]
+    frame = spark.createDataFrame([(*x, 0) for x in labels], "doc_id long, quality int, toxic int")
+    model = quality.fit(spark, docs, frame)
+    assert near([tuple(r) for r in quality.judge(spark, docs, model).collect()], quality_rule(pairs(), labels))
     assert quality.cut_point([(-1.0, 0, 5), (0.0, 1, 9)]) == -0.5 and quality.cut_point([(0.0, 1, 3)]) == -np.inf
 
 
+def test_quality_verdicts_against_the_rule(spark):
+    d = "/root/testdata/sf0.001"
+    docs = spark.read.parquet(f"{d}/documents.parquet")
+    labels = spark.read.parquet(f"{d}/labels.parquet")
+    model = quality.fit(spark, docs, labels)
+    rows = [(r.doc_id, r.text) for r in docs.collect()]
+    want = quality_rule(rows, [(r.doc_id, r.quality) for r in labels.collect()])
+    assert near([tuple(r) for r in quality.judge(spark, docs, model).collect()], want)
+    kept = {r.doc_id for r in quality.keep_good(spark, docs, model).collect()}
+    assert kept == {w[0] for w in want if w[8]} and 0 < len(kept) < len(rows)
+
+
 def test_warc(spark, tmp_path):
     big = "é" * 80
     pages = spark.createDataFrame([(3, "http://a/ü x", big, 1), (1, None, big, 1), (2, "u", None, 1), (4, "u", "short", 1), (5, "u", "short", 1), (None, "u", big, 1)], "page_id long, url string, html string, block int")
@@ -288,12 +380,12 @@ def template_rule(rows, min_docs=3, depth=3):
         if len(fs) == 1 or sum(len(docs_of[f]) for f in fs) < min_docs:
             template |= {f: f for f in fs}
             continue
-        weight = defaultdict(int)
+        weight, total = defaultdict(int), sum(len(docs_of[f]) for f in fs)
         for f in fs:
             for p, tok in enumerate(f.split(" ")):
                 weight[p, tok] += len(docs_of[f])
         for f in fs:
-            lit = tuple(tok if p < depth or weight[p, tok] >= min_docs else None for p, tok in enumerate(f.split(" ")))
+            lit = tuple(tok if p < depth or (weight[p, tok] >= min_docs and 10 * weight[p, tok] >= total) else None for p, tok in enumerate(f.split(" ")))
             template[f] = (leaf, lit) if 2 * sum(x is not None for x in lit) >= len(lit) else f
     group = defaultdict(set)
     for f, t in template.items():
@@ -332,14 +424,23 @@ def test_line_templates_against_the_rule(spark):
     assert all((g.n_lines, g.n_dropped, g._id, g._cut, g._c, g.own) == (7, "d", 1, "c", 4, 5) for g in got)
 
 
-def test_backoff_scores(spark, docs):
-    small = docs.where("doc_id in (3, 4, 5, 6, 7)")
-    import math
+def test_more_documents_do_not_bring_a_template_back(spark):
+    """A field of 40 words: every word reaches three documents in the larger corpus, and the lines still go."""
+    r = random.Random(6)
+    line = lambda: f"parcel left the hall {r.choice(VOCAB)}{'abcde'[r.randrange(5)]} with {r.choice(VOCAB)}{'abcde'[r.randrange(5)]}"
+    many = [(i, line()) for i in range(1200)]
+    for n in (100, 300, 1200):
+        d = spark.createDataFrame(many[:n], "doc_id long, text string")
+        got = {r.doc_id: r.n_dropped for r in line_templates.drop_recurring(spark, d).collect()}
+        assert got == {i: int(i > 0) for i in range(n)}
+
+
+def backoff_rule(rows):
     from collections import Counter
 
-    rows = [(r.doc_id, words(r.text)) for r in small.collect()]
-    c = Counter(tuple(w[i - n + 1 : i + 1]) for _, w in rows for i in range(len(w)) for n in (1, 2, 3) if i - n + 1 >= 0)
-    total = sum(len(w) for _, w in rows)
+    ws = [(i, words(t)) for i, t in rows]
+    c = Counter(tuple(w[i - n + 1 : i + 1]) for _, w in ws for i in range(len(w)) for n in (1, 2, 3) if i - n + 1 >= 0)
+    total = sum(len(w) for _, w in ws)
 
     def value(w, i):
         out, n = 0.0, min(i + 1, 3)
@@ -350,9 +451,23 @@ def test_backoff_scores(spark, docs):
             out, n = out + math.log(0.4), n - 1
         return out + math.log(c[(w[i],)] / total)
 
-    want = sorted((i, len(w), round(sum(value(w, k) for k in range(len(w))), 4)) for i, w in rows)
-    got = sorted((r.doc_id, r.n_words, round(r.log_score, 4)) for r in backoff_lm.backoff_scores(spark, small).collect())
-    assert [g[:2] for g in got] == [w[:2] for w in want] and all(abs(g[2] - w[2]) < 1e-3 for g, w in zip(got, want, strict=True))
+    return c, sorted(((i, len(w), sum(value(w, k) for k in range(len(w)))) for i, w in ws), key=str)
+
+
+def test_backoff_scores(spark, docs, tmp_path):
+    # null ids and texts, empty and long texts, repeated rows, other columns
+    rows = [*pairs(), (5, BASE), (None, None), (90, "same " * 30_000)]
+    d = spark.createDataFrame([(*r, "x") for r in rows], "doc_id long, text string, n_words string").repartition(3)
+    counts, want = backoff_rule(rows)
+    d.write.parquet(str(tmp_path / "d"))
+    for got in (backoff_lm.backoff_scores(spark, d), backoff_lm.scores_by_rows(spark.read.parquet(str(tmp_path / "d")))):
+        got = sorted(((r.doc_id, r.n_words, r.log_score) for r in got.collect()), key=lambda r: str(r[:2]))
+        want.sort(key=lambda r: str(r[:2]))
+        assert [g[:2] for g in got] == [w[:2] for w in want]
+        by = lambda x: sorted(v for *_, v in x)
+        assert all(abs(g - w) < 1e-3 + 1e-9 * abs(w) for g, w in zip(by(got), by(want), strict=True))
+    table = backoff_lm.count_tables(spark, d).collect()
+    assert sorted(r.n for r in table) == sorted(counts.values()) and len({r.gram for r in table}) == len(table)
 
 
 def test_words_that_share_40_bits_keep_their_counts(spark):
@@ -377,6 +492,86 @@ def test_empty_tables(spark, docs):
     bench = spark.createDataFrame([], "item_id long, text string")
     for df in (jaccard_join.jaccard_classes(spark, none), seed_extend.dedup_spans(spark, none), suffix_dedup.remove_repeats(spark, none), backoff_lm.backoff_scores(spark, none), line_templates.drop_recurring(spark, none), bpe.token_digests(spark, none), quality.judge(spark, none, quality.fit(spark, none, labels)), decontamination.contamination(spark, none, bench)):
         assert df.count() == 0
+    turns = spark.createDataFrame([], "conv_id long, turn long, role string, text string")
+    pages = spark.createDataFrame([], "page_id long, url string, html string")
+    assert chat.rotate(turns).count() == chat.render(chat.rotate(turns)).count() == 0
+    assert warc.round_trip(spark, pages).count() == 0
+    assert backoff_lm.count_tables(spark, none).count() == backoff_lm.scores_by_rows(none).count() == 0
+
+
+def test_long_pages_come_back(spark):
+    big = "<p>é</p>" * 400_000
+    pages = spark.createDataFrame([(2, "u", big), (1, "v", big), (3, "w", "")], "page_id long, url string, html string")
+    got = {r.page_id: r for r in warc.round_trip(spark, pages).collect()}
+    assert got[2].payload_bytes == len(big.encode()) and got[2].refers_to == 1 and got[1].record_type == "response"
+    assert got[2].payload_digest == hashlib.sha256(big.encode()).hexdigest()
+
+
+def pipeline_rule(rows, labels, bench):
+    """The five stages, each from its definition, over (doc_id, text)."""
+    from tokenizers import Tokenizer
+
+    verdict = quality_rule(rows, labels)
+    rows = [r for r, v in zip(rows, verdict, strict=True) if v[8]]
+    rows = [(i, t) for i, t, *_ in template_rule(rows)]
+
+    def shingles(t):
+        w = words(re.sub("[A-Z]", lambda m: m[0].lower(), t or ""))
+        return {tuple(w[i : i + 5]) for i in range(len(w) - 4)} if len(w) >= 5 else ({tuple(w)} if w else set())
+
+    sets = [shingles(t) for _, t in rows]
+    group = list(range(len(rows)))
+
+    def root(i):
+        while group[i] != i:
+            i = group[i]
+        return i
+
+    for i in range(len(rows)):
+        for j in range(i):
+            x, y = sets[i], sets[j]
+            if None not in (rows[i][0], rows[j][0]) and (rows[i] == rows[j] or (x and y and 100 * len(x & y) >= 80 * len(x | y))):
+                group[max(root(i), root(j))] = min(root(i), root(j))
+    copy = [xxhash.xxh64_intdigest((t or "").encode(), 42) for _, t in rows]
+    first = {}
+    for k, (i, _) in enumerate(rows):
+        if i is not None:
+            rank = (i, copy[k] - (copy[k] >> 63 << 64))
+            first[root(k)] = min(first.get(root(k), (rank, k)), (rank, k))
+    rows = [r for k, r in enumerate(rows) if r[0] is None or first[root(k)][1] == k]
+    rows = [(i, t) for i, t in rows if not contaminated_rule(bench, t)[3]]
+    t9 = Tokenizer.from_file(bpe.default_vocabulary())
+    out = []
+    for i, t in rows:
+        ids = t9.encode(t or "", add_special_tokens=False).ids
+        out.append((i, len(ids), hashlib.sha256(",".join(map(str, ids)).encode()).hexdigest(), hashlib.sha256(t9.decode(ids, skip_special_tokens=False).encode()).hexdigest()))
+    return sorted(out, key=str)
+
+
+def test_pipeline_against_the_rules(spark, tmp_path):
+    import corpus_pipeline as p
+
+    src = "/root/testdata/sf0.001"
+    docs = spark.read.parquet(f"{src}/documents.parquet")
+    bench = spark.read.parquet(f"{src}/benchmark.parquet")
+    item = max((r.text for r in bench.collect()), key=len)
+    some = [r.text for r in docs.where("n_chars > 600").limit(3).collect()]
+    more = [(None, some[0], "n", "s", 1), (7, some[1], "n", "s", 1), (7, some[1], "m", "s", 1), (7, prose(80, 31), "n", "s", 1), (9001, None, "n", None, None), (9002, "", "n", "s", 0), (9003, prose(60, 33) + " " + item, "n", "s", 1), (9004, prose(4000, 35), "n", "s", 1)]
+    more += [(9010 + k, prose(70, 40 + k) + "\nsubscribe to our letter no 1" + str(k), "n", "s", 1) for k in range(4)]
+    docs.unionByName(spark.createDataFrame(more, docs.schema)).withColumn("_copy", F.lit(1)).withColumn("node", F.lit("x")).repartition(3).write.parquet(f"{tmp_path}/documents.parquet")
+    for t in ("labels", "benchmark"):
+        spark.read.parquet(f"{src}/{t}.parquet").write.parquet(f"{tmp_path}/{t}.parquet")
+    rows = [(r.doc_id, r.text) for r in spark.read.parquet(f"{tmp_path}/documents.parquet").collect()]
+    want = pipeline_rule(rows, [(r.doc_id, r.quality) for r in spark.read.parquet(f"{src}/labels.parquet").collect()], [(r.item_id, r.text) for r in bench.collect()])
+    assert rows_of(p.run(spark, str(tmp_path)).select("doc_id", "n_tokens", "ids_sha256", "decoded_sha256")) == want and len(want) > 50
+
+
+def test_pipeline_of_nothing(spark, tmp_path):
+    import corpus_pipeline as p
+
+    for t in ("documents", "labels", "benchmark"):
+        spark.read.parquet(f"/root/testdata/sf0.001/{t}.parquet").limit(0).write.parquet(f"{tmp_path}/{t}.parquet")
+    assert p.run(spark, str(tmp_path)).count() == 0
 
 
 def test_pipeline_stages(spark):
