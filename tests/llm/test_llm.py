@@ -427,7 +427,8 @@ def test_line_templates_against_the_rule(spark):
 def test_more_documents_do_not_bring_a_template_back(spark):
     """A field of 40 words: every word reaches three documents in the larger corpus, and the lines still go."""
     r = random.Random(6)
-    line = lambda: f"parcel left the hall {r.choice(VOCAB)}{'abcde'[r.randrange(5)]} with {r.choice(VOCAB)}{'abcde'[r.randrange(5)]}"
+    field = [v + c for v in VOCAB[:-1] for c in "abcdef"]
+    line = lambda: f"parcel left the hall {r.choice(field)} with {r.choice(field)}"
     many = [(i, line()) for i in range(1200)]
     for n in (100, 300, 1200):
         d = spark.createDataFrame(many[:n], "doc_id long, text string")
