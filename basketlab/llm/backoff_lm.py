@@ -61,11 +61,17 @@ def block_grams(block: Block, order: int) -> tuple[list, np.ndarray, np.ndarray]
     return parts, keys, n
 
 
-def _asks(order: int, ranges: int) -> Callable[[Block], Iterator[tuple]]:
-    """The exploded n-grams of a block, added up, by hash range."""
+def _asks(order: int, ranges: int, first: int = 0, end: int | None = None) -> Callable[[Block], Iterator[tuple]]:
+    """The exploded n-grams of a block, added up, by hash range; of ranges first to end only."""
+    low, high = (U64(min(-(-(r << 32) // ranges), 1 << 32)) for r in (first, ranges if end is None else end))
 
     def asks(block: Block) -> Iterator[tuple]:
-        _, keys, n = block_grams(block, order)
+        every = [np.zeros(0, U64)]
+        for _, _, buf, offs in block.pieces():
+            for h, _ in grams(Words(buf, offs), order):
+                top = h >> U64(32)
+                every.append(h[(top >= low) & (top < high)])
+        keys, n = np.unique(np.concatenate(every), return_counts=True)
         for r, a, b in split_ranges(keys, ranges):
             yield r, pack64(keys[a:b]), planes(n[a:b].astype(np.uint32))
 
@@ -132,14 +138,18 @@ def backoff_scores(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id",
     ship(spark)
     kind = dict(docs.dtypes)[id_col]
     blocks = make_blocks(spark, _known(docs, id_col, text_col), "id", "text", "lm-blocks")
-    asks = _asks(order, max(64, n_ranges(blocks.df, 0.4)))
+    ranges = max(64, n_ranges(blocks.df, 0.4))
 
     def tell(rows: list[dict]) -> list[bytes]:
         _, n, place, sizes = _range_table(rows)
         return [planes(x) for x in np.split(n[place], np.cumsum(sizes)[:-1])]
 
-    counts = Stage(spark, reduce_ranges(ask(blocks.df, asks), tell), "lm-counts", arrow_rows=16)
-    release(spark)
+    # one half of the hash space after the other: the second exchange takes the place of the first on disk
+    halves = []
+    for first, end in ((0, ranges // 2), (ranges // 2, ranges)):
+        halves.append(Stage(spark, reduce_ranges(ask(blocks.df, _asks(order, ranges, first, end)), tell), "lm-counts", arrow_rows=16))
+        release(spark)
+    counts = halves[0].df.unionByName(halves[1].df)
     total = _token_total(blocks.df)
 
     def score(block: Block, got: dict[str, list[bytes]]) -> Iterator[tuple]:
@@ -168,11 +178,12 @@ def backoff_scores(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id",
                 s = float(np.sum(value[a:b])) if b > a else 0.0
                 yield int(block.ids[i + d]), b - a, round(s, 6), round(s / (b - a), 6) if b > a else 0.0
 
-    final = rejoin(blocks.df, {"counts": counts.df}, score, OUT)
+    final = rejoin(blocks.df, {"counts": counts}, score, OUT)
     out = final.select(F.when(F.col("id") != NO_ID, F.col("id")).cast(kind).alias(id_col), "n_words", "log_score", "per_word")
     result = Stage(spark, out, "lm-result", arrow_rows=16)
-    del final, out
-    blocks.drop(), counts.drop()
+    del final, out, counts
+    for stage in (blocks, *halves):
+        stage.drop()
     release(spark)
     return result.df
 
