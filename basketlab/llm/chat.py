@@ -7,8 +7,8 @@ the code-point range of it that training should learn (`learn_from`:`learn_to`;
 turn numbers, with the masks as code-point ranges of the part; the parts in order are the whole dialogue, so a conversation
 of any length needs no task that holds it.
 
-Turns meet their participants by conversation and, where a conversation holds more than `SALT_ROWS` rows, a salt;
-the salts of a conversation follow its rows, so it may hold any share of the table.
+Turns meet their participants by conversation and slice: a conversation has one slice for each `SALT_ROWS` rows, so it
+may hold any share of the table, and a slice holds whole parts, so that the turns are shuffled once.
 
 Defined cases: a null speaker reads "unknown"; a null text is empty; a null conversation id is a
 conversation of its own; a null turn sorts first; equal turn numbers are ordered by speaker and text, and
@@ -26,22 +26,34 @@ PART_TURNS = 64
 OPEN, CLOSE = "<|im_start|>", "<|im_end|>\n"  # fixed values: the turn marks of a widely used chat format
 
 
-def rotate(turns: DataFrame, conv: str = "conv_id", turn: str = "turn", speaker: str = "role", text: str = "text", salt_rows: int = SALT_ROWS) -> DataFrame:
-    """(conv, perspective, turn, speaker, chat_role, segment, learn_from, learn_to)."""
+def _meet(turns: DataFrame, conv: str, turn: str, speaker: str, text: str, salt_rows: int, part_turns: int) -> DataFrame:
+    """Every turn beside every participant of its conversation.
+
+    Rows meet by conversation and slice; a slice holds whole parts, and a conversation has one slice for each salt_rows rows.
+    """
     t = turns.select(F.col(conv).alias("conv"), F.col(turn).alias("turn"), F.coalesce(F.col(speaker).cast("string"), F.lit("unknown")).alias("speaker"), F.coalesce(F.col(text).cast("string"), F.lit("")).alias("body"))
-    # rows are counted before the shuffle; a speaker's share of them tells how many salts the conversation needs
-    spoke = t.groupBy("conv", "speaker").agg(F.count("*").alias("rows"))
-    size = spoke.groupBy("conv").agg(F.sum("rows").alias("rows")).withColumn("salts", F.ceil(F.col("rows") / salt_rows).cast("int"))
-    people = spoke.select(F.col("conv").alias("c"), F.col("speaker").alias("perspective")).join(size.select("conv", "salts"), F.col("c").eqNullSafe(F.col("conv"))).select("c", "perspective", F.explode(F.sequence(F.lit(0), F.col("salts") - 1)).alias("s"))
-    heavy = size.where("salts > 1").select(F.col("conv").alias("h"), F.col("salts").alias("of"))
-    dealt = t.join(heavy, F.col("conv").eqNullSafe(F.col("h")), "left").withColumn("salt", F.pmod(F.xxhash64("turn", "speaker", "body"), F.coalesce("of", F.lit(1))).cast("int"))
-    both = dealt.join(people, F.col("conv").eqNullSafe(F.col("c")) & (F.col("salt") == F.col("s")))
+    # a key without nulls, so that one partitioning serves the join and the rendering
+    t = t.withColumns({"key": F.coalesce(F.col("conv").cast("string"), F.lit("")), "none": F.col("conv").isNull(), "part": F.floor(F.coalesce(F.col("turn"), F.lit(-1)) / part_turns)})
+    spoke = t.groupBy("key", "none", "speaker").agg(F.count("*").alias("rows"))
+    size = spoke.groupBy("key", "none").agg(F.ceil(F.sum("rows") / salt_rows).cast("int").alias("slices"))
+    people = spoke.select("key", "none", F.col("speaker").alias("perspective"))
+    if (size.agg(F.max("slices")).first()[0] or 1) > 1:
+        heavy = size.where("slices > 1")
+        t = t.join(heavy, ["key", "none"], "left").withColumn("slice", F.pmod("part", F.coalesce("slices", F.lit(1))).cast("int"))
+        people = people.join(size, ["key", "none"]).select("key", "none", "perspective", F.explode(F.sequence(F.lit(0), F.col("slices") - 1)).alias("slice"))
+    else:
+        t, people = t.withColumn("slice", F.lit(0)), people.withColumn("slice", F.lit(0))
+    both = t.join(people, ["key", "none", "slice"])
     mine = F.col("speaker") == F.col("perspective")
     head: Column = F.when(mine, F.lit(f"{OPEN}assistant\n")).otherwise(F.concat(F.lit(f"{OPEN}user name="), F.col("speaker"), F.lit("\n")))
     return both.select(
-        F.col("conv").alias(conv),
+        "key",
+        "none",
+        "slice",
+        "part",
+        "conv",
         "perspective",
-        F.col("turn").alias(turn),
+        "turn",
         "speaker",
         F.when(mine, "assistant").otherwise("user").alias("chat_role"),
         F.concat(head, "body", F.lit(CLOSE)).alias("segment"),
@@ -50,18 +62,27 @@ def rotate(turns: DataFrame, conv: str = "conv_id", turn: str = "turn", speaker:
     )
 
 
-def render(segments: DataFrame, conv: str = "conv_id", turn: str = "turn", part_turns: int = PART_TURNS) -> DataFrame:
-    """(conv, perspective, part, dialogue, masks): segments of `part_turns` turn numbers joined, masks as from:to code-point ranges of the part, comma-joined."""
-    part = F.floor(F.coalesce(F.col(turn), F.lit(-1)) / part_turns)
-    g = segments.groupBy(conv, "perspective", part.alias("part")).agg(F.array_sort(F.collect_list(F.struct(turn, "speaker", "segment", "learn_from", "learn_to"))).alias("x"))
+def rotate(turns: DataFrame, conv: str = "conv_id", turn: str = "turn", speaker: str = "role", text: str = "text", salt_rows: int = SALT_ROWS) -> DataFrame:
+    """(conv, perspective, turn, speaker, chat_role, segment, learn_from, learn_to)."""
+    met = _meet(turns, conv, turn, speaker, text, salt_rows, PART_TURNS)
+    return met.select(F.col("conv").alias(conv), "perspective", F.col("turn").alias(turn), "speaker", "chat_role", "segment", "learn_from", "learn_to")
+
+
+def render(turns: DataFrame, conv: str = "conv_id", turn: str = "turn", speaker: str = "role", text: str = "text", part_turns: int = PART_TURNS, salt_rows: int = SALT_ROWS) -> DataFrame:
+    """(conv, perspective, part, dialogue, masks): segments of `part_turns` turn numbers joined, masks as from:to code-point ranges of the part, comma-joined.
+
+    Turns are shuffled once, before they are rendered for each participant: a part lies in one slice of its conversation.
+    """
+    met = _meet(turns, conv, turn, speaker, text, salt_rows, part_turns)
+    g = met.groupBy("key", "none", "slice", "perspective", "part").agg(F.first("conv").alias("conv"), F.array_sort(F.collect_list(F.struct("turn", "speaker", "segment", "learn_from", "learn_to"))).alias("x"))
     joined = F.array_join(F.transform("x", lambda e: e["segment"]), "")
     zero = F.struct(F.lit(0).alias("at"), F.array().cast("array<string>").alias("m"))
     masks = F.aggregate("x", zero, lambda acc, e: F.struct((acc["at"] + F.char_length(e["segment"])).alias("at"), F.when(e["learn_to"] > 0, F.concat(acc["m"], F.array(F.concat_ws(":", (acc["at"] + e["learn_from"]).cast("string"), (acc["at"] + e["learn_to"]).cast("string"))))).otherwise(acc["m"]).alias("m")), lambda acc: acc["m"])
-    return g.select(conv, "perspective", "part", joined.alias("dialogue"), F.array_join(masks, ",").alias("masks"))
+    return g.select(F.col("conv").alias(conv), "perspective", "part", joined.alias("dialogue"), F.array_join(masks, ",").alias("masks"))
 
 
 def op1_chat_rotation(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return render(rotate(spark.read.parquet(f"{sf_dir}/conversations.parquet")))
+    return render(spark.read.parquet(f"{sf_dir}/conversations.parquet"))
 
 
 SQL = """

@@ -324,7 +324,7 @@ def test_chat(spark):
     for r in seg.collect():
         learned = r.segment[r.learn_from : r.learn_to]
         assert learned == ("" if r.speaker != r.perspective else r.segment.split("\n", 1)[1].rstrip("\n"))
-    d = chat.render(seg).where("conv_id = 1 and perspective = 'ann'").first()
+    d = chat.render(t).where("conv_id = 1 and perspective = 'ann'").first()
     start, stop = map(int, d.masks.split(":"))
     assert d.dialogue[start:stop] == "hi<|im_end|>" and d.dialogue.count("<|im_start|>") == 3
 
@@ -345,13 +345,13 @@ def test_chat_of_hot_and_long_conversations(spark):
         return text, ",".join(masks)
 
     for salt_rows in (20_000, 50):
-        got = chat.render(chat.rotate(t, salt_rows=salt_rows)).collect()
+        got = chat.render(t, salt_rows=salt_rows).collect()
         assert len(got) == 2 * 5 + 2
         for r in got:
             assert (r.dialogue, r.masks) == want(r.conv_id, r.perspective, r.part)
-    assert chat.render(chat.rotate(t.limit(0))).count() == 0
+    assert chat.render(t.limit(0)).count() == 0
     long = spark.createDataFrame([(1, 1, "a", "x" * 300_000)], "conv_id long, turn long, role string, text string")
-    assert len(chat.render(chat.rotate(long)).first().dialogue) == 300_000 + len("<|im_start|>assistant\n<|im_end|>\n")
+    assert len(chat.render(long).first().dialogue) == 300_000 + len("<|im_start|>assistant\n<|im_end|>\n")
 
 
 def test_line_templates(spark, docs):
@@ -495,7 +495,7 @@ def test_empty_tables(spark, docs):
         assert df.count() == 0
     turns = spark.createDataFrame([], "conv_id long, turn long, role string, text string")
     pages = spark.createDataFrame([], "page_id long, url string, html string")
-    assert chat.rotate(turns).count() == chat.render(chat.rotate(turns)).count() == 0
+    assert chat.rotate(turns).count() == chat.render(turns).count() == 0
     assert warc.round_trip(spark, pages).count() == 0
     assert backoff_lm.count_tables(spark, none).count() == backoff_lm.scores_by_rows(none).count() == 0
 
