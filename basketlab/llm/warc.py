@@ -29,7 +29,7 @@ from pyspark.sql import functions as F
 
 from basketlab.llm.exchange import arrow_schema, to_batches
 from basketlab.llm.textkit import binary_parts
-from basketlab.runtime import Stage, settings, shared_dir, ship
+from basketlab.runtime import Stage, delete, settings, shared_dir, ship
 
 ARCHIVE_BYTES = 4 << 20
 FEED = 1 << 16
@@ -161,6 +161,7 @@ def round_trip(spark: SparkSession, pages: DataFrame, least: int = 100) -> DataF
     checked = got.withColumn("record_type", F.when(F.col("verified"), F.col("record_type")).otherwise(F.raise_error(F.concat(F.lit("digest does not hold: "), "url"))))
     with settings(spark, spark__sql__execution__arrow__maxRecordsPerBatch=4):
         stage = Stage(spark, checked, "warc-result")
+    delete(spark, path)
     return stage.df
 
 
