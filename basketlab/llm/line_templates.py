@@ -12,9 +12,11 @@ A template that occurs in at least `min_docs` documents is recurring: its lines
 document but the one with the smallest id (`keep_first=False` drops them there too). Other lines, and
 blank lines, stay as they are.
 
-Only hashes are shuffled for all lines: 128 bits name a form and 64 bits its leaf; tokens are exploded only for the distinct forms of leaves
-that hold several forms and enough documents. Counts are partial sums before any shuffle, so a line that
-fills the corpus is one entry per task.
+Only hashes are shuffled for all lines: 128 bits name a form and 64 bits its leaf; tokens are exploded only for the
+distinct forms of leaves that hold several forms and enough documents. A line counts once for each document before it is
+counted over documents, and that count is summed before the shuffle. The joins that bring a verdict back to the lines
+meet all lines of a form on its name; a form that fills the corpus makes a large partition there, which Spark's
+handling of skewed joins splits.
 
 Defined cases: null texts have no lines and stay null; a null id counts as one document of its own and
 never comes first; rows repeated in full share their fate; an empty table gives no rows; columns beyond id
