@@ -68,10 +68,6 @@ def frequency(baskets: DataFrame, itemset: Itemset) -> DataFrame:
     return baskets.agg(F.count(F.when(has, 1)).alias("n_support"), F.count("*").alias("n_total")).withColumn("fr", F.round(F.col("n_support") / F.col("n_total"), 9))
 
 
-def choose_strategy(n_candidates: int) -> str:
-    return "conditional" if n_candidates <= 40 else "trie"
-
-
 def _trie(baskets: DataFrame, candidates: list[Itemset]) -> DataFrame:
     """Arrow batches as vertical bitmaps; prefixes shared; one partial count per task and candidate, singletons per batch."""
     ship(baskets.sparkSession)

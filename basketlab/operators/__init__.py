@@ -46,6 +46,8 @@ def sampled(s: SparkSession, d: str, seed: int = 7, share: float = 0.2) -> DataF
 
 SAMPLED = f"v AS (SELECT * FROM ({LONG_SQL['order_brand']})), s AS (SELECT * FROM v WHERE {bucket_sql(7, 'b')} < {int(0.2 * (1 << 52))})"
 
+SEGMENTS = ("AUTOMOBILE", "BUILDING", "FURNITURE", "HOUSEHOLD", "MACHINERY")
+
 BOTH: dict[str, tuple[Query, str]] = {
     "scan_project_filter": shared("SELECT l_orderkey, l_partkey, l_quantity, l_returnflag, l_shipmode_day FROM (SELECT l_orderkey, l_partkey, l_quantity, l_returnflag, CAST(l_shipdate AS DATE) AS l_shipmode_day FROM lineitem WHERE l_shipdate >= DATE '1996-01-01' AND l_quantity BETWEEN 5 AND 15 AND l_returnflag IN ('R', 'A')) x"),
     "scan_string_predicates": shared("SELECT p_partkey, p_name, p_brand FROM part WHERE p_name IS NOT NULL AND (p_brand LIKE 'Brand#1%' OR p_type LIKE '%O%')"),
@@ -87,8 +89,8 @@ BOTH: dict[str, tuple[Query, str]] = {
     "agg_cube": shared("SELECT lang, source, count(*) AS n FROM documents GROUP BY CUBE (lang, source)"),
     "agg_rollup": shared("SELECT lang, source, count(*) AS n, max(n_chars) AS longest FROM documents GROUP BY ROLLUP (lang, source)"),
     "agg_pivot": (
-        lambda s, d: table(s, d, "orders").join(table(s, d, "customer"), F.col("o_custkey") == F.col("c_custkey")).groupBy("o_orderpriority").pivot("o_orderstatus", ["F", "O", "P"]).agg(F.count(F.lit(1))).select("o_orderpriority", *[F.coalesce(c, F.lit(0)).alias(c.lower()) for c in "FOP"]),
-        "SELECT o_orderpriority, count(*) FILTER (o_orderstatus = 'F') AS f, count(*) FILTER (o_orderstatus = 'O') AS o, count(*) FILTER (o_orderstatus = 'P') AS p FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY 1",
+        lambda s, d: brand(s, d).join(table(s, d, "orders").select(F.col("o_orderkey").cast("string").alias("basket_id"), "o_custkey"), "basket_id").join(table(s, d, "customer").select("c_custkey", "c_mktsegment"), F.col("o_custkey") == F.col("c_custkey")).groupBy("item").pivot("c_mktsegment", SEGMENTS).agg(F.count(F.lit(1))).select("item", *[F.coalesce(c, F.lit(0)).alias(c.lower()) for c in SEGMENTS]),
+        f"SELECT i AS item, {', '.join(f"count(*) FILTER (c_mktsegment = '{c}') AS {c.lower()}" for c in SEGMENTS)} FROM ({LONG_SQL['order_brand']}) JOIN orders ON o_orderkey = b JOIN customer ON c_custkey = o_custkey GROUP BY 1",
     ),
     "agg_filtered": shared("SELECT count(*) AS n, count(*) FILTER (WHERE l_returnflag = 'R') AS n_r, count(*) FILTER (WHERE l_returnflag = 'R' AND l_quantity >= 25) AS n_rq, count(*) FILTER (WHERE l_discount >= 0.05) AS n_d FROM lineitem"),
     "agg_collect_basket": (
@@ -177,8 +179,9 @@ BOTH: dict[str, tuple[Query, str]] = {
 
 
 def approx_distinct(s: SparkSession, d: str) -> DataFrame:
-    """A sketch: no SQL twin, tested with a tolerance."""
-    return table(s, d, "lineitem").agg(F.approx_count_distinct("l_partkey", 0.01).alias("n_parts"))
+    """A sketch beside the exact number: whether it is within three per cent."""
+    both = table(s, d, "lineitem").agg(F.countDistinct("l_partkey").alias("n_parts"), F.approx_count_distinct("l_partkey", 0.01).alias("guess"))
+    return both.select("n_parts", (F.abs(F.col("guess") - F.col("n_parts")) <= 0.03 * F.col("n_parts")).alias("within"))
 
 
 def support_of(baskets: DataFrame, itemset: Itemset) -> DataFrame:

@@ -2,18 +2,20 @@
 
 from __future__ import annotations
 
-import uuid
 from collections.abc import Callable
+from contextvars import ContextVar
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from basketlab import audit, baselines, lattice, mining, oracles, rules, streaming, trials
-from basketlab.baskets import LONG_N, LONG_SQL, VIEWS, view
+from basketlab.baskets import LONG_N, LONG_SQL, VIEWS, view, with_empty
 from basketlab.counting import PassLedger, count_pass, frequency, items_of, key_of
 from basketlab.functions import register
 from basketlab.operators import BOTH, approx_distinct
 from basketlab.params import MiningSpec, SampleSpec, exact, need
+from basketlab.runtime import Folder
 from basketlab.sampling import FULL, block_dispersion, block_of_sql, bucket_sql, draw, drawn
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -23,9 +25,30 @@ CASES = [("order_type", "0.05", 7, 0.3), ("order_brand", "0.01", 5, 0.4), ("orde
 METHODS = {"levelwise": baselines.levelwise, "two_scan": baselines.two_scan, "sample_verify": mining.sample_verify, "greedy_verify": mining.greedy_verify, "adaptive_verify": mining.adaptive_verify}
 
 
+_held: ContextVar[list[DataFrame]] = ContextVar("held")
+
+
 def baskets_of(s: SparkSession, d: str, name: str) -> DataFrame:
-    """A view kept for the passes of one run (spills to disk; on a large cluster, stage it as a table instead)."""
-    return view(s, d, name).persist()
+    """A view kept for the passes of one query (it spills to disk), and let go when the query is done."""
+    b = view(s, d, name).persist()
+    _held.get([]).append(b)
+    return b
+
+
+def _settled(query: Query) -> Query:
+    """A query that keeps baskets gives back its answer, whose size follows the frequent sets, without them."""
+
+    def run(s: SparkSession, d: str) -> DataFrame:
+        token = _held.set(held := [])
+        try:
+            df = query(s, d)
+            return s.createDataFrame(df.toArrow()) if held else df
+        finally:
+            _held.reset(token)
+            for b in held:
+                b.unpersist()
+
+    return run
 
 
 def _mine(method: str, name: str, spec: MiningSpec) -> Query:
@@ -66,7 +89,9 @@ def _exact(s: SparkSession, b: DataFrame, t: str) -> mining.MiningResult:
 
 
 #: the experiments' views and thresholds, with the largest size the SQL unrolls to
-TRIALS = {"order_brand": (["0.005", "0.01", "0.02"], 4), "line_attr": (["0.05", "0.1"], 4), "turn_token": (["0.2"], 8), "user_day_event": (["0.01", "0.02"], 6)}
+TRIALS = {"order_brand": (["0.005", "0.01", "0.02"], 4), "line_attr": (["0.05", "0.1"], 4), "turn_token": (["0.2"], 8), "user_day_event": (["0.01", "0.02"], 6), "cust_brand": (["0.6", "0.7"], 4), "order_type": (["0.05", "0.2"], 7), "order_name": (["0.005", "0.01"], 4)}
+#: views whose trials are summed up
+OVERALL = ("order_brand", "user_day_event", "cust_brand", "order_type", "order_name")
 DELTAS = (0.001, 0.01)
 
 
@@ -246,18 +271,24 @@ def _binom(s: SparkSession, _: str) -> DataFrame:
     return s.range(0, 60).select(F.col("id").alias("c"), F.lit(20000).alias("w"), F.lit(0.0025).alias("p")).selectExpr("c", "round(binom_tail(c, w, p), 6) AS cdf")
 
 
+#: quantiles of the standard normal law at 0.001 and 0.01, fixed values
+QUANTILES = {0.001: -3.090232306167813, 0.01: -2.3263478740408408}
+LOW_SQL = f"""WITH g AS (SELECT m, w, delta, z, m / 100 AS p FROM (SELECT unnest([0.25, 0.5, 0.75, 1.0, 1.5, 2.0]::DOUBLE[]) AS m), (SELECT unnest([20000, 40000, 60000, 80000]::BIGINT[]) AS w), (VALUES {', '.join(f'({d}::DOUBLE, {z}::DOUBLE)' for d, z in QUANTILES.items())}) q(delta, z)),
+k AS (SELECT DISTINCT w, p FROM g), x AS (SELECT w, p, unnest(range(0, ceil(w * p)::BIGINT + 1)) AS c FROM k),
+l AS (SELECT w, p, c, sum(exp(lgamma(w + 1) - lgamma(c + 1) - lgamma(w - c + 1) + c * ln(p) + (w - c) * ln(1 - p))) OVER (PARTITION BY w, p ORDER BY c) AS cdf FROM x),
+b AS (SELECT g.m, g.w, g.delta, min(c) AS c FROM g JOIN l ON l.w = g.w AND l.p = g.p WHERE cdf >= delta GROUP BY ALL)
+SELECT g.m AS min_fr_percent, g.w, g.delta, round(100 * (c / g.w), 4) AS binomial, round(100 * greatest(0, p + z * sqrt(p * (1 - p) / g.w)), 4) AS normal, round(100 * greatest(0, p - sqrt(ln(1 / g.delta) / (2 * g.w))), 4) AS chernoff FROM g JOIN b ON b.m = g.m AND b.w = g.w AND b.delta = g.delta"""
+
 BINOM_SQL = "SELECT c, round(sum(exp(lgamma(20001) - lgamma(c + 1) - lgamma(20001 - c) + c * ln(0.0025) + (20000 - c) * ln(0.9975))) OVER (ORDER BY c), 6) AS cdf FROM range(0, 60) t(c)"
 
 
 def _monitor(s: SparkSession, d: str) -> DataFrame:
     """Stream supports of fixed candidates over user-day baskets equal the batch supports."""
-    from basketlab.runtime import shared_dir
-
     b = view(s, d, "user_day_event")
     spec = MiningSpec("0.02", sample=SampleSpec(size=0.5))
     ledger = PassLedger()
     sample = mining.take_sample(b, spec, ledger)
-    path = f"{shared_dir(s)}/monitor-{uuid.uuid4().hex}"
+    path = Folder(s, "monitor").path
     m = streaming.CandidateMonitor(mining.mine_sample(sample, mining.low_count(sample, spec)), spec, f"{path}/counts")
     b.write.parquet(f"{path}/in")
     m.run(s.readStream.schema(b.schema).parquet(f"{path}/in"), f"{path}/state")
@@ -376,7 +407,7 @@ SELECT itemset FROM (SELECT DISTINCT i AS itemset FROM v UNION ALL SELECT itemse
         f"SELECT r.*, 0.01::DOUBLE AS eps, 0.01::DOUBLE AS delta, (SELECT count(DISTINCT b) FROM ({LONG_SQL['order_type']}) WHERE {_sampled_where(7, 0.2)}) >= ceil(ln(2 / 0.01) / (2 * 0.01 * 0.01)) AS sample_suffices FROM ({oracles.sql_rules('order_type', '0.05', '0.5', 7, _sampled_where(7, 0.2))}) r",
     )
     out["sample_size_table"] = (lambda s, d: trials.size_table(s), "SELECT eps, delta, ceil(ln(2 / delta) / (2 * eps * eps))::BIGINT AS sample_rows FROM (SELECT unnest([0.01::DOUBLE, 0.001::DOUBLE]) AS eps), (SELECT unnest([0.01::DOUBLE, 0.001::DOUBLE, 0.0001::DOUBLE]) AS delta)")
-    out["low_table"] = (lambda s, d: trials.low_table(s), None)
+    out["low_table"] = (lambda s, d: trials.low_table(s), LOW_SQL)
     out["binom_cdf"] = (_binom, BINOM_SQL)
     out["block_layout"] = (lambda s, d: trials.block_layout(s), "SELECT 10000000::BIGINT AS n_rows, 100::BIGINT AS block_rows, 20000::BIGINT AS w, 0.2::DOUBLE AS most_share, round(1 - pow(1 - 1 / 100000, 20000), 6) AS expected_share")
     for name, (thresholds, k) in TRIALS.items():
@@ -387,7 +418,7 @@ SELECT itemset FROM (SELECT DISTINCT i AS itemset FROM v UNION ALL SELECT itemse
         if name != "turn_token":
             out[f"sets_considered_{name}"] = (_mined(name, thresholds), None)
         out[f"guard_trials_{name}"] = (_mined(name, thresholds, True), None)
-    out["overall_miss_share"] = (lambda s, d: trials.overall_share(_missed("order_brand")(s, d)), SHARE_SQL.format(_missed_sql("order_brand")))
+    out["overall_miss_share"] = (lambda s, d: trials.overall_share(reduce(DataFrame.unionByName, [_missed(v)(s, d) for v in OVERALL])), SHARE_SQL.format(" UNION ALL ".join(f"SELECT * FROM ({_missed_sql(v)})" for v in OVERALL)))
     out["missed_set_counts"] = (lambda s, d: trials.missed_counts(_missed("order_brand")(s, d)), COUNT_SQL.format(_missed_sql("order_brand")))
     out["error_quantiles"] = (_counts("order_brand", "0.02", lambda c, x, n: trials.error_table(c, x, n)), oracles.sql_errors("order_brand", "0.02", 3))
     out["considered_once_order_brand"] = (_considered_once("order_brand", "0.01", "0.0085", 0.4), _considered_sql("order_brand", "0.01", "0.0085", 0.4, 5))
@@ -416,7 +447,11 @@ SELECT array_to_string(list_sort(x), '|') AS itemset, 3 AS k, n_support FROM x""
     out["udtf_subsets"] = (_udtf, f"WITH v AS ({LONG_SQL['order_type']}) SELECT i AS itemset, count(*) AS n_support FROM v GROUP BY 1 UNION ALL SELECT x.i || '|' || y.i, count(*) FROM v x JOIN v y ON x.b = y.b AND x.i < y.i GROUP BY 1")
     out["udtf_rules"] = (_udtf_rules, "SELECT * FROM (VALUES ('A', 'B|C'), ('B', 'A|C'), ('C', 'A|B'), ('A|B', 'C'), ('A|C', 'B'), ('B|C', 'A')) t(antecedent, consequent)")
     out["udaf_support"] = (_udaf, f"WITH v AS ({LONG_SQL['order_type']}) SELECT count(*) AS n_support FROM v x JOIN v y ON x.b = y.b AND x.i = 'MEDIUM' AND y.i = 'STANDARD'")
-    out["agg_approx_distinct"] = (approx_distinct, None)
+    out["agg_approx_distinct"] = (approx_distinct, "SELECT count(DISTINCT l_partkey) AS n_parts, true AS within FROM lineitem")
+    out["profile_order_brand_empty"] = (
+        lambda s, d: trials.profile(with_empty(view(s, d, "order_brand"), s.read.parquet(f"{d}/orders.parquet").select(F.col("o_orderkey").alias("basket_id")))),
+        f"SELECT (SELECT count(*) FROM orders) AS n_rows, round(count(*) / (SELECT count(*) FROM orders), 6) AS mean_size, count(DISTINCT i) AS n_items FROM ({LONG_SQL['order_brand']})",
+    )
     out["stream_tumbling"] = (lambda s, d: streaming.drain(streaming.windowed_support(streaming.read_events(s, d)), "complete"), "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*) AS n FROM events GROUP BY 1, 2")
     out["stream_sliding"] = (lambda s, d: streaming.drain(streaming.windowed_support(streaming.read_events(s, d), "6 hours", "1 hour"), "complete"), "SELECT strftime(date_trunc('hour', ts) - h * INTERVAL 1 HOUR, '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*) AS n FROM events, range(0, 6) t(h) GROUP BY 1, 2")
     out["stream_session"] = (lambda s, d: streaming.drain(streaming.sessions(streaming.read_events(s, d)), "complete"), "WITH e AS (SELECT user_id, ts, CASE WHEN ts < lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS f FROM events), g AS (SELECT user_id, ts, sum(f) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS g FROM e) SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS start, count(*) AS n FROM g GROUP BY user_id, g")
@@ -425,8 +460,8 @@ SELECT array_to_string(list_sort(x), '|') AS itemset, 3 AS k, n_support FROM x""
     out["stream_watermark_late"] = (lambda s, d: streaming.late_support(s, d)[0], "WITH e AS (SELECT * FROM events WHERE event_id % 2 = 0), m AS (SELECT max(ts) - INTERVAL 1 HOUR AS m FROM e) SELECT strftime(date_trunc('day', ts), '%Y-%m-%d') AS day, event_type, count(*) AS n FROM e, m GROUP BY 1, 2, m HAVING max(date_trunc('day', ts)) + INTERVAL 1 DAY <= m")
     out["stream_reservoir"] = (streaming.reservoir_of_events, f"SELECT user_id, event_id, seen FROM (SELECT user_id, event_id, count(*) OVER (PARTITION BY user_id) AS seen, row_number() OVER (PARTITION BY user_id ORDER BY {bucket_sql(7, 'event_id')}, event_id) AS place FROM events) WHERE place <= 3")
     out["pass_ledger"] = (_ledger, None)
-    out["stream_window_baskets"] = (lambda s, d: streaming.drain(streaming.window_baskets(streaming.read_events(s, d)).select("basket_id", F.array_join("items", "|").alias("basket"))), None)
+    out["stream_window_baskets"] = (lambda s, d: streaming.drain(streaming.window_baskets(streaming.read_events(s, d)).select("basket_id", F.array_join("items", "|").alias("basket"))), "WITH m AS (SELECT max(ts) - INTERVAL 1 HOUR AS m FROM events) SELECT user_id || ':' || strftime(date_trunc('day', ts), '%Y-%m-%d') AS basket_id, string_agg(DISTINCT event_type, '|' ORDER BY event_type) AS basket FROM events, m GROUP BY user_id, date_trunc('day', ts), m HAVING date_trunc('day', ts) + INTERVAL 1 DAY <= m")
     out["stream_candidate_monitor"] = (_monitor, oracles.sql_frequent("user_day_event", "0.02", 6))
-    return out | BOTH
+    return {k: (_settled(q), sql) for k, (q, sql) in (out | BOTH).items()}
 
 

@@ -95,7 +95,7 @@ def delete(spark: SparkSession, path: str) -> None:
     p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
 
 
-_standing: dict[str, Stage] = {}
+_standing: dict[str, Folder] = {}
 
 
 @contextmanager
@@ -120,16 +120,12 @@ def sweep() -> None:
             _standing.clear()
 
 
-class Stage:
-    """A table written to the shared folder; its lineage starts at its files."""
+class Folder:
+    """A new folder in the shared one, deleted by drop() or, at the latest, when the process ends."""
 
-    def __init__(self, spark: SparkSession, df: DataFrame, label: str, arrow_rows: int | None = None, lasting: bool = False) -> None:
+    def __init__(self, spark: SparkSession, label: str, lasting: bool = False) -> None:
         self.spark, self.lasting = spark, lasting
         self.path = f"{shared_dir(spark)}/basketlab-{label}-{uuid.uuid4().hex}"
-        extra = {} if arrow_rows is None else {"spark__sql__execution__arrow__maxRecordsPerBatch": arrow_rows}
-        with settings(spark, **extra):
-            df.write.parquet(self.path)
-        self.df = spark.read.schema(df.schema).parquet(self.path)
         _standing[self.path] = self
 
     def drop(self) -> None:
@@ -137,6 +133,17 @@ class Stage:
         delete(self.spark, self.path)
 
 
+class Stage(Folder):
+    """A table written to the shared folder; its lineage starts at its files."""
+
+    def __init__(self, spark: SparkSession, df: DataFrame, label: str, arrow_rows: int | None = None, lasting: bool = False) -> None:
+        super().__init__(spark, label, lasting)
+        extra = {} if arrow_rows is None else {"spark__sql__execution__arrow__maxRecordsPerBatch": arrow_rows}
+        with settings(spark, **extra):
+            df.write.parquet(self.path)
+        self.df = spark.read.schema(df.schema).parquet(self.path)
+
+
 def release(spark: SparkSession) -> None:
     """Let Spark's cleaner delete the shuffle files of plans that nothing refers to any more.
 

@@ -18,7 +18,7 @@ def baskets_from(spark: SparkSession, path: str, fmt: str = "parquet", sep: str
     """Baskets from files: parquet, orc or json with (basket_id, items); csv (basket_id, item) long; text with one basket a line."""
     if fmt == "text":
         lines = spark.read.text(path)
-        return tidy(lines.select(F.xxhash64("value", F.monotonically_increasing_id()).cast("string").alias("basket_id"), F.split(F.trim("value"), sep).alias("items")))
+        return tidy(lines.select(F.xxhash64("value", F.monotonically_increasing_id()).cast("string").alias("basket_id"), F.array_remove(F.split(F.trim("value"), sep), "").alias("items")))
     if fmt == "csv":
         rows = spark.read.schema("basket_id string, item string").csv(path, header=True)
         return rows.groupBy("basket_id").agg(F.array_sort(F.collect_set("item")).alias("items"))

@@ -15,7 +15,7 @@ from basketlab.counting import PassLedger, count_pass, unkey
 from basketlab.lattice import Itemset
 from basketlab.local_miner import SampleLattice
 from basketlab.params import MiningSpec, need
-from basketlab.runtime import shared_dir
+from basketlab.runtime import Folder
 from basketlab.sampling import bucket
 
 EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
@@ -29,7 +29,7 @@ def read_events(spark: SparkSession, d: str) -> DataFrame:
 def drain(df: DataFrame, mode: str = "append") -> DataFrame:
     """Run a stream over what is there and return its result as a table in the shared folder or, for complete output, from memory."""
     spark = df.sparkSession
-    base = f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
+    base = Folder(spark, "stream").path
     if mode == "append":
         df.writeStream.format("parquet").option("checkpointLocation", f"{base}/state").option("path", f"{base}/out").outputMode("append").trigger(availableNow=True).start().awaitTermination()
         return spark.read.schema(df.schema).parquet(f"{base}/out")
@@ -79,7 +79,7 @@ def late_support(spark: SparkSession, d: str, watermark: str = "1 hour") -> tupl
 
     Both arrivals are runs of the same query: the second starts with the watermark that the first one left.
     """
-    base = f"{shared_dir(spark)}/late-{uuid.uuid4().hex}"
+    base = Folder(spark, "late").path
     events = spark.read.parquet(f"{d}/events.parquet")
     dropped = 0
     for arrival in (0, 1):
@@ -113,7 +113,7 @@ def reservoir(events: DataFrame, key: str = "user_id", row: str = "event_id", si
 
 def reservoir_of_events(spark: SparkSession, d: str) -> DataFrame:
     """The sample of each user after the events came in two arrivals."""
-    base = f"{shared_dir(spark)}/reservoir-{uuid.uuid4().hex}"
+    base = Folder(spark, "reservoir").path
     events = spark.read.parquet(f"{d}/events.parquet")
     for arrival in (0, 1):
         events.where(F.col("event_id") % 2 == arrival).write.mode("append").parquet(f"{base}/in")

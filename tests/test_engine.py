@@ -2,12 +2,15 @@
 
 import hashlib
 import random
+from itertools import combinations
 
 import pytest
 from pyspark.sql import functions as F
 
-from basketlab import baselines, counting, mining, trials
+from basketlab import audit, baselines, counting, mining, trials
+from basketlab.baskets import with_empty
 from basketlab.counting import STRATEGIES, PassLedger, count_pass
+from basketlab.functions import contains_all
 from basketlab.guard import greedy_cover
 from basketlab.lattice import negative_border
 from basketlab.local_miner import Sample, SpreadSample, mine_sample
@@ -15,7 +18,7 @@ from basketlab.oracles import brute_force
 from basketlab.params import MiningSpec, SampleSpec, need
 from basketlab.rules import generate
 from basketlab.sampling import draw, placed, read_blocks, rest_of
-from basketlab.sources import from_rows, synth_baskets, validate_baskets
+from basketlab.sources import baskets_from, from_rows, stream, synth_baskets, validate_baskets, write_itemsets
 from basketlab.streaming import CandidateMonitor, late_support
 
 RNG = random.Random(4)
@@ -217,6 +220,43 @@ def test_monitor_goes_on_after_a_restart(spark, tmp_path):
     assert ("new",) in m.alerts(spark)
 
 
+def test_second_pass_counts_what_may_be_frequent(spark):
+    """All sets whose immediate parts are frequent or themselves still possible, beyond those counted."""
+    r = random.Random(9)
+    rows = [[c for c in "abcdef" if r.random() < 0.6] for _ in range(300)]
+    got = mining.sample_verify(from_rows(spark, rows), MiningSpec("0.2", low_fr="0.45", sample=SampleSpec(size=0.3)))
+    exact = brute_force(rows, need(300, "0.2"))
+    first = set(got.lattice.counts) | {(c,) for c in "abcdef"}
+    possible = {s for s in exact if s in first}
+    new = set()
+    for k in range(2, 7):
+        new |= {s for s in combinations("abcdef", k) if s not in first and all(p in possible or p in new for p in combinations(s, k - 1))}
+    assert got.frequent == exact and got.second == len(new) > 0
+    assert audit.second_pass_size(got) == len(new) / got.considered
+    base = baselines.levelwise(from_rows(spark, rows), MiningSpec("0.2"))
+    assert audit.overhead(got, base) == (got.considered - base.considered, (got.considered - base.considered) / base.considered)
+
+
+def test_sources_read_what_was_written(spark, tmp_path):
+    b = from_rows(spark, ODD[:40])
+    for fmt in ("parquet", "orc", "json"):
+        b.write.format(fmt).save(str(tmp_path / fmt))
+        assert sorted(map(tuple, baskets_from(spark, str(tmp_path / fmt), fmt).collect())) == sorted(map(tuple, b.collect()))
+    (tmp_path / "t.txt").write_text("b a a\n\n c \n")
+    assert sorted(r["items"] for r in baskets_from(spark, str(tmp_path / "t.txt"), "text").collect()) == [[], ["a", "b"], ["c"]]
+    (tmp_path / "t.csv").write_text("basket_id,item\n1,x\n1,y\n2,x\n1,x\n")
+    assert sorted(map(tuple, baskets_from(spark, str(tmp_path / "t.csv"), "csv").collect())) == [("1", ["x", "y"]), ("2", ["x"])]
+    sets = baselines.levelwise(b, MiningSpec("0.1")).itemsets()
+    write_itemsets(sets, str(tmp_path / "sets"))
+    assert spark.read.parquet(str(tmp_path / "sets")).where("k = 1").count() == sets.where("k = 1").count()
+    live = stream(spark, str(tmp_path / "parquet"), "basket_id string, items array<string>").writeStream.format("memory").queryName("seen").trigger(availableNow=True).start()
+    live.awaitTermination()
+    assert spark.table("seen").count() == 40
+    keys = spark.range(50).select(F.col("id").alias("basket_id"))
+    assert with_empty(b, keys).where(F.size("items") == 0).count() >= 10
+    assert b.where(contains_all("items", F.array(F.lit("a"), F.lit("")))).count() == sum({"a", ""} <= set(r) for r in ODD[:40])
+
+
 def test_late_rows_are_dropped(spark):
     _, dropped = late_support(spark, "/root/testdata/sf0.001")
     assert dropped > 0
