@@ -277,7 +277,7 @@ LOW_SQL = f"""WITH g AS (SELECT m, w, delta, z, m / 100 AS p FROM (SELECT unnest
 k AS (SELECT DISTINCT w, p FROM g), x AS (SELECT w, p, unnest(range(0, ceil(w * p)::BIGINT + 1)) AS c FROM k),
 l AS (SELECT w, p, c, sum(exp(lgamma(w + 1) - lgamma(c + 1) - lgamma(w - c + 1) + c * ln(p) + (w - c) * ln(1 - p))) OVER (PARTITION BY w, p ORDER BY c) AS cdf FROM x),
 b AS (SELECT g.m, g.w, g.delta, min(c) AS c FROM g JOIN l ON l.w = g.w AND l.p = g.p WHERE cdf >= delta GROUP BY ALL)
-SELECT g.m AS min_fr_percent, g.w, g.delta, round(100 * (c / g.w), 4) AS binomial, round(100 * greatest(0, p + z * sqrt(p * (1 - p) / g.w)), 4) AS normal, round(100 * greatest(0, p - sqrt(ln(1 / g.delta) / (2 * g.w))), 4) AS chernoff FROM g JOIN b ON b.m = g.m AND b.w = g.w AND b.delta = g.delta"""
+SELECT g.m AS min_fr_percent, g.w, g.delta, round(100 * (c / g.w), 6) AS binomial, round(100 * greatest(0, p + z * sqrt(p * (1 - p) / g.w)), 6) AS normal, round(100 * greatest(0, p - sqrt(ln(1 / g.delta) / (2 * g.w))), 6) AS chernoff FROM g JOIN b ON b.m = g.m AND b.w = g.w AND b.delta = g.delta"""
 
 BINOM_SQL = "SELECT c, round(sum(exp(lgamma(20001) - lgamma(c + 1) - lgamma(20001 - c) + c * ln(0.0025) + (20000 - c) * ln(0.9975))) OVER (ORDER BY c), 6) AS cdf FROM range(0, 60) t(c)"
 

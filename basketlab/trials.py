@@ -234,7 +234,7 @@ def size_table(spark: SparkSession) -> DataFrame:
 
 
 def low_table(spark: SparkSession, deltas: Sequence[float] = (0.001, 0.01)) -> DataFrame:
-    rows = [(m, w, d, round(100 * low_fr_binomial(w, m / 100, d), 4), round(100 * low_fr_normal(w, m / 100, d), 4), round(100 * low_fr_chernoff(w, m / 100, d)[0], 4)) for d in deltas for m in (0.25, 0.5, 0.75, 1.0, 1.5, 2.0) for w in (20000, 40000, 60000, 80000)]
+    rows = [(m, w, d, round(100 * low_fr_binomial(w, m / 100, d), 6), round(100 * low_fr_normal(w, m / 100, d), 6), round(100 * low_fr_chernoff(w, m / 100, d)[0], 6)) for d in deltas for m in (0.25, 0.5, 0.75, 1.0, 1.5, 2.0) for w in (20000, 40000, 60000, 80000)]
     return spark.createDataFrame(rows, "min_fr_percent double, w long, delta double, binomial double, normal double, chernoff double")
 
 
