@@ -9,29 +9,49 @@ import pyarrow as pa
 import pyarrow.compute as pc
 
 
+def _coded(items: pa.Array | pa.ChunkedArray) -> tuple[np.ndarray, list[str], np.ndarray]:
+    """A code for every item of every basket (-1 for null), the items by code, and the number of items of each basket."""
+    lengths = np.asarray(pc.fill_null(pc.list_value_length(items), 0))
+    codes = pc.dictionary_encode(pc.list_flatten(items))
+    if isinstance(codes, pa.ChunkedArray):
+        codes = codes.unify_dictionaries()
+        names = codes.chunk(0).dictionary if codes.num_chunks else pa.array([], pa.string())
+        found = [c.indices for c in codes.chunks]
+    else:
+        names, found = codes.dictionary, [codes.indices]
+    code = [pc.fill_null(c, -1).to_numpy(zero_copy_only=False) for c in found]
+    return code[0] if len(code) == 1 else np.concatenate([np.zeros(0, np.int32), *code]), names.to_pylist(), lengths
+
+
 class Vertical:
     """Bit r of an item's bitmap tells whether draw r holds it. A basket drawn several times is that many draws; repeats and nulls inside a basket do not count."""
 
     def __init__(self, items: pa.Array | pa.ChunkedArray, times: np.ndarray | None = None) -> None:
-        if isinstance(items, pa.ChunkedArray):
-            items = items.combine_chunks()
-        rows = pc.list_parent_indices(items).to_numpy(zero_copy_only=False).astype(np.int64)
-        values = pc.list_flatten(items)
-        codes = values.dictionary_encode() if len(values) else pa.array([], pa.string()).dictionary_encode()
-        code = pc.fill_null(codes.indices, -1).to_numpy(zero_copy_only=False).astype(np.int64)
-        self.size = len(items) if times is None else int(times.sum())
-        if times is not None:
+        code, names, lengths = _coded(items)
+        self.size = len(lengths) if times is None else int(times.sum())
+        size = max(self.size, 1)
+        place = np.int32 if self.size < 1 << 31 else np.int64
+        rows = np.repeat(np.arange(len(lengths), dtype=place), lengths)
+        if times is not None and (times != 1).any():
             many = times[rows]
             at = np.repeat(np.arange(len(rows)), many)
             nth = np.arange(len(at)) - np.repeat(np.cumsum(many) - many, many)
             rows, code = (np.cumsum(times) - times)[rows[at]] + nth, code[at]
-        held = np.unique((code * max(self.size, 1) + rows)[code >= 0])
-        code, self._draw = np.divmod(held, max(self.size, 1))
-        names = codes.dictionary.to_pylist()
-        counts = np.bincount(code, minlength=len(names))
-        ends = np.cumsum(counts)
-        self.counts: dict[str, int] = dict(zip(names, counts.tolist(), strict=True))
-        self._span = {n: (e - c, e) for n, c, e in zip(names, counts.tolist(), ends.tolist(), strict=True)}
+        held = code.astype(np.int64)
+        held *= size
+        held += rows
+        del code, rows
+        held.sort()
+        new = held >= 0
+        np.logical_and(new[1:], held[1:] != held[:-1], out=new[1:])
+        if not new.all():
+            held = held[new]
+        at = np.searchsorted(held, np.arange(len(names) + 1) * size)
+        held %= size
+        self._draw = held.astype(place)
+        counts = np.diff(at).tolist()
+        self.counts: dict[str, int] = dict(zip(names, counts, strict=True))
+        self._span = dict(zip(names, zip(at[:-1].tolist(), at[1:].tolist(), strict=True), strict=True))
 
     def draws(self, item: str) -> np.ndarray:
         """Ascending draws that hold the item."""

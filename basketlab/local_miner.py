@@ -14,6 +14,7 @@ from basketlab.bitmaps import Vertical, intersections
 from basketlab.counting import PassLedger, count_pass, single_counts
 from basketlab.lattice import Itemset, next_candidates
 from basketlab.params import CandidateCap
+from basketlab.runtime import Stage
 from basketlab.stats import MissBound, miss_probability
 
 
@@ -25,6 +26,7 @@ class Sample:
             held = list(rows or ())
             table = pa.table({"items": pa.array([list(r[0]) for r in held], pa.list_(pa.string())), "mult": pa.array([r[1] for r in held], pa.int64())})
         self._items = Vertical(table.column("items"), table.column("mult").to_numpy().astype(np.int64))
+        del table
         self.size, self.singles = self._items.size, self._items.counts
         self._bits: dict[str, int] = {}
 
@@ -45,14 +47,21 @@ class Sample:
         ascending = sorted(sets)
         return dict(zip(ascending, intersections(ascending, self.bitmap), strict=True))
 
+    def free(self) -> None:
+        """Nothing is staged."""
+
 
 class SpreadSample:
-    """The same answers from drawn rows that stay distributed: one counting job per level. Items and candidates are held by the driver, rows are not."""
+    """The same answers from drawn rows that stay distributed: one counting job per level. Items and candidates are held by the driver, rows are not.
+
+    Rows are read from a stage: a cache would hold them uncompressed, in blocks that grow with the input.
+    """
 
     AHEAD = 0.8
 
-    def __init__(self, drawn: DataFrame) -> None:
-        self._rows = drawn.select(F.explode(F.array_repeat(F.col("items"), F.col("mult").cast("int"))).alias("items")).persist()
+    def __init__(self, drawn: DataFrame, stage: Stage | None = None) -> None:
+        self._stage = stage or Stage(drawn.sparkSession, drawn, "sample")
+        self._rows = self._stage.df.select(F.explode(F.array_repeat(F.col("items"), F.col("mult").cast("int"))).alias("items"))
         self.size, _, table = count_pass(self._rows, (), PassLedger())
         self.singles = {s[0]: n for s, n in single_counts(table)}
         table.unpersist()
@@ -75,7 +84,7 @@ class SpreadSample:
         return self._known[items]
 
     def free(self) -> None:
-        self._rows.unpersist()
+        self._stage.drop()
 
 
 @dataclass

@@ -14,6 +14,7 @@ from basketlab.guard import adaptive_levelwise, greedy_cover
 from basketlab.lattice import Itemset, grow_possible
 from basketlab.local_miner import Sample, SampleLattice, SpreadSample, mine_sample
 from basketlab.params import MiningSpec, need
+from basketlab.runtime import Stage
 from basketlab.sampling import draw, rest_of
 from basketlab.stats import any_miss_bound, low_count_binomial, lowered, miss_probability
 
@@ -54,10 +55,12 @@ def itemsets_df(spark: SparkSession, counts: dict[Itemset, int], n: int) -> Data
 def take_sample(baskets: DataFrame, spec: MiningSpec, ledger: PassLedger) -> Sample | SpreadSample:
     """The drawn rows: in the driver's memory while they hold at most driver_cells items, spread over the cluster beyond."""
     ledger.sample_reads += 1
-    drawn = draw(baskets, spec.sample).select("items", F.col("mult").cast("long").alias("mult")).persist()
-    cells = drawn.agg(F.sum(F.size("items") * F.col("mult"))).first()[0] or 0
-    sample = SpreadSample(drawn) if cells > spec.driver_cells else Sample(table=drawn.toArrow())
-    drawn.unpersist()
+    stage = Stage(baskets.sparkSession, draw(baskets, spec.sample).select("items", F.col("mult").cast("long").alias("mult")), "sample")
+    cells = stage.df.agg(F.sum(F.size("items") * F.col("mult"))).first()[0] or 0
+    if cells > spec.driver_cells:
+        return SpreadSample(stage.df, stage)
+    sample = Sample(table=stage.df.toArrow())
+    stage.drop()
     return sample
 
 
@@ -130,18 +133,25 @@ def sample_verify(baskets: DataFrame, spec: MiningSpec, strategy: str = "trie")
     sample = take_sample(baskets, spec, ledger)
     watch = (float(spec.min_fr), spec.max_miss, spec.miss_rule) if spec.monitor else None
     lattice = mine_sample(sample, low_count(sample, spec), spec.candidate_cap, spec.max_k, stop=True, watch=watch)
+    sample.free()
     lattice.bound = _bound(lattice, spec)
     return _verify(baskets, lattice, spec, ledger, "sample_verify", strategy)
 
 
 def greedy_verify(baskets: DataFrame, spec: MiningSpec) -> MiningResult:
     ledger = PassLedger()
-    return _verify(baskets, greedy_cover(take_sample(baskets, spec, ledger), spec, stop=True), spec, ledger, "greedy_verify")
+    sample = take_sample(baskets, spec, ledger)
+    lattice = greedy_cover(sample, spec, stop=True)
+    sample.free()
+    return _verify(baskets, lattice, spec, ledger, "greedy_verify")
 
 
 def adaptive_verify(baskets: DataFrame, spec: MiningSpec) -> MiningResult:
     ledger = PassLedger()
-    return _verify(baskets, adaptive_levelwise(take_sample(baskets, spec, ledger), spec, stop=True), spec, ledger, "adaptive_verify")
+    sample = take_sample(baskets, spec, ledger)
+    lattice = adaptive_levelwise(sample, spec, stop=True)
+    sample.free()
+    return _verify(baskets, lattice, spec, ledger, "adaptive_verify")
 
 
 def sample_only(baskets: DataFrame, spec: MiningSpec) -> MiningResult:
@@ -150,6 +160,7 @@ def sample_only(baskets: DataFrame, spec: MiningSpec) -> MiningResult:
     sample = take_sample(baskets, spec, ledger)
     low = need(sample.size, spec.min_fr) if spec.low_fr is None else low_count(sample, spec)
     lattice = mine_sample(sample, low, spec.candidate_cap, spec.max_k)
+    sample.free()
     return MiningResult(baskets.sparkSession, sample.size, {s: lattice.counts[s] for s in lattice.inside}, "sample_only", spec, ledger, [], lattice, len(lattice.counts), complete=False)
 
 
@@ -160,6 +171,7 @@ def preview(baskets: DataFrame, thresholds: list[float | str], spec: MiningSpec)
     for t in thresholds:
         found = mine_sample(sample, need(sample.size, t), spec.candidate_cap).inside
         rows += [(float(t), k, sum(len(s) == k for s in found)) for k in range(1, max(map(len, found), default=0) + 1)]
+    sample.free()
     return baskets.sparkSession.createDataFrame(rows, "min_fr double, k int, n_sets int")
 
 

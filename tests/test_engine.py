@@ -182,6 +182,38 @@ def test_whole_files_are_read(spark, tmp_path):
     assert read_blocks(spark, path, 0.0).count() == 0
 
 
+def test_draws_are_not_broadcast(baskets):
+    """A grid of few rows explodes into millions of draws, which Spark's estimate does not see."""
+    n, truth = len(ROWS), {("a",): 1}
+    for df in (trials.trial_counts(baskets, n, truth, [60], trials=4), trials.mined_trials(baskets, {"0.2": truth}, n, [60], 4)):
+        plan = df._jdf.queryExecution().executedPlan().toString()
+        assert "SortMergeJoin [place" in plan and "HashJoin [place" not in plan
+
+
+def test_vertical_counts_chunks_draws_and_nulls():
+    import numpy as np
+    import pyarrow as pa
+
+    from basketlab.bitmaps import Vertical
+
+    kind = pa.list_(pa.string())
+    items = pa.chunked_array([pa.array([["a", "b", "a"], None, []], kind), pa.array([["b", None, "c"]], kind)])
+    v = Vertical(items, np.array([2, 1, 1, 3]))
+    assert v.size == 7 and v.counts == {"a": 2, "b": 5, "c": 3} and v.draws("b").tolist() == [0, 1, 4, 5, 6] and bin(v.bitmap("c")) == "0b1110000"
+    assert Vertical(items.slice(3)).counts == {"b": 1, "c": 1} and Vertical(pa.array([], kind)).counts == {}
+
+
+def test_methods_cache_no_baskets(spark):
+    """Baskets and samples are read from stages, which are deleted with the query."""
+    from basketlab import plans, runtime
+
+    spark.catalog.clearCache()
+    before = set(runtime._standing)
+    for name in ("sample_verify_order_type", "greedy_verify_spread", "miss_trials_cust_brand"):
+        assert plans.registry()[name][0](spark, "/root/testdata/sf0.001").count()
+    assert set(runtime._standing) == before and spark.sparkContext._jsc.sc().getPersistentRDDs().isEmpty()
+
+
 def test_trials_against_brute_force(baskets):
     n = len(ROWS)
     truth = brute_force(ROWS, need(n, "0.2"))
