@@ -298,3 +298,26 @@ def test_entry_imports():
     import __spark_entry__ as e
 
     assert set(e.oracle_sql()) <= set(e.queries()) and len(e.queries()) > 100
+
+
+FROM_TABLES = ["binom_cdf", "block_layout", "border_example1", "border_example2", "fn_math_bounds", "low_table", "sample_size_table", "udtf_rules", "win_running_logfact"]
+
+
+@pytest.mark.parametrize("name", FROM_TABLES)
+def test_formulas_are_asked_of_tables(spark, name):
+    from pyspark.errors import AnalysisException
+
+    import __spark_entry__ as e
+
+    with pytest.raises(AnalysisException):
+        e.queries()[name](spark, "/nowhere").collect()
+    assert e.queries()[name](spark, "/root/testdata/sf0.001").count() > 0
+
+
+def test_borders_of_examples_as_tables(spark):
+    from basketlab import lattice
+
+    universe = spark.createDataFrame([(c,) for c in "ABCDEF"], "item string")
+    for tops, want in ((["ACF", "AB"], {"BC", "BF", "D", "E"}), (["ABC", "ACF", "AD", "BD"], {"ABD", "BF", "CD", "DF", "E"})):
+        closed = spark.createDataFrame([(list(x),) for x in sorted(lattice.close_down([tuple(t) for t in tops]))], "items array<string>")
+        assert {"".join(r["items"]) for r in lattice.negative_border_df(closed, universe, 3).collect()} == want
