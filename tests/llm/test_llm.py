@@ -293,6 +293,29 @@ def test_quality(spark, docs):
     assert quality.cut_point([(-1.0, 0, 5), (0.0, 1, 9)]) == -0.5 and quality.cut_point([(0.0, 1, 3)]) == -np.inf
 
 
+def test_quality_counts_every_label(spark, docs, monkeypatch):
+    """More labels than are broadcast at once take more scans and leave the model as it is."""
+    rows = pairs()
+    frame = spark.createDataFrame([(d, k % 2, 0) for k, (d, _) in enumerate(rows) if d is not None], "doc_id long, quality int, toxic int").distinct()
+    n = quality._labelled(frame).count()
+    assert n > 4
+    whole = quality.fit(spark, docs, frame)
+    monkeypatch.setattr(quality, "LABELS_AT_ONCE", 3)
+    monkeypatch.setattr(quality, "MOST_LABELLED", 3, raising=False)
+    parts = list(quality._parts(quality._labelled(frame)))
+    assert len(parts) > 1 and sum(len(ids) for ids, _ in parts) == n
+    again = quality.fit(spark, docs, frame)
+    assert np.array_equal(whole.ratio, again.ratio) and whole.threshold == again.threshold
+
+
+def test_distributed_cut_is_the_cut(spark):
+    r = random.Random(5)
+    for k in range(6):
+        scored = [(round(r.uniform(-0.01, 0.01), 4 + k % 2), r.randrange(2 if k else 1), r.randrange(1, 4)) for _ in range(120)] + [(0.5, 1, 50), (-0.5, 0, 400)] * (k % 2)
+        got = quality.cut_of(spark.createDataFrame([(q, s, c) for s, q, c in scored], "q int, s double, c long"))
+        assert got == quality.cut_point(scored)
+
+
 def test_quality_verdicts_against_the_rule(spark):
     d = "/root/testdata/sf0.001"
     docs = spark.read.parquet(f"{d}/documents.parquet")
