@@ -9,7 +9,7 @@ import pyarrow as pa
 import pyarrow.compute as pc
 
 
-def _coded(items: pa.Array | pa.ChunkedArray) -> tuple[np.ndarray, list[str], np.ndarray]:
+def coded(items: pa.Array | pa.ChunkedArray) -> tuple[np.ndarray, list[str], np.ndarray]:
     """A code for every item of every basket (-1 for null), the items by code, and the number of items of each basket."""
     lengths = np.asarray(pc.fill_null(pc.list_value_length(items), 0))
     codes = pc.dictionary_encode(pc.list_flatten(items))
@@ -27,7 +27,16 @@ class Vertical:
     """Bit r of an item's bitmap tells whether draw r holds it. A basket drawn several times is that many draws; repeats and nulls inside a basket do not count."""
 
     def __init__(self, items: pa.Array | pa.ChunkedArray, times: np.ndarray | None = None) -> None:
-        code, names, lengths = _coded(items)
+        self._build(*coded(items), times)
+
+    @classmethod
+    def of_codes(cls, code: np.ndarray, names: list[str], lengths: np.ndarray, times: np.ndarray | None = None) -> Vertical:
+        """From what `coded` gives, of all baskets together."""
+        out = cls.__new__(cls)
+        out._build(code, names, lengths, times)
+        return out
+
+    def _build(self, code: np.ndarray, names: list[str], lengths: np.ndarray, times: np.ndarray | None) -> None:
         self.size = len(lengths) if times is None else int(times.sum())
         size = max(self.size, 1)
         place = np.int32 if self.size < 1 << 31 else np.int64
@@ -51,12 +60,12 @@ class Vertical:
         self._draw = held.astype(place)
         counts = np.diff(at).tolist()
         self.counts: dict[str, int] = dict(zip(names, counts, strict=True))
-        self._span = dict(zip(names, zip(at[:-1].tolist(), at[1:].tolist(), strict=True), strict=True))
+        self._at, self._nth = at, dict(zip(names, range(len(names)), strict=True))
 
     def draws(self, item: str) -> np.ndarray:
         """Ascending draws that hold the item."""
-        a, b = self._span.get(item, (0, 0))
-        return self._draw[a:b]
+        k = self._nth.get(item)
+        return self._draw[:0] if k is None else self._draw[self._at[k] : self._at[k + 1]]
 
     def bitmap(self, item: str) -> int:
         return as_bits(self.draws(item), self.size)

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Collection, Iterable, Sequence
+from collections.abc import Collection, Iterable, Iterator, Sequence
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -10,26 +10,50 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from basketlab.bitmaps import Vertical, intersections
+from basketlab.bitmaps import Vertical, coded, intersections
 from basketlab.counting import PassLedger, count_pass, single_counts
 from basketlab.lattice import Itemset, next_candidates
 from basketlab.params import CandidateCap
-from basketlab.runtime import Stage
+from basketlab.runtime import Stage, ship
 from basketlab.stats import MissBound, miss_probability
 
 
 class Sample:
     """Rows drawn, each as often as drawn, held as bitmaps. `singles` has the counts of the items seen."""
 
-    def __init__(self, rows: Iterable[tuple[Sequence[str], int]] | None = None, table: pa.Table | None = None) -> None:
-        if table is None:
+    def __init__(self, rows: Iterable[tuple[Sequence[str], int]] | None = None, table: pa.Table | None = None, items: Vertical | None = None) -> None:
+        if items is None and table is None:
             held = list(rows or ())
             table = pa.table({"items": pa.array([list(r[0]) for r in held], pa.list_(pa.string())), "mult": pa.array([r[1] for r in held], pa.int64())})
-        self._items = Vertical(table.column("items"), table.column("mult").to_numpy().astype(np.int64))
-        del table
+        self._items = items or Vertical(table.column("items"), table.column("mult").to_numpy().astype(np.int64))
         self.size, self.singles = self._items.size, self._items.counts
         self._bits: dict[str, int] = {}
 
+    @classmethod
+    def of(cls, drawn: DataFrame) -> Sample:
+        """From rows (items, mult) of a table: a batch comes to the driver as the numbers of its items and one list of them."""
+        ship(drawn.sparkSession)
+
+        def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for b in batches:
+                code, names, lengths = coded(b.column(0))
+                raw = [code.astype(np.int32), lengths.astype(np.int32), b.column(1).to_numpy(zero_copy_only=False).astype(np.int64)]
+                yield pa.RecordBatch.from_arrays([pa.array([names], pa.list_(pa.string())), *(pa.array([x.tobytes()], pa.binary()) for x in raw)], names=["names", "codes", "lengths", "mult"])
+
+        table = drawn.select("items", "mult").mapInArrow(pack, "names array<string>, codes binary, lengths binary, mult binary").toArrow()
+        index: dict[str, int] = {}
+        codes, lengths, times = [np.zeros(0, np.int32)], [np.zeros(0, np.int32)], [np.zeros(0, np.int64)]
+        for k in range(table.num_rows):
+            names = table.column(0)[k].as_py()
+            to = np.array([*(index.setdefault(n, len(index)) for n in names), -1], np.int32)
+            codes.append(to[np.frombuffer(table.column(1)[k].as_buffer(), np.int32)])
+            lengths.append(np.frombuffer(table.column(2)[k].as_py(), np.int32))
+            times.append(np.frombuffer(table.column(3)[k].as_py(), np.int64))
+        del table
+        code = np.concatenate(codes)
+        codes.clear()
+        return cls(items=Vertical.of_codes(code, list(index), np.concatenate(lengths), np.concatenate(times)))
+
     def bitmap(self, item: str) -> int:
         if item not in self._bits:
             self._bits[item] = self._items.bitmap(item)

@@ -59,7 +59,7 @@ def take_sample(baskets: DataFrame, spec: MiningSpec, ledger: PassLedger) -> Sam
     cells = stage.df.agg(F.sum(F.size("items") * F.col("mult"))).first()[0] or 0
     if cells > spec.driver_cells:
         return SpreadSample(stage.df, stage)
-    sample = Sample(table=stage.df.toArrow())
+    sample = Sample.of(stage.df)
     stage.drop()
     return sample
 
@@ -88,7 +88,8 @@ def _verify(baskets: DataFrame, lattice: SampleLattice, spec: MiningSpec, ledger
         n += lattice.size
         got = {s: c + lattice.counts[s] for s, c in got.items()}
     else:
-        n, got, table = count_pass(baskets, candidates, ledger, strategy)
+        # single items are counted anyway: only frequent ones come to the driver
+        n, got, table = count_pass(baskets, {s for s in candidates if len(s) > 1}, ledger, strategy)
     enough = need(n, spec.min_fr) if n else 1
     frequent = {s: c for s, c in got.items() if c >= enough}
     lone = sum(len(s) == 1 for s in candidates)
@@ -101,7 +102,7 @@ def _verify(baskets: DataFrame, lattice: SampleLattice, spec: MiningSpec, ledger
     table.unpersist()
     if unseen and spec.universe is None:
         lattice.bound = 1 - (1 - lattice.bound) * (1 - miss_probability(0, lattice.size, float(spec.min_fr), spec.miss_rule)) ** unseen
-    out = MiningResult(baskets.sparkSession, n, frequent, method, spec, ledger, sorted(s for s in frequent if s not in lattice.inside), lattice, len(got) + unseen)
+    out = MiningResult(baskets.sparkSession, n, frequent, method, spec, ledger, sorted(s for s in frequent if s not in lattice.inside), lattice, len(candidates) + unseen)
     if lattice.cut or (out.misses and spec.second_pass):
         complete_after_miss(baskets, out, {s for s, c in got.items() if c < enough}, strategy)
     if lattice.cut and spec.max_k is not None:
@@ -134,6 +135,7 @@ def sample_verify(baskets: DataFrame, spec: MiningSpec, strategy: str = "trie")
     watch = (float(spec.min_fr), spec.max_miss, spec.miss_rule) if spec.monitor else None
     lattice = mine_sample(sample, low_count(sample, spec), spec.candidate_cap, spec.max_k, stop=True, watch=watch)
     sample.free()
+    del sample
     lattice.bound = _bound(lattice, spec)
     return _verify(baskets, lattice, spec, ledger, "sample_verify", strategy)
 
@@ -143,6 +145,7 @@ def greedy_verify(baskets: DataFrame, spec: MiningSpec) -> MiningResult:
     sample = take_sample(baskets, spec, ledger)
     lattice = greedy_cover(sample, spec, stop=True)
     sample.free()
+    del sample
     return _verify(baskets, lattice, spec, ledger, "greedy_verify")
 
 
@@ -151,6 +154,7 @@ def adaptive_verify(baskets: DataFrame, spec: MiningSpec) -> MiningResult:
     sample = take_sample(baskets, spec, ledger)
     lattice = adaptive_levelwise(sample, spec, stop=True)
     sample.free()
+    del sample
     return _verify(baskets, lattice, spec, ledger, "adaptive_verify")
 
 

@@ -155,6 +155,15 @@ def test_one_part_is_the_sample(baskets):
     assert got == {s: want.counts[s] for s in want.inside}
 
 
+def test_samples_come_as_numbers(spark):
+    rows = from_rows(spark, ODD + [["", None]]).repartition(5).select("items", (F.length("basket_id") % 3).cast("long").alias("mult")).persist()
+    near, plain = Sample.of(rows), Sample(table=rows.toArrow())
+    assert near.size == plain.size and near.singles == plain.singles and near.count(("a", "b")) == plain.count(("a", "b")) > 0 and near.count(("no",)) == 0
+    none = Sample.of(rows.limit(0))
+    assert (none.size, none.singles) == (0, {})
+    rows.unpersist()
+
+
 def test_spread_samples_answer_the_same(baskets):
     rows = draw(baskets, SampleSpec("replacement", 300, seed=3)).select("items", F.col("mult").cast("long").alias("mult"))
     near, far = Sample(table=rows.toArrow()), SpreadSample(rows)
