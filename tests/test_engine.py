@@ -199,6 +199,36 @@ def test_draws_are_not_broadcast(baskets):
         assert "SortMergeJoin [place" in plan and "HashJoin [place" not in plan
 
 
+class Seen(Exception):
+    """Ends a query once its plan is known."""
+
+
+@pytest.mark.parametrize(
+    "name",
+    [
+        "guard_trials_order_brand",
+    ],
+)
+def test_trial_queries_merge_their_draws(spark, monkeypatch, name):
+    """The driver never holds the draws of a registered query: they are sorted on both sides of their join."""
+    from basketlab import plans
+
+    plan = []
+
+    def planned(f):
+        def run(*args, **kwargs):
+            plan.append(f(*args, **kwargs)._jdf.queryExecution().executedPlan().toString())
+            raise Seen
+
+        return run
+
+    for f in ("trial_counts", "mined_trials"):
+        monkeypatch.setattr(trials, f, planned(getattr(trials, f)))
+    with pytest.raises(Seen):
+        plans.registry()[name][0](spark, "/root/testdata/sf0.001")
+    assert "SortMergeJoin [place" in plan[0] and "HashJoin [place" not in plan[0]
+
+
 def test_vertical_counts_chunks_draws_and_nulls():
     import numpy as np
     import pyarrow as pa
