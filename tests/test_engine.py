@@ -207,6 +207,7 @@ class Seen(Exception):
     "name",
     [
         "guard_trials_order_brand",
+        "guard_trials_order_name",
     ],
 )
 def test_trial_queries_merge_their_draws(spark, monkeypatch, name):
