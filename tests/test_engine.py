@@ -209,6 +209,7 @@ class Seen(Exception):
         "guard_trials_order_brand",
         "guard_trials_order_name",
         "guard_trials_user_day_event",
+        "miss_trials_line_attr",
     ],
 )
 def test_trial_queries_merge_their_draws(spark, monkeypatch, name):
