@@ -210,6 +210,7 @@ class Seen(Exception):
         "guard_trials_order_name",
         "guard_trials_user_day_event",
         "miss_trials_line_attr",
+        "miss_trials_order_brand",
     ],
 )
 def test_trial_queries_merge_their_draws(spark, monkeypatch, name):
