@@ -211,6 +211,7 @@ class Seen(Exception):
         "guard_trials_user_day_event",
         "miss_trials_line_attr",
         "miss_trials_order_brand",
+        "miss_trials_order_name",
     ],
 )
 def test_trial_queries_merge_their_draws(spark, monkeypatch, name):
