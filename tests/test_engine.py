@@ -212,6 +212,7 @@ class Seen(Exception):
         "miss_trials_line_attr",
         "miss_trials_order_brand",
         "miss_trials_order_name",
+        "sets_considered_order_brand",
     ],
 )
 def test_trial_queries_merge_their_draws(spark, monkeypatch, name):
