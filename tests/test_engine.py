@@ -213,6 +213,7 @@ class Seen(Exception):
         "miss_trials_order_brand",
         "miss_trials_order_name",
         "sets_considered_order_brand",
+        "critical_thresholds_order_type",
     ],
 )
 def test_trial_queries_merge_their_draws(spark, monkeypatch, name):
