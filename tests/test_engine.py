@@ -214,6 +214,7 @@ class Seen(Exception):
         "miss_trials_order_name",
         "sets_considered_order_brand",
         "critical_thresholds_order_type",
+        "guard_trials_order_type",
     ],
 )
 def test_trial_queries_merge_their_draws(spark, monkeypatch, name):
